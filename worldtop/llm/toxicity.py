@@ -24,7 +24,7 @@ from worldtop.llm.shared import Workspace, crc_mod, maybe_broadcast
 MAX_CANDIDATES, MAX_LEXICON, MAX_EXCEPTIONS = 100_000, 20_000, 20_000
 SHORTEST, LONGEST = 4, 10
 #: Entries need this log odds, and this share of the toxic documents (5 at least).
-MIN_LOG_ODDS, MIN_SHARE = 2.5, 0.002
+MIN_LOG_ODDS, MIN_SHARE = 4.0, 0.01
 
 # Homoglyphs and the letters they stand for, then substitutions within words.
 HOMOGLYPHS = str.maketrans("аеорсухіјѕԁһԛԝвкмнтαεικνορτυχ", "aeopcyxijsdhqwbkmhtaeiknoptux")
