@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from worldtop.llm import decontam, html_text, language, mixing, near_dup, quality, suffix_dedup, toxicity, url_filter
+from worldtop.llm import ann, decontam, html_text, language, mixing, near_dup, quality, suffix_dedup, toxicity, url_filter
 
 #: Rules of op1: verdict, host, path.
 URL_RULES = [("block", "com", "/en/"), ("allow", "example.com", "/en/7"), ("allow", "net", "/de/"), ("block", "example.net", "/de/8"), ("block", "org", "/es/")]
@@ -31,6 +31,10 @@ def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.digest(table(spark, sf_dir, "documents"))
 
 
+def op4_nearest_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ann.nearest(table(spark, sf_dir, "embeddings"), every=20, k=20)
+
+
 def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
@@ -59,6 +63,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_url_filter": op1_url_filter,
     "op2_quality": op2_quality,
     "op3_suffix_dedup": op3_suffix_dedup,
+    "op4_nearest_neighbours": op4_nearest_neighbours,
     "op5_decontamination": op5_decontamination,
     "op6_near_duplicates": op6_near_duplicates,
     "op7_toxicity": op7_toxicity,
