@@ -8,12 +8,14 @@ A node of at most SMALL sets is a leaf, and its sets are compared with one anoth
 A first pass links every set of a first-level node with the node's smallest id.  Nodes whose sets are then
 all in one component need nothing more, which settles large groups of copies without comparing all pairs.
 Only nodes of several components branch further.  Large nodes left at the greatest depth are compared in
-blocks, members of other components with all.  Every link is confirmed on the full shingle sets.
+blocks, members of other components with all.  In the leaves every set is first linked with the likeliest
+set of another component, twice, so that groups grow together; then all pairs between the components that
+are left are compared.  Every link is confirmed on the full shingle sets.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -24,6 +26,8 @@ from worldtop.llm.components import components
 from worldtop.llm.shared import Workspace, maybe_broadcast, mix64, shingle_set
 
 SIGNATURE, TREES, DEPTH, SMALL = 64, 16, 8, 128
+#: Rounds in which each set is linked with one other, and the proposals of each leaf for it.
+ROUNDS, PROPOSALS = 2, 3
 
 
 def least_agreement(per_cent: int) -> int:
@@ -118,47 +122,104 @@ def verified(pairs: DataFrame, documents: DataFrame, width: int, per_cent: int,
     return work.keep(grouped.select("doc_id", "b", "part", "text").mapInArrow(run, "a long, b long"), name)
 
 
-def compared(nodes: DataFrame, least: int) -> DataFrame:
-    """Candidate pairs (a, b) within groups of rows (key, side, id, component, signature), of at most two SMALL sets.
+def by_group(batches: Iterator[pa.RecordBatch], work: Callable[[list[dict]], list[tuple]], kinds: dict[str, pa.DataType]) -> Iterator[pa.RecordBatch]:
+    """Apply work to the rows of each key, which come together, and send what it returns batch by batch."""
 
-    Pairs of one component are skipped; in groups with rows of side 1, pairs have one row of each side.
+    def sent(rows: list[tuple]) -> pa.RecordBatch:
+        columns = list(zip(*rows, strict=True)) or [()] * len(kinds)
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds.values(), strict=True)], names=list(kinds))
+
+    key, rows = None, []
+    for batch in batches:
+        out = []
+        flat = batch["signature"].flatten().to_numpy().reshape(-1, SIGNATURE)
+        for row, signature in zip(batch.drop_columns(["signature"]).to_pylist(), flat, strict=True):
+            if row["key"] != key and rows:
+                out += work(rows)
+                rows = []
+            key = row["key"]
+            rows.append(row | {"signature": signature})
+        yield sent(out)
+    if rows:
+        yield sent(work(rows))
+
+
+def rivals(rows: list[dict], least: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """Each row of a group, with the rows of other components that may be similar and the signature places in which they agree.
+
+    If the group has rows of side 1, only they are given, each with rows of side 0.
     """
+    parts, sides = (np.array([r[c] for r in rows]) for c in ("component", "side"))
+    signatures = np.stack([r["signature"] for r in rows])
+    right = np.flatnonzero(sides == 0)
+    for i in np.flatnonzero(sides == 1) if sides.any() else range(len(rows)):
+        over = right[parts[right] != parts[i]]
+        same = (signatures[over] == signatures[i]).sum(axis=1)
+        near = same >= least
+        if near.any():
+            yield i, over[near], same[near]
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def pairs(rows: list, a: list[int], b: list[int]) -> None:
-            ids = np.array([r[0] for r in rows])
-            parts = np.array([r[1] for r in rows])
-            sides = np.array([r[2] for r in rows])
-            signatures = np.stack([r[3] for r in rows])
-            left = np.flatnonzero(sides == 1) if sides.any() else np.arange(len(rows))
-            right = np.flatnonzero(sides == 0)
-            for i in left:
-                over = right if sides.any() else np.arange(i + 1, len(rows))
-                near = over[(parts[over] != parts[i]) & ((signatures[over] == signatures[i]).sum(axis=1) >= least)]
-                a += [max(ids[i], ids[j]) for j in near]
-                b += [min(ids[i], ids[j]) for j in near]
-
-        def sent(a: list[int], b: list[int]) -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
-
-        key, rows = None, []
-        for batch in batches:
-            a, b = [], []
-            flat = batch["signature"].flatten().to_numpy().reshape(-1, SIGNATURE)
-            for i, (k, node) in enumerate(zip(batch["key"].to_pylist(), zip(batch["id"].to_pylist(), batch["component"].to_pylist(), batch["side"].to_pylist(), strict=True), strict=True)):
-                if k != key and rows:
-                    pairs(rows, a, b)
-                    rows = []
-                key = k
-                rows.append((*node, flat[i]))
-            yield sent(a, b)
-        if rows:
-            a, b = [], []
-            pairs(rows, a, b)
-            yield sent(a, b)
-
-    placed = nodes.repartition("key").sortWithinPartitions("key", "id").select("key", "id", "component", "side", "signature")
-    return placed.mapInArrow(run, "a long, b long").distinct()
+
+def placed(nodes: DataFrame) -> DataFrame:
+    return nodes.repartition("key").sortWithinPartitions("key", "id")
+
+
+def proposals(nodes: DataFrame, least: int) -> DataFrame:
+    """(own, other, same): the likeliest sets of other components for each, from groups (key, side, id, component, signature)."""
+
+    def work(rows: list[dict]) -> list[tuple]:
+        out = []
+        for i, others, same in rivals(rows, least):
+            best = sorted(zip((-same).tolist(), [rows[j]["id"] for j in others], strict=True))[:PROPOSALS]
+            out += [(rows[i]["id"], other, -minus) for minus, other in best]
+        return out
+
+    kinds = {"own": pa.int64(), "other": pa.int64(), "same": pa.int64()}
+    return placed(nodes).select("key", "id", "component", "side", "signature").mapInArrow(lambda batches: by_group(batches, work, kinds), "own long, other long, same long")
+
+
+def exhausted(nodes: DataFrame, documents: DataFrame, least: int, width: int, per_cent: int, work: Workspace) -> DataFrame:
+    """All links (a, b) between components within groups (key, side, id, component, signature), but for some that others imply.
+
+    First only the rows that have a rival are kept.  Their texts then travel to their groups, where all pairs of
+    rivals are compared on their full sets, unless links found there have joined their components.
+    """
+
+    def open_(rows: list[dict]) -> list[tuple]:
+        some = set()
+        for i, others, _ in rivals(rows, least):
+            some |= {i, *others.tolist()}
+        return [(rows[i]["key"], rows[i]["id"], rows[i]["component"], rows[i]["side"], rows[i]["signature"]) for i in sorted(some)]
+
+    kinds = {"key": pa.string(), "id": pa.int64(), "component": pa.int64(), "side": pa.int32(), "signature": pa.list_(pa.int32())}
+    schema = "key string, id long, component long, side int, signature array<int>"
+    left = work.keep(placed(nodes).select("key", "id", "component", "side", "signature").mapInArrow(lambda batches: by_group(batches, open_, kinds), schema), "open")
+
+    def compare(rows: list[dict]) -> list[tuple]:
+        found, joined = [], {}
+        sets: dict[int, np.ndarray] = {}
+
+        def root(x: int) -> int:
+            while x in joined:
+                x = joined[x]
+            return x
+
+        for i, others, _ in rivals(rows, least):
+            for j in others.tolist():
+                a, b = root(rows[i]["component"]), root(rows[j]["component"])
+                if a == b or j < i and rows[i]["side"] == rows[j]["side"]:
+                    continue
+                for x in (i, j):
+                    if x not in sets:
+                        sets[x] = shingle_set(rows[x]["text"], width)
+                if similar(sets[i], sets[j], per_cent):
+                    joined[max(a, b)] = min(a, b)
+                    found.append((max(rows[i]["id"], rows[j]["id"]), min(rows[i]["id"], rows[j]["id"])))
+        return found
+
+    texts = documents.select(F.col("doc_id").alias("id"), "text").join(maybe_broadcast(left, left.count(), 100_000), "id")
+    both = placed(texts).select("key", "id", "component", "side", "signature", "text")
+    return work.keep(both.mapInArrow(lambda batches: by_group(batches, compare, {"a": pa.int64(), "b": pa.int64()}), "a long, b long").where("a <> b").distinct(), "edges-last")
 
 
 def links(documents: DataFrame, sets: DataFrame, width: int, per_cent: int, work: Workspace) -> DataFrame:
@@ -193,10 +254,22 @@ def links(documents: DataFrame, sets: DataFrame, width: int, per_cent: int, work
     groups = leaves[0]
     for more in leaves[1:]:
         groups = groups.unionByName(more)
-    pairs = compared(groups.join(sets, "id"), least)
-    pairs = work.keep(pairs.join(stars, ["a", "b"], "left_anti"), "pairs")
-    more = verified(pairs, documents, width, per_cent, work, "edges-2")
-    return components(edges.unionByName(more), work, "part-2")
+    groups, tested = work.keep(groups.drop("component"), "groups"), stars
+    for turn in range(ROUNDS + 1):
+        labelled = groups.join(known, "id", "left").withColumn("component", F.coalesce("label", "id")).drop("label")
+        mixed = labelled.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("key")
+        nodes = labelled.join(mixed, "key").join(sets, "id")
+        if turn == ROUNDS:
+            found = exhausted(nodes, documents, least, width, per_cent, work)
+        else:
+            pairs = proposals(nodes, least).select("own", "same", F.greatest("own", "other").alias("a"), F.least("own", "other").alias("b")).join(tested, ["a", "b"], "left_anti")
+            pairs = work.keep(pairs.groupBy("own").agg(F.max(F.struct("same", "a", "b")).alias("x")).select("x.a", "x.b").distinct(), f"pairs-{turn}")
+            tested = tested.unionByName(pairs)
+            found = verified(pairs, documents, width, per_cent, work, f"edges-{turn + 2}")
+        if not found.isEmpty():
+            edges = edges.unionByName(found)
+            known = work.keep(components(edges, work, f"part-{turn + 2}"), f"known-{turn}")
+    return known
 
 
 def blocks(large: DataFrame, work: Workspace) -> DataFrame:
