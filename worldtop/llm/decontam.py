@@ -129,4 +129,6 @@ def judge(documents: DataFrame, benchmark: DataFrame, width: int = WIDTH, simila
 
 def clean(documents: DataFrame, benchmark: DataFrame, width: int = WIDTH, similarity: float = SIMILARITY) -> DataFrame:
     """The rows of documents that leak no item, with all their columns; rows of a null id stay."""
-    return documents.join(leaks(documents, benchmark, width, similarity).select("doc_id").distinct(), "doc_id", "left_anti").select(*documents.columns)
+    work = Workspace(documents.sparkSession, "decontam-clean")
+    leaked = work.keep(leaks(documents, benchmark, width, similarity).select("doc_id").distinct(), "leaked")
+    return documents.join(maybe_broadcast(leaked, leaked.count()), "doc_id", "left_anti").select(*documents.columns)

@@ -20,6 +20,7 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from worldtop.llm.components import components
@@ -314,3 +315,22 @@ def near_duplicates(documents: DataFrame, width: int = 5, per_cent: int = 80) ->
     out = prints.select("doc_id", "h1", "h2", "n_shingles").join(of_class, ["h1", "h2", "n_shingles"], "left")
     component = F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), F.col("component_id")).otherwise(F.col("doc_id"))
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
+
+
+def deduplicate(documents: DataFrame, width: int = 5, per_cent: int = 80) -> DataFrame:
+    """One row of each group of near-duplicates, that with the smallest doc_id, with all columns.
+
+    Of rows that repeat an id, the one with the greatest text stays; rows of a null id all stay.
+    """
+    work = Workspace(documents.sparkSession, "near-dup-kept")
+    judged = work.keep(near_duplicates(documents, width, per_cent).select("doc_id", "kept"), "judged")
+    gone = judged.where("not kept").select("doc_id").distinct()
+    left = documents.join(maybe_broadcast(gone, judged.where("not kept").count()), "doc_id", "left_anti")
+    again = work.keep(judged.where("kept and doc_id is not null").groupBy("doc_id").count().where("count > 1").select("doc_id"), "again")
+    n = again.count()
+    if not n:
+        return left.select(*documents.columns)
+    several = left.join(maybe_broadcast(again, n), "doc_id", "left_semi")
+    place = F.row_number().over(W.partitionBy("doc_id").orderBy(F.col("text").desc_nulls_last()))
+    first = several.withColumn("nd_place", place).where("nd_place = 1")
+    return left.join(maybe_broadcast(again, n), "doc_id", "left_anti").select(*documents.columns).unionByName(first.select(*documents.columns))

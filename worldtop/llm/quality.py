@@ -134,6 +134,20 @@ def learn(documents: DataFrame, labels: DataFrame, sample_per_class: int = SAMPL
     return weights, bias, ratios
 
 
+def keep_good(documents: DataFrame, labels: DataFrame, sample_per_class: int = SAMPLE_PER_CLASS) -> DataFrame:
+    """The rows of documents that classify gives label 1, with all their columns; see there for nulls and ties."""
+    weights, bias, ratios = learn(documents, labels, sample_per_class)
+    model = documents.sparkSession.sparkContext.broadcast((weights, bias, ratios))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        w, b, r = model.value
+        for batch in batches:
+            found = (indicators(text.as_py()) for text in batch["text"])
+            yield batch.filter(pa.array([bool(w[f] @ scaled(f, r) + b >= 0) for f in found], pa.bool_()))
+
+    return documents.mapInArrow(run, documents.schema)
+
+
 def classify(documents: DataFrame, labels: DataFrame, sample_per_class: int = SAMPLE_PER_CLASS) -> DataFrame:
     """doc_id, held_out, score (0 to 1, higher: label 1 likelier), predicted of every row.
 
