@@ -29,7 +29,11 @@ from worldtop.llm.shared import Workspace, maybe_broadcast, mix64, prefix_hashes
 LENGTH, GRAM = 200, 40
 #: Windows of a text that are looked at together; low bits of a hash hold the place within.
 PLACE_BITS = 22
-BUCKET_BYTES = 24_000_000
+BUCKET_BYTES = 12_000_000
+#: Windows of whole groups that are compared at once.
+SLICE_WINDOWS = 500_000
+#: Texts that are cut into regions at once.
+TEXTS = 500
 #: Anchors' hashes that may be broadcast, 16 bytes each.
 BROADCAST_GRAMS = 2_000_000
 
@@ -94,61 +98,66 @@ def multikey_order(words: np.ndarray) -> np.ndarray:
 def bucket_matches(rows: list[tuple]) -> tuple[list[tuple], list[tuple]]:
     """Of a bucket's (doc, body, at, size, offset, whole, region): repeated ranges of windows, and windows to compare beyond it.
 
-    Ranges are (doc, body, first, last).  Windows beyond are (hash, doc, body, window), with doc null for one that is
-    known to be repeated.
+    Ranges are (doc, body, first, last).  Windows beyond are (doc, body, hashes, windows) for each region, with doc and
+    windows null for those that are known to be repeated.
     """
-    n = len(rows)
     regions = [r[6] for r in rows]
-    offsets = np.array([r[4] for r in rows])
-    sizes = np.array([r[3] for r in rows])
-    lengths = np.array([len(x) for x in regions])
-    signs = -(-int(lengths.max()) // 8)
-    keys = np.zeros((n, signs * 8), np.uint8)
+    offsets, sizes = (np.array([r[k] for r in rows]) for k in (4, 3))
+    whole = np.array([r[5] for r in rows], bool)
+    lengths = sizes + LENGTH - 1
+    keys = np.zeros((len(rows), -(-int(lengths.max()) // 8) * 8), np.uint8)
     for i, (region, offset) in enumerate(zip(regions, offsets, strict=True)):
         keys[i, : len(region)] = np.frombuffer(region[offset:] + region[:offset][::-1], np.uint8)
-    order = multikey_order(keys.view(">u8").astype(np.uint64).reshape(n, signs))
+    order = multikey_order(keys.view(">u8").astype(np.uint64))
     leading = keys[order, :GRAM]
-    group = np.concatenate(([0], np.cumsum((leading[1:] != leading[:-1]).any(axis=1))))
-    members = np.bincount(group)
-    chosen = members[group] > 1
-    edge = (group == 0) | (group == group[-1])
-    ranges, beyond = [], []
-    use = order[chosen | edge]
-    groups = group[chosen | edge]
-    # One hash for each window of the regions in use.
-    data = np.frombuffer(b"".join(regions[i] for i in use), np.uint8)
-    starts = np.concatenate(([0], np.cumsum(lengths[use])))[:-1]
-    count = sizes[use]
-    owner = np.repeat(np.arange(len(use)), count)
-    inner = np.arange(len(owner)) - np.repeat(np.cumsum(count) - count, count)
+    first = np.flatnonzero(np.concatenate(([True], (leading[1:] != leading[:-1]).any(axis=1))))
+    last = np.concatenate((first[1:], [len(order)]))
+    # Bytes that a suffix has in common with the outermost one of an end that its group touches.
+    reach = np.zeros(len(rows), np.int64)
+    for group, outer in ((0, order[0]), (len(first) - 1, order[-1])):
+        own = order[first[group] : last[group]]
+        differs = keys[own] != keys[outer]
+        reach[own] = np.maximum(reach[own], np.where(differs.any(axis=1), differs.argmax(axis=1), keys.shape[1]))
+    del keys, leading
+    needed = (last - first > 1) | (first == 0) | (last == len(order))
+    ranges, beyond, part, windows = [], [], [], 0
+    for a, z in zip(first[needed], last[needed], strict=True):
+        part.append(order[a:z])
+        windows += int(sizes[order[a:z]].sum())
+        if windows >= SLICE_WINDOWS or z == last[needed][-1]:
+            use, part, windows = np.concatenate(part), [], 0
+            compare(rows, use, sizes[use], offsets[use], whole[use], reach[use], ranges, beyond)
+    return ranges, beyond
+
+
+def compare(rows: list[tuple], use: np.ndarray, sizes: np.ndarray, offsets: np.ndarray, whole: np.ndarray, reach: np.ndarray, ranges: list, beyond: list) -> None:
+    """Compare the windows of the regions in use, whole groups of them, and add to ranges and beyond."""
+    data = np.frombuffer(b"".join(rows[i][6] for i in use), np.uint8)
+    starts = np.cumsum(sizes + LENGTH - 1) - (sizes + LENGTH - 1)
+    owner = np.repeat(np.arange(len(use), dtype=np.int32), sizes)
+    inner = np.arange(len(owner)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
     places = starts[owner] + inner
     hashes = span_hashes(prefix_hashes(data), places, places + LENGTH)
-    _, inverse, times = np.unique(hashes, return_inverse=True, return_counts=True)
-    repeated = times[inverse] > 1
-    whole = np.array([rows[i][5] for i in use], bool)
-    found = repeated & ~whole[owner]
-    at = np.flatnonzero(found)
+    del data, places
+    placed = np.argsort(hashes, kind="stable")
+    alike = hashes[placed[1:]] == hashes[placed[:-1]]
+    repeated = np.zeros(len(hashes), bool)
+    repeated[placed[1:][alike]] = True
+    repeated[placed[:-1][alike]] = True
+    at = np.flatnonzero(repeated & ~whole[owner])
     if len(at):
         cut = np.flatnonzero((np.diff(at) > 1) | (np.diff(owner[at]) > 0))
-        for a, b in zip(at[np.concatenate(([0], cut + 1))], at[np.concatenate((cut, [len(at) - 1]))], strict=True):
-            row = rows[use[owner[a]]]
-            ranges.append((row[0], row[1], int(row[2] + inner[a]), int(row[2] + inner[b])))
-    # Common prefix with the outermost suffix of either end, and the bytes that a window needs of it.
-    needs = LENGTH - (offsets[use][owner] - inner)
-    reach = np.zeros(len(use), np.int64)
-    for end, outer in ((0, order[0]), (group[-1], order[-1])):
-        own = np.flatnonzero(groups == end)
-        differs = keys[use[own]] != keys[outer]
-        common = np.where(differs.any(axis=1), differs.argmax(axis=1), keys.shape[1])
-        reach[own] = np.maximum(reach[own], common)
-    open_ = reach[owner] >= needs
+        for a, z in zip(at[np.concatenate(([0], cut + 1))], at[np.concatenate((cut, [len(at) - 1]))], strict=True):
+            doc, body, start = rows[use[owner[a]]][:3]
+            ranges.append((doc, body, int(start + inner[a]), int(start + inner[z])))
+    open_ = reach[owner] >= LENGTH - (offsets[owner] - inner)
     unknown = np.flatnonzero(open_ & ~repeated & ~whole[owner])
-    for w in unknown:
-        row = rows[use[owner[w]]]
-        beyond.append((int(hashes[w].view(np.int64)), row[0], row[1], int(row[2] + inner[w])))
-    for h in np.unique(hashes[open_ & (repeated | whole[owner])]):
-        beyond.append((int(h.view(np.int64)), None, None, None))
-    return ranges, beyond
+    signed = hashes.view(np.int64)
+    for piece in np.split(unknown, np.flatnonzero(np.diff(owner[unknown])) + 1) if len(unknown) else ():
+        doc, body, start = rows[use[owner[piece[0]]]][:3]
+        beyond.append((doc, body, signed[piece].tolist(), (start + inner[piece]).tolist()))
+    known = np.unique(signed[open_ & (repeated | whole[owner])])
+    beyond += [(None, None, known[k : k + LENGTH].tolist(), None) for k in range(0, len(known), LENGTH)]
 
 
 def text_rows(documents: DataFrame) -> DataFrame:
@@ -194,7 +203,7 @@ def repeated_windows(documents: DataFrame, work: Workspace) -> DataFrame:
     wanted = work.keep(wanted, "wanted")
 
     def extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (b.slice(at, TEXTS) for b in batches for at in range(0, b.num_rows, TEXTS)):
             out = []
             for doc, body, raw, parts in zip(batch["sx_doc"].to_pylist(), batch["sx_body"].to_pylist(), batch["sx_raw"], batch["parts"].to_pylist(), strict=True):
                 raw = raw.as_py()
@@ -217,19 +226,21 @@ def repeated_windows(documents: DataFrame, work: Workspace) -> DataFrame:
             rows += zip(*(batch[c].to_pylist() for c in ("sx_doc", "sx_body", "at", "size", "offset", "whole", "bytes")), strict=True)
         if rows:
             ranges, beyond = bucket_matches(list(dict.fromkeys(rows)))
-            columns = [(None, *r) for r in ranges] + [(h, d, b, w, w) for h, d, b, w in beyond]
-            for at in range(0, len(columns), 50_000):
-                part = list(zip(*columns[at : at + 50_000], strict=True))
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(c, k) for c, k in zip(part, (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32()), strict=True)], names=["hash", "sx_doc", "sx_body", "first", "last"]
-                )
+            columns = [(*r, None, None) for r in ranges] + [(d, b, None, None, h, w) for d, b, h, w in beyond]
+            kinds_ = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int32()))
+            for at in range(0, len(columns), 5_000):
+                part = list(zip(*columns[at : at + 5_000], strict=True))
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(part, kinds_, strict=True)], names=["sx_doc", "sx_body", "first", "last", "hashes", "windows"])
 
-    sorted_ = work.keep(dealt.mapInArrow(sort, "hash long, sx_doc long, sx_body long, first int, last int"), "sorted")
+    sorted_ = work.keep(dealt.mapInArrow(sort, "sx_doc long, sx_body long, first int, last int, hashes array<long>, windows array<int>"), "sorted")
     work.drop("regions", "wanted")
-    across = sorted_.where("hash is not null")
+    # Dealt anew, as the windows of a frequent passage lie in few buckets.
+    across = sorted_.where("hashes is not null").select("sx_doc", "sx_body", "hashes", "windows").repartition(int(buckets))
+    across = across.select("sx_doc", "sx_body", F.posexplode("hashes").alias("i", "hash"), "windows").select("hash", "sx_doc", "sx_body", F.get("windows", F.col("i")).alias("first"))
+    across = work.keep(across.withColumn("last", F.col("first")), "across")
     twice = across.groupBy("hash").agg(F.count("*").alias("n")).where("n > 1").select("hash")
     spans = marked.where("whole").select("sx_doc", "sx_body", F.col("at").alias("first"), (F.col("at") + F.col("size") - 1).cast("int").alias("last"))
-    spans = spans.unionByName(sorted_.where("hash is null").drop("hash"))
+    spans = spans.unionByName(sorted_.where("hashes is null").drop("hashes", "windows"))
     return spans.unionByName(across.where("sx_doc is not null").join(twice, "hash", "left_semi").drop("hash"))
 
 
