@@ -29,6 +29,8 @@ from worldtop.llm.shared import Workspace, maybe_broadcast, mix64, shingle_set
 SIGNATURE, TREES, DEPTH, SMALL = 64, 16, 8, 128
 #: Rounds in which each set is linked with one other, and the proposals of each leaf for it.
 ROUNDS, PROPOSALS = 2, 3
+#: Rivals of a set in a leaf up to which it meets each by itself; with more, the leaf's sets meet in one place.
+FEW = 8
 
 
 def least_agreement(per_cent: int) -> int:
@@ -179,22 +181,28 @@ def proposals(nodes: DataFrame, least: int) -> DataFrame:
     return placed(nodes).select("key", "id", "component", "side", "signature").mapInArrow(lambda batches: by_group(batches, work, kinds), "own long, other long, same long")
 
 
-def exhausted(nodes: DataFrame, documents: DataFrame, least: int, width: int, per_cent: int, work: Workspace) -> DataFrame:
+def exhausted(nodes: DataFrame, tested: DataFrame, documents: DataFrame, least: int, width: int, per_cent: int, work: Workspace) -> DataFrame:
     """All links (a, b) between components within groups (key, side, id, component, signature), but for some that others imply.
 
-    First only the rows that have a rival are kept.  Their texts then travel to their groups, where all pairs of
-    rivals are compared on their full sets, unless links found there have joined their components.
+    Sets with FEW rivals in a group give pairs, which are confirmed once for all groups but if in `tested`.  The
+    texts of the others travel to their groups, where all pairs of rivals are compared on their full sets, unless
+    links found there have joined their components.
     """
 
     def open_(rows: list[dict]) -> list[tuple]:
-        some = set()
-        for i, others, _ in rivals(rows, least):
-            some |= {i, *others.tolist()}
-        return [(rows[i]["key"], rows[i]["id"], rows[i]["component"], rows[i]["side"], rows[i]["signature"]) for i in sorted(some)]
-
-    kinds = {"key": pa.string(), "id": pa.int64(), "component": pa.int64(), "side": pa.int32(), "signature": pa.list_(pa.int32())}
-    schema = "key string, id long, component long, side int, signature array<int>"
+        found = [(i, others.tolist()) for i, others, _ in rivals(rows, least)]
+        out = [(None, rows[i]["id"], None, None, None, rows[j]["id"]) for i, others in found if len(others) <= FEW for j in others]
+        many = [(i, others) for i, others in found if len(others) > FEW]
+        some = {i for i, _ in many} | {j for i, others in many if rows[i]["side"] for j in others}
+        return out + [(rows[i]["key"], rows[i]["id"], rows[i]["component"], rows[i]["side"], rows[i]["signature"], None) for i in sorted(some)]
+
+    kinds = {"key": pa.string(), "id": pa.int64(), "component": pa.int64(), "side": pa.int32(), "signature": pa.list_(pa.int32()), "other": pa.int64()}
+    schema = "key string, id long, component long, side int, signature array<int>, other long"
     left = work.keep(placed(nodes).select("key", "id", "component", "side", "signature").mapInArrow(lambda batches: by_group(batches, open_, kinds), schema), "open")
+    pairs = left.where("other is not null").select(F.greatest("id", "other").alias("a"), F.least("id", "other").alias("b")).distinct()
+    pairs = work.keep(pairs.join(tested, ["a", "b"], "left_anti"), "pairs-last")
+    alone = verified(pairs, documents, width, per_cent, work, "edges-pairs")
+    left = left.where("other is null").drop("other")
 
     def compare(rows: list[dict]) -> list[tuple]:
         found, joined = [], {}
@@ -218,9 +226,11 @@ def exhausted(nodes: DataFrame, documents: DataFrame, least: int, width: int, pe
                     found.append((max(rows[i]["id"], rows[j]["id"]), min(rows[i]["id"], rows[j]["id"])))
         return found
 
-    texts = documents.select(F.col("doc_id").alias("id"), "text").join(maybe_broadcast(left, left.count(), 100_000), "id")
+    ids = work.keep(left.select("id").distinct(), "open-ids")
+    texts = documents.select(F.col("doc_id").alias("id"), "text").join(maybe_broadcast(ids, ids.count()), "id", "left_semi").join(left, "id")
     both = placed(texts).select("key", "id", "component", "side", "signature", "text")
-    return work.keep(both.mapInArrow(lambda batches: by_group(batches, compare, {"a": pa.int64(), "b": pa.int64()}), "a long, b long").where("a <> b").distinct(), "edges-last")
+    grouped = both.mapInArrow(lambda batches: by_group(batches, compare, {"a": pa.int64(), "b": pa.int64()}), "a long, b long").where("a <> b").distinct()
+    return work.keep(alone.unionByName(grouped), "edges-last")
 
 
 def links(documents: DataFrame, sets: DataFrame, width: int, per_cent: int, work: Workspace) -> DataFrame:
@@ -261,7 +271,7 @@ def links(documents: DataFrame, sets: DataFrame, width: int, per_cent: int, work
         mixed = labelled.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("key")
         nodes = labelled.join(mixed, "key").join(sets, "id")
         if turn == ROUNDS:
-            found = exhausted(nodes, documents, least, width, per_cent, work)
+            found = exhausted(nodes, tested, documents, least, width, per_cent, work)
         else:
             pairs = proposals(nodes, least).select("own", "same", F.greatest("own", "other").alias("a"), F.least("own", "other").alias("b")).join(tested, ["a", "b"], "left_anti")
             pairs = work.keep(pairs.groupBy("own").agg(F.max(F.struct("same", "a", "b")).alias("x")).select("x.a", "x.b").distinct(), f"pairs-{turn}")
