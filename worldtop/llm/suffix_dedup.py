@@ -32,7 +32,7 @@ PLACE_BITS = 22
 BUCKET_BYTES = 12_000_000
 #: Windows of whole groups that are compared at once.
 SLICE_WINDOWS = 500_000
-#: Texts that are cut into regions at once.
+#: Texts that a worker looks at together.
 TEXTS = 500
 #: Anchors' hashes that may be broadcast, 16 bytes each.
 BROADCAST_GRAMS = 2_000_000
@@ -160,6 +160,13 @@ def compare(rows: list[tuple], use: np.ndarray, sizes: np.ndarray, offsets: np.n
     beyond += [(None, None, known[k : k + LENGTH].tolist(), None) for k in range(0, len(known), LENGTH)]
 
 
+def few(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Batches of at most TEXTS rows."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, TEXTS):
+            yield batch.slice(at, TEXTS)
+
+
 def text_rows(documents: DataFrame) -> DataFrame:
     """documents with `sx_doc` and `sx_body`, which name a text, and its bytes in `sx_raw`."""
     raw = F.coalesce(F.col("text").cast("binary"), F.lit(b""))
@@ -171,7 +178,7 @@ def repeated_windows(documents: DataFrame, work: Workspace) -> DataFrame:
     texts = text_rows(documents.select("doc_id", "text")).select("sx_doc", "sx_body", "sx_raw")
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in few(batches):
             docs, bodies = batch["sx_doc"].to_numpy(), batch["sx_body"].to_numpy()
             found, owner = [], []
             for i, raw in enumerate(batch["sx_raw"]):
@@ -203,7 +210,7 @@ def repeated_windows(documents: DataFrame, work: Workspace) -> DataFrame:
     wanted = work.keep(wanted, "wanted")
 
     def extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in (b.slice(at, TEXTS) for b in batches for at in range(0, b.num_rows, TEXTS)):
+        for batch in few(batches):
             out = []
             for doc, body, raw, parts in zip(batch["sx_doc"].to_pylist(), batch["sx_body"].to_pylist(), batch["sx_raw"], batch["parts"].to_pylist(), strict=True):
                 raw = raw.as_py()
@@ -271,7 +278,7 @@ def digest(documents: DataFrame) -> DataFrame:
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in few(batches):
             out = []
             for raw, spans in zip(batch["sx_raw"], batch["sx_spans"].to_pylist(), strict=True):
                 raw = raw.as_py()
@@ -294,7 +301,7 @@ def strip(documents: DataFrame) -> DataFrame:
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in few(batches):
             texts = []
             for text, raw, spans in zip(batch["text"], batch["sx_raw"], batch["sx_spans"].to_pylist(), strict=True):
                 raw = raw.as_py()
