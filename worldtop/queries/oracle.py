@@ -79,10 +79,10 @@ def answer(rows: str, semantics: str, k: int, tau: float = 0.3) -> str:
     if semantics == "member":
         return f"""{walk(rows, k)}
             select key as stream_key, window_end, position, seq, score, round(inc, 6) as prob_topk
-            from (select *, row_number() over (partition by key, window_end order by inc desc, i) as position from scored) where position <= {k}"""
+            from (select *, row_number() over (partition by key, window_end order by round(inc, 9) desc, i) as position from scored) where position <= {k}"""
     if semantics == "threshold":
         return f"""{walk(rows, k)}
-            select key as stream_key, window_end, row_number() over (partition by key, window_end order by inc desc, i) as position, seq, score, round(inc, 6) as prob_topk from scored where inc > {tau}"""
+            select key as stream_key, window_end, row_number() over (partition by key, window_end order by round(inc, 9) desc, i) as position, seq, score, round(inc, 6) as prob_topk from scored where inc > {tau}"""
     if semantics == "rank_winner":
         return f"""{walk(rows, k)},
             chances as (select key, window_end, rank_no, seq, score, i, prob * cnt[rank_no] as chance from scored, (select unnest(range(1, {k + 1})) as rank_no)),
@@ -130,7 +130,7 @@ def stored(view: str, w: int, k: int, step: int, method: str) -> str:
         pools as (select key, e, coalesce(e - max(oldest), {w}) as pool, count(oldest) as sets, coalesce(sum(d), 0) as total from (select key, e from ({ends})) left join distinct_sets using (key, e) group by key, e),
         window_set as (select key, e, d from sets where n = {w}),
         deltas as (
-            select key, e, sum(case when before is null then len(seqs) else len(list_filter(seqs, x -> not list_contains(before, x))) + len(list_filter(before, x -> not list_contains(seqs, x))) end) as total
+            select key, e, sum(case when before is null then len(seqs) else len(list_filter(seqs, lambda x: not list_contains(before, x))) + len(list_filter(before, lambda x: not list_contains(seqs, x))) end) as total
             from (select *, lag(seqs) over (partition by key, e order by oldest desc) as before from distinct_sets) group by key, e),
         summary as (
             select p.key, p.e, p.sets, {"p.pool + p.total" if method == "set_queue" else "p.pool + coalesce(deltas.total, 0)" if method == "delta_queue" else str(w)} as rows_stored, (coalesce(s.d, {w}) + 1) * {k} as cells

@@ -12,6 +12,8 @@ import math
 from dataclasses import dataclass
 
 SLACK = 1 - 1e-12
+#: Chances that agree in so many decimal places are ties, which the better rank wins.
+PLACES = 9
 Row = tuple[float, int, float, int]
 #: position (or rank), row or None, probability
 Answer = list[tuple[int, Row | None, float]]
@@ -28,11 +30,14 @@ class Walk:
         self.room = 1.0
 
     def advance(self, p: float) -> None:
-        q, fewer, cnt = 1 - p, 0.0, self.cnt
+        # Added from left to right, as the SQL forms do, so that equal chances come out equal.
+        q, fewer, total, cnt = 1 - p, 0.0, 0.0, self.cnt
         for j, same in enumerate(cnt):
-            cnt[j] = same * q + fewer * p
+            new = same * q + fewer * p
+            cnt[j] = new
+            total += new
             fewer = same
-        self.room = math.fsum(cnt) if self.k > 64 else sum(cnt)
+        self.room = total
         self.d += 1
 
     @property
@@ -129,9 +134,10 @@ class MostProbableK:
         walk = Walk(self.k)
         found = []
         for row in rows:
-            found.append((-(row[2] * walk.room), row))
+            inc = row[2] * walk.room
+            found.append((-round(inc, PLACES), row, inc))
             walk.advance(row[2])
-        return [(i + 1, row, -minus) for i, (minus, row) in enumerate(heapq.nsmallest(self.k, found))]
+        return [(i + 1, row, inc) for i, (_, row, inc) in enumerate(heapq.nsmallest(self.k, found))]
 
 
 @dataclass(frozen=True)
@@ -158,9 +164,9 @@ class ThresholdK:
         for row in rows:
             inc = row[2] * walk.room
             if inc > self.tau:
-                found.append((-inc, row))
+                found.append((-round(inc, PLACES), row, inc))
             walk.advance(row[2])
-        return [(i + 1, row, -minus) for i, (minus, row) in enumerate(sorted(found))]
+        return [(i + 1, row, inc) for i, (_, row, inc) in enumerate(sorted(found))]
 
 
 @dataclass(frozen=True)

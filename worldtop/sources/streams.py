@@ -22,8 +22,8 @@ def dense_seq(df: DataFrame, order: list[str], by: str | None = None, name: str
     keys = [by] if by else []
     # Range-partitioned into as many parts as shuffles have, and written once so that both passes see the same parts.
     parts = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    placed = df.repartitionByRange(parts, *keys, *order).sortWithinPartitions(*keys, *order).withColumn("part", F.spark_partition_id())
-    schema = T.StructType([*placed.schema.fields, T.StructField("place", T.LongType())])
+    placed = df.repartitionByRange(parts, *keys, *order).sortWithinPartitions(*keys, *order).withColumn("dense_part_", F.spark_partition_id())
+    schema = T.StructType([*placed.schema.fields, T.StructField("dense_place_", T.LongType())])
 
     def number(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, n = None, 0
@@ -33,15 +33,15 @@ def dense_seq(df: DataFrame, order: list[str], by: str | None = None, name: str
                 n = n + 1 if value == key else 1
                 key = value
                 places.append(n)
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(places, pa.int64())], names=[*batch.schema.names, "place"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(places, pa.int64())], names=[*batch.schema.names, "dense_place_"])
 
     numbered = kept(placed.mapInArrow(number, schema))
-    counts = numbered.groupBy("part", *keys).agg(F.count("*").alias("n"))
-    before = W.partitionBy(*keys).orderBy("part").rowsBetween(W.unboundedPreceding, -1) if keys else W.orderBy("part").rowsBetween(W.unboundedPreceding, -1)
-    offsets = counts.withColumn("offset", F.coalesce(F.sum("n").over(before), F.lit(0))).drop("n")
+    counts = numbered.groupBy("dense_part_", *keys).agg(F.count("*").alias("n"))
+    before = W.partitionBy(*keys).orderBy("dense_part_").rowsBetween(W.unboundedPreceding, -1) if keys else W.orderBy("dense_part_").rowsBetween(W.unboundedPreceding, -1)
+    offsets = counts.withColumn("dense_offset_", F.coalesce(F.sum("n").over(before), F.lit(0))).drop("n")
     small = F.broadcast(offsets) if not keys else offsets
-    joined = numbered.join(small, ["part", *keys])
-    return joined.withColumn(name, F.col("place") + F.col("offset")).select(*df.columns, name)
+    joined = numbered.join(small, ["dense_part_", *keys])
+    return joined.withColumn(name, F.col("dense_place_") + F.col("dense_offset_")).select(*df.columns, name)
 
 
 def synthetic(spark: SparkSession, n: int, seed: int = 1) -> DataFrame:

@@ -21,8 +21,10 @@ class SetQueue(Synopsis):
 
     def arrive(self, row: Row) -> None:
         self.expire()
-        self.refresh(row)
+        changed = self.refresh(row)
+        untouched = len(self.sets) - changed
         self.admit(row)
+        self.thin(untouched)
 
     def expire(self) -> None:
         while self.sets and self.gone(self.sets[-1]):
@@ -35,12 +37,13 @@ class SetQueue(Synopsis):
     def gone(self, kept: CompactSet) -> bool:
         return any(self.dead(r) for r in kept.rows)
 
-    def refresh(self, row: Row) -> None:
-        """Put a row into the sets it concerns: once it ranks below one's last member, it does so for all older ones."""
+    def refresh(self, row: Row) -> int:
+        """Put a row into the sets it concerns, and count them: once it ranks below one's last member, it does so for all older ones."""
         for i, old in enumerate(self.sets):
             if not old.above(row):
-                break
+                return i
             self.sets[i] = self.inserted(old, row)
+        return len(self.sets)
 
     def admit(self, row: Row) -> None:
         """Take a row into the pool, and move every set that its suffixes now have to the queue."""
@@ -54,14 +57,18 @@ class SetQueue(Synopsis):
                 break
             self.sets.insert(0, new)
             self.pool.keep_after(new.oldest)
-        i = 0
-        while i + 1 < len(self.sets):
-            if self.sets[i].rows == self.sets[i + 1].rows:
-                del self.sets[i + 1]
-            elif i and not self.sets[i].above(row):
+
+    def thin(self, untouched: int) -> None:
+        """Drop sets that equal their newer neighbour; only the oldest `untouched` ones stand as they were."""
+        kept: list[CompactSet] = []
+        last = len(self.sets) - untouched
+        for i, own in enumerate(self.sets):
+            if i > last:
+                kept += self.sets[i:]
                 break
-            else:
-                i += 1
+            if not kept or kept[-1].rows != own.rows:
+                kept.append(own)
+        self.sets = kept
 
     def current(self) -> CompactSet:
         if self.sets:
