@@ -160,6 +160,36 @@ def compare(rows: list[tuple], use: np.ndarray, sizes: np.ndarray, offsets: np.n
     beyond += [(None, None, known[k : k + LENGTH].tolist(), None) for k in range(0, len(known), LENGTH)]
 
 
+#: A window to compare across buckets; `start` is -1 for one that is known to be repeated.
+WINDOW = np.dtype([("hash", "<u8"), ("doc", "<i8"), ("body", "<i8"), ("start", "<i4")])
+
+
+def packed(beyond: list[tuple], homes: int) -> list[tuple[int, bytes]]:
+    """Windows of a bucket as blocks, one for each home, which follows from their hashes."""
+    if not beyond:
+        return []
+    sizes = [len(h) for _, _, h, _ in beyond]
+    out = np.zeros(sum(sizes), WINDOW)
+    out["hash"] = np.array([x for _, _, h, _ in beyond for x in h], np.int64).view(np.uint64)
+    out["doc"] = np.repeat(np.array([d or 0 for d, _, _, _ in beyond], np.int64), sizes)
+    out["body"] = np.repeat(np.array([b or 0 for _, b, _, _ in beyond], np.int64), sizes)
+    out["start"] = np.concatenate([np.full(len(h), -1) if w is None else np.array(w) for _, _, h, w in beyond])
+    home = (out["hash"] >> np.uint64(20)) % np.uint64(homes)
+    order = np.argsort(home, kind="stable")
+    out, home = out[order], home[order]
+    cuts = np.concatenate(([0], np.flatnonzero(home[1:] != home[:-1]) + 1, [len(home)]))
+    return [(int(home[a]), out[a:z].tobytes()) for a, z in zip(cuts[:-1], cuts[1:], strict=True)]
+
+
+def twice(blocks: list[np.ndarray]) -> pa.RecordBatch:
+    """Windows of several buckets' blocks that occur in more than one place and were not known to be repeated."""
+    every = np.concatenate(blocks)
+    _, inverse, times = np.unique(every["hash"], return_inverse=True, return_counts=True)
+    found = every[(times[inverse] > 1) & (every["start"] >= 0)]
+    starts = pa.array(np.ascontiguousarray(found["start"]))
+    return pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(found["doc"])), pa.array(np.ascontiguousarray(found["body"])), starts, starts], names=["sx_doc", "sx_body", "first", "last"])
+
+
 def few(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Batches of at most TEXTS rows."""
     for batch in batches:
@@ -233,22 +263,32 @@ def repeated_windows(documents: DataFrame, work: Workspace) -> DataFrame:
             rows += zip(*(batch[c].to_pylist() for c in ("sx_doc", "sx_body", "at", "size", "offset", "whole", "bytes")), strict=True)
         if rows:
             ranges, beyond = bucket_matches(list(dict.fromkeys(rows)))
-            columns = [(*r, None, None) for r in ranges] + [(d, b, None, None, h, w) for d, b, h, w in beyond]
-            kinds_ = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int32()))
-            for at in range(0, len(columns), 5_000):
-                part = list(zip(*columns[at : at + 5_000], strict=True))
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(part, kinds_, strict=True)], names=["sx_doc", "sx_body", "first", "last", "hashes", "windows"])
-
-    sorted_ = work.keep(dealt.mapInArrow(sort, "sx_doc long, sx_body long, first int, last int, hashes array<long>, windows array<int>"), "sorted")
+            columns = list(zip(*ranges, strict=True)) or [()] * 4
+            yield pa.RecordBatch.from_arrays([*(pa.array(c, k) for c, k in zip(columns, kinds_[:4], strict=True)), *(pa.nulls(len(ranges), k) for k in kinds_[4:])], names=names)
+            blocks = packed(beyond, int(buckets))
+            yield pa.RecordBatch.from_arrays([*(pa.nulls(len(blocks), k) for k in kinds_[:4]), *(pa.array(c, k) for c, k in zip(list(zip(*blocks, strict=True)) or [()] * 2, kinds_[4:], strict=True))], names=names)
+
+    kinds_ = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.binary())
+    names = ["sx_doc", "sx_body", "first", "last", "home", "block"]
+    sorted_ = work.keep(dealt.mapInArrow(sort, "sx_doc long, sx_body long, first int, last int, home long, block binary"), "sorted")
     work.drop("regions", "wanted")
-    # Dealt anew, as the windows of a frequent passage lie in few buckets.
-    across = sorted_.where("hashes is not null").select("sx_doc", "sx_body", "hashes", "windows").repartition(int(buckets))
-    across = across.select("sx_doc", "sx_body", F.posexplode("hashes").alias("i", "hash"), "windows").select("hash", "sx_doc", "sx_body", F.get("windows", F.col("i")).alias("first"))
-    across = work.keep(across.withColumn("last", F.col("first")), "across")
-    twice = across.groupBy("hash").agg(F.count("*").alias("n")).where("n > 1").select("hash")
+
+    def across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        home, blocks = None, []
+        for batch in batches:
+            for own, block in zip(batch["home"].to_pylist(), batch["block"], strict=True):
+                if own != home and blocks:
+                    yield twice(blocks)
+                    blocks = []
+                home = own
+                blocks.append(np.frombuffer(block.as_py(), WINDOW))
+        if blocks:
+            yield twice(blocks)
+
+    met = sorted_.where("home is not null").select("home", "block").repartition(int(buckets), "home").sortWithinPartitions("home")
+    met = met.mapInArrow(across, "sx_doc long, sx_body long, first int, last int")
     spans = marked.where("whole").select("sx_doc", "sx_body", F.col("at").alias("first"), (F.col("at") + F.col("size") - 1).cast("int").alias("last"))
-    spans = spans.unionByName(sorted_.where("hashes is null").drop("hashes", "windows"))
-    return spans.unionByName(across.where("sx_doc is not null").join(twice, "hash", "left_semi").drop("hash"))
+    return spans.unionByName(sorted_.where("home is null").select("sx_doc", "sx_body", "first", "last")).unionByName(met)
 
 
 def covered(length: int, spans: list[dict] | None) -> np.ndarray:
