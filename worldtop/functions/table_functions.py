@@ -53,7 +53,7 @@ def topk_udaf(rows: DataFrame, k: int) -> DataFrame:
     return rows.groupBy("stream_key").agg(members("seq", "score", "prob").alias("seqs"))
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def recency_prob(age_hours: pd.Series) -> pd.Series:
     """A probability that halves every 48 hours, at least 0.001."""
     return (0.5 ** (age_hours / 48)).clip(lower=0.001)

@@ -1,7 +1,8 @@
 """Sliding windows over Structured Streaming: one synopsis for each stream key, in the state store.
 
-Rows of a micro-batch are taken in order of seq, so answers are those of the batch path whatever the trigger.
-Rows that come late (a seq at or below the last one taken) are dropped and counted.
+Rows of a micro-batch are taken in order of seq.  With dense positions, rows that come before their turn are
+held until those between are there (or MOST_HELD wait), so answers are those of the batch path whatever the
+trigger and the order of files.  Rows that come late, at or below the last one taken, are dropped and counted.
 """
 
 from __future__ import annotations
@@ -13,40 +14,48 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
-from worldtop.model import TimeWindow, Window
+from worldtop.model import RowWindow, Window
 from worldtop.operators.static import ANSWERS, answer_columns, answer_schema
 from worldtop.semantics import Semantics
 from worldtop.streaming.codec import dump, load
 from worldtop.synopsis import synopsis
 
+#: Rows of a key that wait for missing ones before the gap is given up.
+MOST_HELD = 100_000
 ROCKSDB = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 
 
 class WindowProcessor(StatefulProcessor):
     """Keeps a synopsis as one value of the key's state, and answers at every step-th position."""
 
-    def __init__(self, sem: Semantics, window: Window, method: str, step: int, least: int, changes: bool):
-        self.sem, self.window, self.method, self.step, self.least, self.changes = sem, window, method, step, least, changes
+    def __init__(self, sem: Semantics, window: Window, method: str, step: int, least: int, changes: bool, dense: bool):
+        self.sem, self.window, self.method, self.step, self.least, self.changes, self.dense = sem, window, method, step, least, changes, dense
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.state = handle.getValueState("synopsis", "body binary, late long")
 
     def handleInputRows(self, key: tuple, rows: Iterator[pd.DataFrame], timer_values) -> Iterator[pd.DataFrame]:
         body, late = self.state.get() if self.state.exists() else (None, 0)
-        kept, last = load(bytes(body), self.method, self.window, self.sem) if body else (synopsis(self.method, self.window, self.sem), None)
-        new = pd.concat(list(rows)).sort_values("seq", kind="stable")
+        kept, (last, held) = load(bytes(body), self.method, self.window, self.sem) if body else (synopsis(self.method, self.window, self.sem), (None, []))
+        new = pd.concat(list(rows))
+        waiting = sorted(held + list(zip(new["seq"].tolist(), new["micros"].tolist(), new["score"].tolist(), new["prob"].tolist(), strict=True)))
         out = []
-        for seq, micros, score, prob in zip(new["seq"].tolist(), new["micros"].tolist(), new["score"].tolist(), new["prob"].tolist(), strict=True):
+        for at, (seq, micros, score, prob) in enumerate(waiting):
             if seq <= kept.seq:
                 late += 1
                 continue
+            if self.dense and seq > kept.seq + 1 and len(waiting) - at <= MOST_HELD:
+                held = waiting[at:]
+                break
             kept.offer((-score, seq, prob, micros))
             if seq >= self.least and (self.changes or seq % self.step == 0):
                 answer = answer_columns(kept.answer())
                 if not self.changes or answer != last:
                     out += [(key[0], seq, *x) for x in answer]
                 last = answer
-        self.state.update((dump(kept, last), late))
+        else:
+            held = []
+        self.state.update((dump(kept, (last, held)), late))
         place, chance = ANSWERS[self.sem.name]
         yield pd.DataFrame(out, columns=["stream_key", "window_end", place, "seq", "score", chance]).astype({"seq": "Int64"})
 
@@ -55,14 +64,14 @@ class WindowProcessor(StatefulProcessor):
 
 
 def topk_stream(rows: DataFrame, sem: Semantics, window: Window, method: str = "buffered_segments", step: int = 1, changes: bool = False, watermark: str | None = None) -> DataFrame:
-    """Streaming answers of canonical streaming rows; changes: at each position whose answer differs from the last one's."""
-    least = 0 if isinstance(window, TimeWindow) else getattr(window, "rows", 0)
+    """Streaming answers of canonical streaming rows; changes: at each position whose answer differs from the last one's.  For a row window, seq counts each key's rows from 1."""
+    least = window.rows if isinstance(window, RowWindow) else 0
     if watermark:
         rows = rows.withWatermark("ts", watermark)
     micros = F.coalesce(F.unix_micros("ts"), F.lit(0)).alias("micros")
     keyed = rows.select("stream_key", "seq", micros, "score", "prob").groupBy("stream_key")
     schema = answer_schema(sem, "stream_key string", "window_end long")
-    return keyed.transformWithStateInPandas(WindowProcessor(sem, window, method, step, least, changes), schema, "Append", "None")
+    return keyed.transformWithStateInPandas(WindowProcessor(sem, window, method, step, least, changes, isinstance(window, RowWindow)), schema, "Append", "None")
 
 
 def use_rocksdb(spark: SparkSession) -> None:
