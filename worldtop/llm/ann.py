@@ -1,7 +1,8 @@
 """Approximate nearest neighbours by largest inner product: a robust-pruned directed graph for each shard.
 
-Rows are dealt to shards of about SHARD_ROWS by a hash of their id.  Within a shard, equal vectors are one
-node.  One more coordinate makes all nodes equally long, so the largest inner product is the least distance.
+Rows are dealt to shards of about SHARD_ROWS by a hash of their id, and within a shard by the power of two of
+their length.  Equal vectors are one node.  One more coordinate makes all nodes equally long, so the largest
+inner product is the least distance; in a shard of like lengths this leaves distances well apart.
 Nodes enter in batches: a greedy beam search proposes neighbours, robust pruning drops those that a kept
 neighbour is ALPHA times nearer to, and back edges are pruned alike.  A beam search then answers each query
 in each shard, and the shards' best are merged.  Every row is indexed.
@@ -158,7 +159,7 @@ def index_shard(rows: pa.Table) -> pa.Table:
     by_node = np.argsort(inverse, kind="stable")
     graph, entry = build_graph(lifted(nodes))
     blobs = [x.tobytes() for x in (nodes, ids[by_node], np.bincount(inverse), graph.astype(np.int32))]
-    return pa.table({"shard": rows["shard"][:1], "dims": rows["dims"][:1], "entry": [entry]} | {k: pa.array([v], pa.large_binary()) for k, v in zip(("vectors", "ids", "counts", "graph"), blobs, strict=True)})
+    return pa.table({k: rows[k][:1] for k in ("shard", "dims", "band")} | {"entry": [entry]} | {k: pa.array([v], pa.large_binary()) for k, v in zip(("vectors", "ids", "counts", "graph"), blobs, strict=True)})
 
 
 def search_shard(index: pa.Table, queries: pa.Table, k: int, beam: int) -> Iterator[tuple[int, int, float]]:
@@ -200,15 +201,19 @@ def nearest(embeddings: DataFrame, every: int = 20, k: int = 20, beam: int = SEA
     spark = embeddings.sparkSession
     work = Workspace(spark, "ann")
     rows = embeddings.where(F.col("vec_id").isNotNull() & usable(F.col("embedding"))).select(F.col("vec_id").cast("long").alias("vec_id"), "embedding", F.size("embedding").alias("dims"))
+    norm = F.aggregate("embedding", F.lit(0.0), lambda a, x: a + x.cast("double") * x.cast("double"))
     sizes = rows.agg(F.count("*").alias("n"), F.count_if(F.col("vec_id") % every == 0).alias("q")).first()
     shards, blocks = max(1, -(-sizes["n"] // SHARD_ROWS)), max(1, -(-sizes["q"] // QUERY_BLOCK))
-    placed = rows.withColumn("shard", F.pmod(F.xxhash64("vec_id"), F.lit(shards)))
-    schema = "shard long, dims int, entry long, vectors binary, ids binary, counts binary, graph binary"
-    shown = pa.schema([("shard", pa.int64()), ("dims", pa.int32()), ("entry", pa.int64()), *((c, pa.binary()) for c in ("vectors", "ids", "counts", "graph"))])
-    index = work.keep(placed.groupBy("shard", "dims").applyInArrow(lambda t: index_shard(t).cast(shown), schema), "index")
-
-    key = ["shard", "dims", "block"]
-    queries = rows.where(F.col("vec_id") % every == 0).select("vec_id", "embedding", "dims", F.pmod(F.xxhash64("vec_id", F.lit("q")), F.lit(blocks)).alias("block"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(shards - 1).cast("long"))).alias("shard"))
+    placed = rows.withColumns({"shard": F.pmod(F.xxhash64("vec_id"), F.lit(shards)), "band": F.floor(F.log2(norm) / 2 + 0.5).cast("int")})
+    schema = "shard long, dims int, band int, entry long, vectors binary, ids binary, counts binary, graph binary"
+    shown = pa.schema([("shard", pa.int64()), ("dims", pa.int32()), ("band", pa.int32()), ("entry", pa.int64()), *((c, pa.binary()) for c in ("vectors", "ids", "counts", "graph"))])
+    index = work.keep(placed.groupBy("shard", "dims", "band").applyInArrow(lambda t: index_shard(t).cast(shown), schema), "index")
+
+    # A line for each shard meets the queries of its length, in blocks.
+    key = ["shard", "dims", "band", "block"]
+    places = index.groupBy("dims").agg(F.collect_list(F.struct("shard", "band")).alias("places"))
+    asked = rows.where(F.col("vec_id") % every == 0).withColumn("block", F.pmod(F.xxhash64("vec_id", F.lit("q")), F.lit(blocks)))
+    queries = asked.join(places, "dims").select("vec_id", "embedding", "dims", "block", F.explode("places").alias("place")).select("vec_id", "embedding", "dims", "block", "place.*")
     copies = index.select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))).alias("block"))
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:

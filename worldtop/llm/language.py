@@ -110,15 +110,16 @@ class CrossParser:
         active = np.searchsorted(-lengths, -np.arange(SEGMENT), side="left")
         for k, root in enumerate(self.roots):
             state = np.full(len(pieces), root * self.signs, np.int32)
-            count = np.ones(len(pieces), np.int64)
+            count = np.zeros(len(pieces), np.int64)
             first = self.table[root * self.signs : (root + 1) * self.signs] * self.signs
             first[first == 0] = root * self.signs
             for t in range(int(lengths[0])):
                 n = active[t]
                 signs = lanes[t, :n]
                 to = self.table[state[:n] + signs] * self.signs
+                # A phrase begins where the last one cannot go on, and after a sign that the sample lacks.
                 miss = to == 0
-                count[:n] += miss
+                count[:n] += miss | (state[:n] == root * self.signs)
                 state[:n] = np.where(miss, first[signs], to)
             np.add.at(out[:, k], owner, count)
         return out
