@@ -5,21 +5,29 @@ from __future__ import annotations
 from bisect import insort
 from collections.abc import Iterable
 from dataclasses import dataclass
+from operator import itemgetter
 
 from worldtop.semantics import Row, Semantics
 
+AGE = itemgetter(1)
 
-@dataclass(frozen=True, slots=True)
+
+@dataclass(slots=True)
 class CompactSet:
     """Rows in rank order; not admitted: all the rows of a set that has no compact set."""
 
     rows: tuple[Row, ...]
     admitted: bool
     cells: int
+    eldest: Row | None = None
+
+    def __post_init__(self) -> None:
+        if self.rows and self.eldest is None:
+            self.eldest = min(self.rows, key=AGE)
 
     @property
     def oldest(self) -> int:
-        return min((r[1] for r in self.rows), default=-1)
+        return self.eldest[1] if self.rows else -1
 
     @property
     def last(self) -> Row | None:

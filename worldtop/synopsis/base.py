@@ -59,6 +59,10 @@ class Synopsis:
     def dead(self, row: Row) -> bool:
         return self.window.dead(row, self.seq, self.ts)
 
+    def worn(self, kept: CompactSet) -> bool:
+        """Whether a set has lost a row."""
+        return kept.eldest is not None and self.dead(kept.eldest)
+
     def built(self, rows) -> CompactSet:
         out = build(rows, self.sem)
         self.noted(out)
@@ -124,6 +128,6 @@ class Pool:
         self.by_rank = [r for r in self.by_rank if r[1] > seq]
 
     def drop_dead(self, dead) -> None:
-        n = next((i for i, r in enumerate(self.by_age) if not dead(r)), len(self.by_age))
-        if n:
+        if self.by_age and dead(self.by_age[0]):
+            n = next((i for i, r in enumerate(self.by_age) if not dead(r)), len(self.by_age))
             self.keep_after(self.by_age[n - 1][1])

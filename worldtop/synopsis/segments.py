@@ -38,23 +38,22 @@ class SegmentQueue(Synopsis):
     def arrive(self, row: Row) -> None:
         if self.sem.empty_suffices():
             return
+        before = len(self.anchors)
         self.expire()
         touched = self.refresh(row)
         fresh = self.admit(row)
-        self.join(fresh + touched + 1)
+        if fresh or touched or len(self.anchors) != before:
+            self.join()
         self.settle(row)
 
     def age(self) -> None:
         self.expire()
-        if self.own is not None and any(self.dead(r) for r in self.own.rows):
+        if self.own is not None and self.worn(self.own):
             self.rebuild()
 
     def expire(self) -> None:
-        while self.anchors and any(self.dead(r) for r in self.anchors[-1].set.rows):
+        while self.anchors and self.worn(self.anchors[-1].set):
             self.anchors.pop()
-        for anchor in self.anchors[-1:]:
-            if any(self.dead(r) for r in anchor.candidates):
-                anchor.candidates = [r for r in anchor.candidates if not self.dead(r)]
         self.pool.drop_dead(self.dead)
 
     def refresh(self, row: Row) -> int:
@@ -79,8 +78,10 @@ class SegmentQueue(Synopsis):
             made += 1
         return made
 
-    def join(self, reach: int) -> None:
+    def join(self) -> None:
         """Collapse equal neighbours, and merge neighbours that hold less than the bound together."""
+        for anchor in self.anchors[-1:]:
+            anchor.candidates = [r for r in anchor.candidates if not self.dead(r)]
         i = 0
         while i + 1 < len(self.anchors):
             newer, older = self.anchors[i], self.anchors[i + 1]
@@ -100,7 +101,7 @@ class SegmentQueue(Synopsis):
 
     def settle(self, row: Row) -> None:
         """Bring the window's own set up to date."""
-        if self.own is not None and not any(self.dead(r) for r in self.own.rows):
+        if self.own is not None and not self.worn(self.own):
             self.own = self.inserted(self.own, row)
         else:
             self.rebuild()
@@ -149,8 +150,8 @@ class BufferedSegments(SegmentQueue):
     def expire(self) -> None:
         super().expire()
         for rows in (self.carry, self.buffer):
-            n = next((i for i, r in enumerate(rows) if not self.dead(r)), len(rows))
-            del rows[:n]
+            if rows and self.dead(rows[0]):
+                del rows[: next((i for i, r in enumerate(rows) if not self.dead(r)), len(rows))]
 
     def rebuild(self) -> None:
         self.counts["rebuilds"] += 1
@@ -174,7 +175,7 @@ class BufferedSegments(SegmentQueue):
         self.buffer, self.carry = [], rows
         low, high = 0, len(rows) - 1
         if not self.built(sorted(rows)).admitted:
-            self.join(0)
+            self.join()
             return
         while low < high:  # the last start from which the rows have a set
             middle = (low + high + 1) // 2
@@ -195,7 +196,7 @@ class BufferedSegments(SegmentQueue):
             anchor.candidates.sort()
             chain.append(anchor)
         self.anchors[:0] = chain
-        self.join(len(chain))
+        self.join()
 
     def current(self) -> CompactSet:
         if self.own is not None:

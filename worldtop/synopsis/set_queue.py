@@ -27,16 +27,13 @@ class SetQueue(Synopsis):
         self.thin(untouched)
 
     def expire(self) -> None:
-        while self.sets and self.gone(self.sets[-1]):
+        while self.sets and self.worn(self.sets[-1]):
             self.sets.pop()
         self.pool.drop_dead(self.dead)
 
     def age(self) -> None:
         self.expire()
 
-    def gone(self, kept: CompactSet) -> bool:
-        return any(self.dead(r) for r in kept.rows)
-
     def refresh(self, row: Row) -> int:
         """Put a row into the sets it concerns, and count them: once it ranks below one's last member, it does so for all older ones."""
         for i, old in enumerate(self.sets):
@@ -103,7 +100,7 @@ class DeltaQueue(SetQueue):
 
     def arrive(self, row: Row) -> None:
         # Only sets up to the first that the row leaves alone are decoded for it, the others keep their changes.
-        oldest_gone = self.window_set is not None and self.gone(self.window_set)
+        oldest_gone = self.window_set is not None and self.worn(self.window_set)
         if oldest_gone or self.newest is None:
             self.sets, tail = self.decoded(), []
         else:
@@ -130,7 +127,7 @@ class DeltaQueue(SetQueue):
         return out, self.changes[used:]
 
     def expire(self) -> None:
-        if self.window_set is None or self.gone(self.window_set):
+        if self.window_set is None or self.worn(self.window_set):
             super().expire()
         else:
             self.pool.drop_dead(self.dead)
