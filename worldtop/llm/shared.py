@@ -5,6 +5,7 @@ from __future__ import annotations
 import sys
 import tempfile
 import uuid
+from functools import cache
 
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -14,14 +15,17 @@ from pyspark.sql import functions as F
 BROADCAST_ROWS = 1_000_000
 
 
+@cache
+def local_folder() -> str:
+    """A folder of this machine, for sessions without a shared one: tests in local mode."""
+    return f"file://{tempfile.mkdtemp(prefix='worldtop-shared-')}"
+
+
 class Workspace:
     """Parquet tables in the folder that the cluster shares (``spark.checkpoint.dir``); they cut lineage."""
 
     def __init__(self, spark: SparkSession, name: str):
-        root = spark.conf.get("spark.checkpoint.dir", None)
-        if not root:
-            root = tempfile.mkdtemp(prefix="worldtop-shared-")
-            spark.conf.set("spark.checkpoint.dir", root)
+        root = spark.conf.get("spark.checkpoint.dir", None) or local_folder()
         self.spark, self.root = spark, f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
 
     def keep(self, df: DataFrame, name: str) -> DataFrame:
