@@ -4,16 +4,20 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from functools import cache
 
 from pyspark.sql import DataFrame, SparkSession
 
 
+@cache
+def local_folder() -> str:
+    """A folder of this machine, for sessions without a shared one: tests in local mode."""
+    return f"file://{tempfile.mkdtemp(prefix='worldtop-shared-')}"
+
+
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a new one where it is unset."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        root = tempfile.mkdtemp(prefix="worldtop-shared-")
-        spark.conf.set("spark.checkpoint.dir", root)
+    """The folder that driver and executors share: spark.checkpoint.dir, or a local one where it is unset."""
+    root = spark.conf.get("spark.checkpoint.dir", None) or local_folder()
     return f"{root.rstrip('/')}/worldtop-{uuid.uuid4().hex}"
 
 
