@@ -82,19 +82,26 @@ def leaks(documents: DataFrame, benchmark: DataFrame, width: int = WIDTH, simila
     docs = documents.where("doc_id is not null and text is not null").select("doc_id", F.xxhash64("text").alias("body"), "text")
     hashed = docs.select("doc_id", "body", shingle_hashes(words(F.col("text")), width).alias("hashes"))
     hits = hashed.select("doc_id", "body", F.posexplode("hashes").alias("at", "h")).join(within(known), "h")
-    near = hits.groupBy("doc_id", "body", "n", "size", F.floor(F.col("at") / F.col("size")).alias("part")).agg(F.collect_set("at").alias("ats"))
-    near = near.groupBy("doc_id", "body", "n", "size").agg(F.flatten(F.collect_list("ats")).alias("ats"))
-    near = work.keep(near.groupBy("doc_id", "body").agg(F.collect_list(F.struct("n", "size", "ats")).alias("near")), "near")
+    # A window of some size starts in one stretch of that length and ends in it or the next: its shared shingles lie there.
+    home = F.floor(F.col("at") / F.col("size")).cast("int")
+    near = hits.select("doc_id", "body", "n", "size", "at", F.explode(F.array(home, home - 1)).alias("part")).where("part >= 0")
+    near = near.groupBy("doc_id", "body", "n", "size", "part").agg(F.collect_set("at").alias("ats"))
+    near = work.keep(near.groupBy("doc_id", "body").agg(F.collect_list(F.struct("n", "size", "part", "ats")).alias("near")), "near")
 
     texts = docs.join(maybe_broadcast(near.select("doc_id", "body").distinct(), near.count()), ["doc_id", "body"], "left_semi").dropDuplicates(["doc_id", "body"])
     texts = work.keep(texts.select("doc_id", "body", shingle_hashes(words(F.col("text")), width).alias("hashes")), "texts")
-    found = texts.join(near, ["doc_id", "body"]).select("doc_id", "hashes", F.explode("near").alias("x")).select("doc_id", "hashes", "x.*")
-    # Starts, from 0, of the windows with enough shared shingles: similarity s needs 2s / (1 + s) of a window's.
-    last = F.greatest(F.size("hashes") - F.col("size"), F.lit(0))
-    starts = F.array_distinct(F.flatten(F.transform("ats", lambda at: F.sequence(F.greatest(at - F.col("size") + 1, F.lit(0)), F.least(at, last)))))
-    full = lambda s: F.size(F.filter("ats", lambda at: (at >= s) & (at < s + F.col("size")))) >= F.least(F.ceil(F.lit(similarity) * F.col("size")), F.size("hashes"))
-    windows = found.select("doc_id", "n", "hashes", "size", F.explode(F.filter(starts, full)).alias("start"))
-    windows = windows.select("doc_id", "n", F.slice("hashes", F.col("start") + 1, F.col("size")).alias("window")).distinct()
+    found = texts.join(near, ["doc_id", "body"])
+
+    def stretch(x: Column) -> Column:
+        """Windows of a stretch with enough shared shingles: similarity s needs 2s / (1 + s) of a window's."""
+        first, size = x["part"] * x["size"], x["size"]
+        last = F.least(F.greatest(F.size("hashes") - size, F.lit(0)), first + size - 1)
+        starts = F.when(first <= last, F.sequence(first, last)).otherwise(F.array().cast("array<int>"))
+        enough = F.least(F.ceil(F.lit(similarity) * size), F.size("hashes"))
+        full = lambda s: F.size(F.filter(x["ats"], lambda at: (at >= s) & (at < s + size))) >= enough
+        return F.transform(F.filter(starts, full), lambda s: F.struct(x["n"].alias("n"), F.slice("hashes", s + 1, size).alias("window")))
+
+    windows = found.select("doc_id", F.explode(F.flatten(F.transform("near", stretch))).alias("x")).select("doc_id", "x.n", "x.window").distinct()
     windows = work.keep(windows.withColumn("print", simhash(F.col("window"))), "windows")
 
     numbers = F.explode(F.sequence(F.lit(0), F.lit(BLOCKS - 1)))
