@@ -59,6 +59,23 @@ def test_near_duplicates(spark, small, monkeypatch):
     assert {r["doc_id"]: (r["n_shingles"], r["component_id"], r["kept"]) for r in got} == {i: (sizes[i], label[i], label[i] == i) for i in rows}
 
 
+def test_near_duplicates_of_deep_nodes(spark, monkeypatch):
+    """Pairs just over 0.8 within a large family at 0.45, whose nodes stay large over many levels."""
+    monkeypatch.setattr(near_dup, "SMALL", 4)
+    rnd, texts = random.Random(3), []
+    for _ in range(200):
+        words = rnd.sample([f"w{j}" for j in range(120)], 82)
+        texts += [" ".join(words[:74]), " ".join(words[8:])]
+    got = near_dup.near_duplicates(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), 1).collect()
+    wrong = [r["doc_id"] for r in got if r["component_id"] != r["doc_id"] - r["doc_id"] % 2]
+    assert wrong == []
+
+
+def test_trees_follow_depth():
+    assert all(near_dup.parted(d, near_dup.trees_for(d, 80), 80) <= near_dup.MISS for d in range(1, near_dup.DEPTH + 1))
+    assert near_dup.trees_for(1, 80) == near_dup.TREES < near_dup.trees_for(near_dup.DEPTH, 80)
+
+
 def test_near_duplicates_odd(spark):
     odd = odd_documents(spark)
     got = near_dup.near_duplicates(odd, 4).collect()

@@ -4,8 +4,10 @@ Each text becomes a set of word shingles and SIGNATURE minwise hashes of it; tex
 from here on.  TREES independent trees branch the sets: a node chooses a signature place by its own path and
 sends a set to the child of the value there, so sets of similarity s stay together with chance s a level.
 A node of at most SMALL sets is a leaf, and its sets are compared with one another; a larger one branches.
+Sets that reached greater depths, where a pair stays together in fewer trees, go through TREES more at a time,
+until trees_for() their depth are done and a pair is parted in all of them with a chance of at most MISS.
 
-A first pass links every set of a first-level node with the node's smallest id.  Nodes whose sets are then
+The first trees begin with a pass that links every set of a first-level node with the node's smallest id.  Nodes whose sets are then
 all in one component need nothing more, which settles large groups of copies without comparing all pairs.
 Only nodes of several components branch further.  Large nodes left at the greatest depth are compared in
 blocks, members of other components with all.  In the leaves every set is first linked with the likeliest
@@ -16,6 +18,7 @@ are left are compared.  Every link is confirmed on the full shingle sets.
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from math import comb
 
 import numpy as np
 import pyarrow as pa
@@ -27,6 +30,8 @@ from worldtop.llm.components import components
 from worldtop.llm.shared import Workspace, maybe_broadcast, mix64, shingle_set
 
 SIGNATURE, TREES, DEPTH, SMALL = 64, 16, 8, 128
+#: Chance, at most, with which a pair at exactly the similarity is parted in all trees.
+MISS = 2e-4
 #: Rounds in which each set is linked with one other, and the proposals of each leaf for it.
 ROUNDS, PROPOSALS = 2, 3
 #: Rivals of a set in a leaf up to which it meets each by itself; with more, the leaf's sets meet in one place.
@@ -76,9 +81,24 @@ def child(node: Column, signature: Column) -> Column:
     return F.xxhash64(node, F.element_at(signature, F.pmod(node, F.lit(SIGNATURE)).cast("int") + 1))
 
 
-def roots() -> Column:
-    """Hash of each tree's root; its first place is another one for each tree."""
-    return F.array(*[F.lit(t * (SIGNATURE // TREES) + SIGNATURE * (t + 1)).cast("long") for t in range(TREES)])
+def roots(batch: int = 0) -> Column:
+    """Hash of each root of a batch of TREES trees; its first place is another one for each tree, up to SIGNATURE of them."""
+    every = SIGNATURE // TREES
+    return F.array(*[F.lit(t % TREES * every + batch % every + SIGNATURE * (t + 1)).cast("long") for t in range(batch * TREES, (batch + 1) * TREES)])
+
+
+def parted(depth: int, trees: int, per_cent: int) -> float:
+    """Chance that a pair of that similarity is parted in all of the trees, if its nodes end at that depth, over the places in which its signatures may agree."""
+    s = per_cent / 100
+    return sum(comb(SIGNATURE, m) * s**m * (1 - s) ** (SIGNATURE - m) * (1 - (m / SIGNATURE) ** depth) ** trees for m in range(least_agreement(per_cent), SIGNATURE + 1))
+
+
+def trees_for(depth: int, per_cent: int) -> int:
+    """Trees, in whole batches, that leave a pair at most MISS as its chance to be parted in all of them."""
+    trees = TREES
+    while parted(depth, trees, per_cent) > MISS:
+        trees += TREES
+    return trees
 
 
 def agreement(a: Column, b: Column) -> Column:
@@ -181,7 +201,7 @@ def proposals(nodes: DataFrame, least: int) -> DataFrame:
     return placed(nodes).select("key", "id", "component", "side", "signature").mapInArrow(lambda batches: by_group(batches, work, kinds), "own long, other long, same long")
 
 
-def exhausted(nodes: DataFrame, tested: DataFrame, documents: DataFrame, least: int, width: int, per_cent: int, work: Workspace) -> DataFrame:
+def exhausted(nodes: DataFrame, tested: DataFrame, documents: DataFrame, least: int, width: int, per_cent: int, work: Workspace, name: str) -> DataFrame:
     """All links (a, b) between components within groups (key, side, id, component, signature), but for some that others imply.
 
     Sets with FEW rivals in a group give pairs, which are confirmed once for all groups but if in `tested`.  The
@@ -198,10 +218,10 @@ def exhausted(nodes: DataFrame, tested: DataFrame, documents: DataFrame, least:
 
     kinds = {"key": pa.string(), "id": pa.int64(), "component": pa.int64(), "side": pa.int32(), "signature": pa.list_(pa.int32()), "other": pa.int64()}
     schema = "key string, id long, component long, side int, signature array<int>, other long"
-    left = work.keep(placed(nodes).select("key", "id", "component", "side", "signature").mapInArrow(lambda batches: by_group(batches, open_, kinds), schema), "open")
+    left = work.keep(placed(nodes).select("key", "id", "component", "side", "signature").mapInArrow(lambda batches: by_group(batches, open_, kinds), schema), f"{name}-open")
     pairs = left.where("other is not null").select(F.greatest("id", "other").alias("a"), F.least("id", "other").alias("b")).distinct()
-    pairs = work.keep(pairs.join(tested, ["a", "b"], "left_anti"), "pairs-last")
-    alone = verified(pairs, documents, width, per_cent, work, "edges-pairs")
+    pairs = work.keep(pairs.join(tested, ["a", "b"], "left_anti"), f"{name}-pairs-last")
+    alone = verified(pairs, documents, width, per_cent, work, f"{name}-edges-pairs")
     left = left.where("other is null").drop("other")
 
     def compare(rows: list[dict]) -> list[tuple]:
@@ -226,78 +246,114 @@ def exhausted(nodes: DataFrame, tested: DataFrame, documents: DataFrame, least:
                     found.append((max(rows[i]["id"], rows[j]["id"]), min(rows[i]["id"], rows[j]["id"])))
         return found
 
-    ids = work.keep(left.select("id").distinct(), "open-ids")
+    ids = work.keep(left.select("id").distinct(), f"{name}-open-ids")
     texts = documents.select(F.col("doc_id").alias("id"), "text").join(maybe_broadcast(ids, ids.count()), "id", "left_semi").join(left, "id")
     both = placed(texts).select("key", "id", "component", "side", "signature", "text")
     grouped = both.mapInArrow(lambda batches: by_group(batches, compare, {"a": pa.int64(), "b": pa.int64()}), "a long, b long").where("a <> b").distinct()
-    return work.keep(alone.unionByName(grouped), "edges-last")
+    return work.keep(alone.unionByName(grouped), f"{name}-edges-last")
 
 
 def links(documents: DataFrame, sets: DataFrame, width: int, per_cent: int, work: Workspace) -> DataFrame:
     """(id, label) of all distinct sets (id, signature) that are linked with another one."""
     least = least_agreement(per_cent)
-    paths = sets.select("id", "signature", F.explode(roots()).alias("root")).select("id", child(F.col("root"), F.col("signature")).alias("node"))
-    counts = paths.groupBy("node").agg(F.count("*").alias("n"), F.min("id").alias("leader")).where("n > 1")
-    level = work.keep(paths.join(counts, "node").select("node", "id", "n", "leader"), "level-1")
+    level = rooted(sets, 0, F.min("id").alias("leader"))
+    level = work.keep(level, "level-1")
 
     stars = level.where("id <> leader").select(F.col("id").alias("a"), F.col("leader").alias("b")).distinct()
     stars = stars.join(sets.select(F.col("id").alias("a"), F.col("signature").alias("sa")), "a").join(sets.select(F.col("id").alias("b"), F.col("signature").alias("sb")), "b")
-    stars = work.keep(stars.where(agreement(F.col("sa"), F.col("sb")) >= least).select("a", "b"), "stars")
-    edges = verified(stars, documents, width, per_cent, work, "edges-1")
+    tested = work.keep(stars.where(agreement(F.col("sa"), F.col("sb")) >= least).select("a", "b"), "stars")
+    edges = verified(tested, documents, width, per_cent, work, "edges-1")
     known = work.keep(components(edges, work, "part-1"), "known")
 
-    # Leaves of at most SMALL sets and several components; larger nodes branch as long as they have several.
-    leaves, depth = [], 1
+    deep, batch = None, 0
+    while True:
+        name = f"trees-{batch}"
+        leaves, larges = branched(level, sets, known, work, name)
+        groups = leaves[0]
+        for more in leaves[1:]:
+            groups = groups.unionByName(more)
+        groups = work.keep(groups.drop("component"), f"{name}-groups")
+        for turn in range(ROUNDS + 1):
+            labelled = groups.join(known, "id", "left").withColumn("component", F.coalesce("label", "id")).drop("label")
+            mixed = labelled.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("key")
+            nodes = labelled.join(mixed, "key").join(sets, "id")
+            if turn == ROUNDS:
+                found = exhausted(nodes, tested, documents, least, width, per_cent, work, name)
+            else:
+                pairs = proposals(nodes, least).select("own", "same", F.greatest("own", "other").alias("a"), F.least("own", "other").alias("b")).join(tested, ["a", "b"], "left_anti")
+                pairs = work.keep(pairs.groupBy("own").agg(F.max(F.struct("same", "a", "b")).alias("x")).select("x.a", "x.b").distinct(), f"{name}-pairs-{turn}")
+                tested = tested.unionByName(pairs)
+                found = verified(pairs, documents, width, per_cent, work, f"{name}-edges-{turn}")
+            if not found.isEmpty():
+                edges = edges.unionByName(found)
+                known = work.keep(components(edges, work, f"{name}-part-{turn}"), f"{name}-known-{turn}")
+        work.drop(f"{name}-groups", f"{name}-open", f"{name}-open-ids", f"{name}-blocks")
+
+        # Depth of each set: the greatest at which it shared a node, over all trees so far.
+        for depth, large in larges:
+            reached = large.select("id", F.lit(depth + 1).alias("depth"))
+            deep = reached if deep is None else deep.unionByName(reached)
+        batch += 1
+        further = [d for d in range(1, DEPTH + 1) if trees_for(d, per_cent) > batch * TREES]
+        if deep is None or not further:
+            return known
+        deep = work.keep(deep.groupBy("id").agg(F.max("depth").alias("depth")), f"{name}-deep")
+        again = deep.where(F.col("depth") >= further[0]).select("id")
+        if again.isEmpty():
+            return known
+        work.drop(*[f"{name}-{kind}-{depth}" for kind in ("mixed", "level") for depth in range(1, DEPTH + 1)])
+        # Nodes of two sets count as well, since only the first trees link them with a leader.
+        level = rooted(sets.join(again, "id", "left_semi"), batch).withColumn("n", F.greatest("n", F.lit(3)))
+        level = work.keep(level, f"trees-{batch}-level-1")
+
+
+def rooted(sets: DataFrame, batch: int, *more: Column) -> DataFrame:
+    """(node, id, n) of first-level nodes of a batch of trees that hold several sets, and more of each node."""
+    paths = sets.select("id", "signature", F.explode(roots(batch)).alias("root")).select("id", child(F.col("root"), F.col("signature")).alias("node"))
+    counts = paths.groupBy("node").agg(F.count("*").alias("n"), *more).where("n > 1")
+    return paths.join(counts, "node").select("node", "id", *counts.columns[1:])
+
+
+def branched(level: DataFrame, sets: DataFrame, known: DataFrame, work: Workspace, name: str) -> tuple[list[DataFrame], list[tuple[int, DataFrame]]]:
+    """Groups of at most SMALL sets and several components, and the larger nodes of each depth that branched.
+
+    Larger nodes branch as long as they have several components; what is large at the greatest depth goes to blocks.
+    """
+    leaves, larges, depth = [], [], 1
     while True:
         joined = level.where("n > 2").join(known, "id", "left").select("node", "id", "n", F.coalesce("label", "id").alias("component"))
         mixed = joined.groupBy("node").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("node")
-        rows = work.keep(joined.join(mixed, "node"), f"mixed-{depth}")
+        rows = work.keep(joined.join(mixed, "node"), f"{name}-mixed-{depth}")
         leaves.append(rows.where(F.col("n") <= SMALL).select(F.concat(F.lit("leaf"), F.col("node").cast("string")).alias("key"), "id", "component", F.lit(0).alias("side")))
         large = rows.where(F.col("n") > SMALL)
-        if depth == DEPTH or large.isEmpty():
+        if large.isEmpty():
+            break
+        if depth == DEPTH:
+            leaves.append(blocks(large, work, name))
             break
+        larges.append((depth, large))
         below = large.join(sets, "id").select("id", child(F.col("node"), F.col("signature")).alias("node"))
         counts = below.groupBy("node").agg(F.count("*").alias("n")).where("n > 1")
         depth += 1
-        level = work.keep(below.join(counts, "node").select("node", "id", "n").withColumn("n", F.greatest("n", F.lit(3))), f"level-{depth}")
-    if not large.isEmpty():
-        leaves.append(blocks(large, work))
-    groups = leaves[0]
-    for more in leaves[1:]:
-        groups = groups.unionByName(more)
-    groups, tested = work.keep(groups.drop("component"), "groups"), stars
-    for turn in range(ROUNDS + 1):
-        labelled = groups.join(known, "id", "left").withColumn("component", F.coalesce("label", "id")).drop("label")
-        mixed = labelled.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("key")
-        nodes = labelled.join(mixed, "key").join(sets, "id")
-        if turn == ROUNDS:
-            found = exhausted(nodes, tested, documents, least, width, per_cent, work)
-        else:
-            pairs = proposals(nodes, least).select("own", "same", F.greatest("own", "other").alias("a"), F.least("own", "other").alias("b")).join(tested, ["a", "b"], "left_anti")
-            pairs = work.keep(pairs.groupBy("own").agg(F.max(F.struct("same", "a", "b")).alias("x")).select("x.a", "x.b").distinct(), f"pairs-{turn}")
-            tested = tested.unionByName(pairs)
-            found = verified(pairs, documents, width, per_cent, work, f"edges-{turn + 2}")
-        if not found.isEmpty():
-            edges = edges.unionByName(found)
-            known = work.keep(components(edges, work, f"part-{turn + 2}"), f"known-{turn}")
-    return known
-
-
-def blocks(large: DataFrame, work: Workspace) -> DataFrame:
+        level = work.keep(below.join(counts, "node").select("node", "id", "n").withColumn("n", F.greatest("n", F.lit(3))), f"{name}-level-{depth}")
+    return leaves, larges
+
+
+def blocks(large: DataFrame, work: Workspace, name: str) -> DataFrame:
     """Large nodes in blocks: every member outside the node's largest component meets every member."""
     sizes = large.groupBy("node", "component").agg(F.count("*").alias("k"))
     most = sizes.groupBy("node").agg(F.max("k").alias("most"))
     main = sizes.join(most, "node").where("k = most").groupBy("node").agg(F.min("component").alias("main"))
     rows = large.join(main, "node").withColumn("rest", F.col("component") != F.col("main"))
     shape = rows.groupBy("node").agg(F.ceil(F.count_if("rest") / SMALL).alias("across"), F.ceil(F.count("*") / SMALL).alias("along"))
-    rows = work.keep(rows.join(shape, "node"), "blocks")
-    name = lambda i, j: F.concat_ws("-", F.lit("block"), "node", i, j)
+    rows = work.keep(rows.join(shape, "node"), f"{name}-blocks")
+    key = lambda i, j: F.concat_ws("-", F.lit("block"), "node", i, j)
     place = F.xxhash64("id", F.lit("block"))
     everyone = rows.select("*", F.explode(F.sequence(F.lit(0), F.col("across").cast("int") - 1)).alias("i")).select(
-        name(F.col("i"), F.pmod(place, "along")).alias("key"), "id", "component", F.lit(0).alias("side")
+        key(F.col("i"), F.pmod(place, "along")).alias("key"), "id", "component", F.lit(0).alias("side")
     )
     rest = rows.where("rest").select("*", F.explode(F.sequence(F.lit(0), F.col("along").cast("int") - 1)).alias("j")).select(
-        name(F.pmod(place, "across"), F.col("j")).alias("key"), "id", "component", F.lit(1).alias("side")
+        key(F.pmod(place, "across"), F.col("j")).alias("key"), "id", "component", F.lit(1).alias("side")
     )
     return everyone.unionByName(rest)
 
