@@ -143,6 +143,12 @@ def test_html_without_article():
     assert html_text.extract(PAGE % body) == f"Head\n{long}\nShort one.\n{long}"
 
 
+def test_html_text_outside_an_article():
+    long = "It is the case that this text is of some length, and that it has in it the words that all of the others have as well, for the sake of it."
+    body = f"<article><h2>Card</h2><p>Short.</p></article><div id=content><h2>Head</h2><p>{long}</p><p>Short one.</p><p>{long}</p></div>"
+    assert html_text.extract(PAGE % body) == f"Card\nShort.\nHead\n{long}\nShort one.\n{long}"
+
+
 def test_html_odd(spark):
     pages = [None, "", "<", "<p", "plain", "<p>unclosed <b>it", "<script>x", "<!-- open", "&amp &#x41; &bogus;", "<article><p>" + "long " * 50_000]
     frame = spark.createDataFrame([(i, None if i % 2 else "u", p, "t") for i, p in enumerate(pages)], "page_id long, url string, html string, text string")

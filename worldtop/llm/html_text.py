@@ -3,8 +3,9 @@
 A tokenizer cuts the page into blocks and notes, for each, its words, the share of letters in links, its
 stop-word density and the regions it lies in.  Pass one decides blocks: boilerplate regions and link-heavy
 blocks are out, long blocks and those with many stop words are in, headings and short ones stay open.  Pass
-two gives an open block the label of its nearest decided neighbours within its own region.  Inside an
-``article`` or ``main`` the region itself speaks for a block, so only links and boilerplate drop it.
+two gives an open block the label of its nearest decided neighbours on its own side of an ``article`` or
+``main``.  Such an element is only a hint: its blocks with few stop words stay open instead of out, and its
+open blocks are out only if all decided neighbours are.  Blocks outside it are judged as on any page.
 """
 
 from __future__ import annotations
@@ -152,30 +153,29 @@ def decide(block: Block) -> bool | None:
     density = block.links / max(1, letters)
     if block.out or density > MAX_LINKS and not (block.heading and block.main):
         return False
-    if block.main:
-        return True
     words = block.text.split()
     stops = sum(w.strip(".,;:!?()\"'").lower() in STOP_WORDS for w in words) / len(words)
     if block.heading or len(words) < SHORT_WORDS:
         return None
     if stops >= HIGH_STOPS or len(words) >= LONG_WORDS and stops >= LOW_STOPS:
         return True
-    return None if stops >= LOW_STOPS or len(words) >= LONG_WORDS else False
+    return None if block.main or stops >= LOW_STOPS or len(words) >= LONG_WORDS else False
 
 
 def extract(page: str | None) -> str:
     """Main text of a page, blocks joined by newlines."""
     blocks = blocks_of(page or "")
     first = [decide(b) for b in blocks]
-    if any(b.main and x for b, x in zip(blocks, first, strict=True)):
-        return "\n".join(b.text for b, x in zip(blocks, first, strict=True) if x and b.main)
     kept = []
     for i, (block, label) in enumerate(zip(blocks, first, strict=True)):
         if label is None:
-            before = next((j for j in range(i - 1, -1, -1) if first[j] is not None and not blocks[j].out), None)
-            after = next((j for j in range(i + 1, len(blocks)) if first[j] is not None and not blocks[j].out), None)
+            beside = lambda j, block=block: first[j] is not None and not blocks[j].out and blocks[j].main == block.main
+            before = next((j for j in range(i - 1, -1, -1) if beside(j)), None)
+            after = next((j for j in range(i + 1, len(blocks)) if beside(j)), None)
             sides = [j for j in (before, after) if j is not None]
-            if block.heading:
+            if block.main:
+                label = not sides or any(first[j] for j in sides)
+            elif block.heading:
                 label = after is not None and bool(first[after])
             elif sides:
                 near = min(abs(j - i) for j in sides)
