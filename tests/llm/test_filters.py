@@ -114,6 +114,20 @@ def test_phrases_of_the_suffix_automaton():
         assert parser.phrases([text])[0, 0] == want
 
 
+def test_toxicity_of_rare_and_short_words(spark):
+    """200 rare words, each in fewer than 1 % of the toxic documents, and one of three letters."""
+    letters = "bcdfghjklm"
+    name = lambda i: f"zq{letters[i // 100]}{letters[i // 10 % 10]}{letters[i % 10]}x"
+    bad = [f"the one and {name(i % 200)} of it" for i in range(2000)] + ["you are a zut for it"] * 200
+    rows = list(enumerate(bad + ["the one and you are of it for a"] * 8000))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    marks = spark.createDataFrame([(i, int(i < len(bad))) for i, _ in rows], "doc_id long, toxic int")
+    got = toxicity.score_toxicity(docs, marks).where("held_out").collect()
+    missed = [r["doc_id"] for r in got if r["doc_id"] < len(bad) and not r["predicted"]]
+    assert len(missed) <= 0.01 * len(bad) and not any(r["predicted"] for r in got if r["doc_id"] >= len(bad))
+    assert not any(i >= 2000 for i in missed)
+
+
 def test_toxicity_folding():
     matcher = toxicity.Matcher({"idiot": 5.0}, ["idiot proof"])
     for text in ("IDIOT", "1d10t", "іdіоt", "idiots!", "you id1ot."):

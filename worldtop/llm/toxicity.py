@@ -1,8 +1,8 @@
 """Toxicity: a weighted lexicon of word beginnings, matched by Aho-Corasick in folded text.
 
 Folding lower-cases, maps homoglyphs to Latin letters and digit or sign substitutions inside words back to
-letters.  The lexicon is learned: the shortest word beginnings that labelled toxic documents hold far more
-often than clean ones, weighted by log odds.  Exception phrases, learned from clean labelled documents or
+letters.  The lexicon is learned: the shortest word beginnings, and whole words of up to three letters, that
+labelled toxic documents hold significantly more often than clean ones, weighted by log odds.  Exception phrases, learned from clean labelled documents or
 given, cover their words' matches.  A document's weight is divided by the logarithm of its word count.
 """
 
@@ -20,11 +20,13 @@ from pyspark.sql import functions as F
 
 from worldtop.llm.shared import Workspace, crc_mod, maybe_broadcast
 
-#: Most word beginnings that go to the second pass, and most entries of the lexicon and of the exceptions.
+#: Most significant word beginnings that reach the driver, and most entries of the lexicon and of the exceptions.
 MAX_CANDIDATES, MAX_LEXICON, MAX_EXCEPTIONS = 100_000, 20_000, 20_000
 SHORTEST, LONGEST = 4, 10
-#: Entries need this log odds, and this share of the toxic documents (5 at least).
-MIN_LOG_ODDS, MIN_SHARE = 4.0, 0.01
+#: Entries need this many toxic documents, however many there are, this log odds, and this log-likelihood ratio (by chance once in some 200,000).
+MIN_COUNT, MIN_LOG_ODDS, MIN_RATIO = 5, 2.5, 20.0
+#: Log odds that a longer entry must have over a shorter one of its beginnings.
+GAIN = 0.5
 
 # Homoglyphs and the letters they stand for, then substitutions within words.
 HOMOGLYPHS = str.maketrans("аеорсухіјѕԁһԛԝвкмнтαεικνορτυχ", "aeopcyxijsdhqwbkmhtaeiknoptux")
@@ -44,8 +46,9 @@ def fold(text: str | None) -> str:
 
 
 def beginnings(text: str | None) -> set[str]:
-    """Distinct word beginnings of a text that a lexicon may hold."""
-    return {w[:n] for w in set(fold(text).split()) for n in range(SHORTEST, min(LONGEST, len(w)) + 1)}
+    """Distinct word beginnings of a text that a lexicon may hold, and shorter words whole, with a space as their end."""
+    words = set(fold(text).split())
+    return {w[:n] for w in words for n in range(SHORTEST, min(LONGEST, len(w)) + 1)} | {f"{w} " for w in words if len(w) < SHORTEST}
 
 
 class Matcher:
@@ -81,15 +84,14 @@ class Matcher:
         return sum(w for _, w in self.hits(folded)) / math.log(10 + folded.count(" "))
 
 
-def counted(rows: DataFrame, keep: set[str] | None = None) -> DataFrame:
-    """(entry, n): in how many texts of rows each beginning occurs; only those of keep, if given."""
+def counted(rows: DataFrame) -> DataFrame:
+    """(entry, n): in how many texts of rows each beginning occurs."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             counts = Counter()
             for text in batch["text"]:
-                found = beginnings(text.as_py())
-                counts.update(found if keep is None else found & keep)
+                counts.update(beginnings(text.as_py()))
             yield pa.RecordBatch.from_arrays([pa.array(counts.keys(), pa.string()), pa.array(counts.values(), pa.int64())], names=["entry", "n"])
 
     return rows.select("text").mapInArrow(run, "entry string, n long").groupBy("entry").agg(F.sum("n").alias("n"))
@@ -99,6 +101,16 @@ def log_odds(a: int, na: int, b: int, nb: int) -> float:
     return math.log((a + 0.5) / (na + 1)) - math.log((b + 0.5) / (nb + 1))
 
 
+def significant(toxic: DataFrame, clean: DataFrame, bad: int, good: int) -> DataFrame:
+    """(entry, n, against, ratio): entries over all three least values, with their counts in toxic and clean texts."""
+    a, b = F.col("n"), F.col("against")
+    both = counted(toxic).where(a >= MIN_COUNT).join(counted(clean).withColumnRenamed("n", "against"), "entry", "left").fillna(0, ["against"])
+    share = bad / max(1, bad + good)
+    ratio = 2 * (a * F.log(a / ((a + b) * share)) + F.when(b > 0, b * F.log(b / ((a + b) * (1 - share)))).otherwise(0.0))
+    odds = F.log((a + 0.5) / (bad + 1)) - F.log((b + 0.5) / (good + 1))
+    return both.withColumn("ratio", ratio).where((odds >= MIN_LOG_ODDS) & (F.col("ratio") >= MIN_RATIO))
+
+
 def longest_alike(entry: str, counts: dict[str, int]) -> str:
     """The longest beginning that nearly all words with this one share, so that others are left alone."""
     while longer := [e for e in counts if len(e) == len(entry) + 1 and e.startswith(entry) and counts[e] >= 0.97 * counts[entry]]:
@@ -135,14 +147,13 @@ def learn(documents: DataFrame, labels: DataFrame) -> tuple[dict[str, float], li
     sizes = {r["label"]: r["n"] for r in rows.groupBy("label").agg(F.count("*").alias("n")).collect()}
     bad, good = sizes.get(1, 0), sizes.get(0, 0)
     toxic, clean = rows.where("label = 1"), rows.where("label = 0")
-    least = max(5, math.ceil(MIN_SHARE * bad))
-    first = counted(toxic).where(F.col("n") >= least).orderBy(F.desc("n"), "entry").limit(MAX_CANDIDATES).collect()
+    first = significant(toxic, clean, bad, good).orderBy(F.desc("ratio"), "entry").limit(MAX_CANDIDATES).collect()
     frequent = {r["entry"]: r["n"] for r in first}
-    against = {r["entry"]: r["n"] for r in counted(clean, set(frequent)).collect()}
+    against = {r["entry"]: r["against"] for r in first}
     lexicon: dict[str, float] = {}
     for entry in sorted(frequent, key=lambda e: (len(e), -frequent[e], e)):
-        weight = log_odds(frequent[entry], bad, against.get(entry, 0), good)
-        if weight >= MIN_LOG_ODDS and not any(entry[:n] in lexicon for n in range(SHORTEST, len(entry))) and len(lexicon) < MAX_LEXICON:
+        weight = log_odds(frequent[entry], bad, against[entry], good)
+        if weight >= max((lexicon[entry[:n]] + GAIN for n in range(SHORTEST, len(entry)) if entry[:n] in lexicon), default=0.0) and len(lexicon) < MAX_LEXICON:
             lexicon[entry] = weight
     lexicon = {longest_alike(e, frequent): w for e, w in lexicon.items()}
     exceptions: list[str] = []
