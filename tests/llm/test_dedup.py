@@ -5,6 +5,7 @@ import random
 import re
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -128,12 +129,62 @@ def test_suffix_dedup(spark, bucket, monkeypatch):
     assert got == brute_removed(rows)
 
 
+def combined(rnd, passages, n):
+    """Texts of passages in random pairs, so that left and right sides mix, with some shared text too short to repeat."""
+    sides = [["".join(rnd.choice("abc ") for _ in range(size)) for size in (60, 90, 110, 130, 160)] for _ in range(2)]
+    middle = "".join(rnd.choice("xyz") for _ in range(50))
+    noise = lambda: "".join(rnd.choice("abcdefgh") for _ in range(rnd.randint(0, 120)))
+    return [noise() + rnd.choice(sides[0]) + middle + rnd.choice(sides[1]) + noise() + (rnd.choice(passages) if rnd.random() < 0.3 else "") for _ in range(n)]
+
+
+@pytest.mark.parametrize("parts", [1, 7, 60])
+def test_suffix_dedup_across_buckets(spark, parts, monkeypatch):
+    """Hot anchors with many different sides fill several buckets; left and right sides that are met apart are no repeat."""
+    monkeypatch.setattr(suffix_dedup, "HELD_BYTES", 3_000)
+    monkeypatch.setattr(suffix_dedup, "BROADCAST_GRAMS", 10)
+    monkeypatch.setattr(suffix_dedup, "HOT", 20)
+    rnd = random.Random(parts)
+    rows = dict(enumerate(combined(rnd, ["".join(rnd.choice("pqr") for _ in range(n)) for n in (199, 200, 230)], 120)))
+    frame = spark.createDataFrame(list(rows.items()), "doc_id long, text string")
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", parts)
+    try:
+        got = {r["doc_id"]: tuple(r)[1:] for r in suffix_dedup.digest(frame).collect()}
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+    assert got == brute_removed(rows)
+
+
+def test_suffix_dedup_rests_on_the_order(spark, monkeypatch):
+    """With suffixes left unsorted, repeats are missed: the answer comes from sorted neighbours."""
+    real, rnd = suffix_dedup.sorted_bucket, random.Random(1)
+    rows = dict(enumerate(combined(rnd, ["".join(rnd.choice("pqr") for _ in range(230))], 80)))
+    lines = [row for batch in suffix_dedup.cut_out(iter([cut_input(rows)])) for row in batch.to_pylist() if row["right"] is not None]
+    batch = suffix_dedup.lines(len(lines), **{c: [x[c] for x in lines] for c in suffix_dedup.SUFFIX})
+
+    def found():
+        out = [x for b in real(batch, 0, "right") for x in b.to_pylist()]
+        return sum(x["last"] - x["first"] + 1 for x in out if x["right"] is None)
+
+    right = found()
+    monkeypatch.setattr(suffix_dedup, "multikey_order", lambda words: np.random.default_rng(3).permutation(len(words)))
+    assert found() < right / 2
+
+
+def cut_input(texts):
+    """What cut_out reads: every anchor of every text."""
+    raws = [t.encode() for t in texts.values()]
+    parts = [[{"at": int(a), "size": int(n), "offset": int(o)} for a, n, o, _ in zip(*suffix_dedup.runs_of(np.frombuffer(raw, np.uint8)), strict=True)] for raw in raws]
+    kind = pa.list_(pa.struct([("at", pa.int32()), ("size", pa.int16()), ("offset", pa.int16())]))
+    return pa.RecordBatch.from_arrays([pa.array(list(texts)), pa.array(list(texts)), pa.array(raws), pa.array(parts, kind)], names=["sx_doc", "sx_body", "sx_raw", "parts"])
+
+
 def test_suffix_dedup_odd(spark):
     odd = odd_documents(spark)
     got = suffix_dedup.digest(odd)
     assert got.count() == 10 and got.where("doc_id = 5").first()["n_removed"] == 320_000
     assert suffix_dedup.digest(odd.limit(0)).count() == 0
-    stripped = suffix_dedup.strip(odd)
+    stripped = suffix_dedup.strip(odd.withColumns({"sx_spans": F.lit(1), "SX_doc": F.lit(2), "part": F.lit(3)})).drop("sx_spans", "SX_doc", "part")
     assert stripped.columns == odd.columns and stripped.where("doc_id = 5").first()["text"] == ""
     assert stripped.where("doc_id = 0").first()["text"] is None
 

@@ -5,14 +5,21 @@ from __future__ import annotations
 import sys
 import tempfile
 import uuid
+from collections.abc import Iterator
 from functools import cache
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Rows of (id, ...) that may be broadcast, some tens of MB; beyond it joins shuffle.
 BROADCAST_ROWS = 1_000_000
+#: Bytes of text and rows that a worker looks at together.
+PIECE_BYTES, PIECE_ROWS = 2_000_000, 1_000
+#: Words whose shingles are hashed together.
+STRETCH_WORDS = 1 << 16
 
 
 @cache
@@ -25,7 +32,11 @@ class Workspace:
     """Parquet tables in the folder that the cluster shares (``spark.checkpoint.dir``); they cut lineage."""
 
     def __init__(self, spark: SparkSession, name: str):
-        root = spark.conf.get("spark.checkpoint.dir", None) or local_folder()
+        root = spark.conf.get("spark.checkpoint.dir", None)
+        if not root:
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("spark.checkpoint.dir must name a folder that the cluster shares")
+            root = local_folder()
         self.spark, self.root = spark, f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
 
     def keep(self, df: DataFrame, name: str) -> DataFrame:
@@ -42,6 +53,28 @@ class Workspace:
             path.getFileSystem(conf).delete(path, True)
 
 
+def bounded(batches: Iterator[pa.RecordBatch], column: str) -> Iterator[pa.RecordBatch]:
+    """The batches in pieces of at most PIECE_ROWS rows and PIECE_BYTES of a text column, or one row."""
+    for batch in batches:
+        sizes = pc.fill_null(pc.binary_length(batch[column]), 0).to_numpy(zero_copy_only=False)
+        upto = np.concatenate(([0], np.cumsum(sizes, dtype=np.int64)))
+        at = 0
+        while at < batch.num_rows:
+            end = int(np.searchsorted(upto, upto[at] + PIECE_BYTES, side="right")) - 1
+            end = min(max(end, at + 1), at + PIECE_ROWS, batch.num_rows)
+            yield batch.slice(at, end - at)
+            at = end
+    pa.default_memory_pool().release_unused()
+
+
+def free_name(df: DataFrame, name: str) -> str:
+    """The name, with underscores added until no column of df has it."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def maybe_broadcast(df: DataFrame, rows: int, limit: int = BROADCAST_ROWS) -> DataFrame:
     """Broadcast df if its counted rows are within the bound; otherwise the join shuffles."""
     return F.broadcast(df) if rows <= limit else df
@@ -126,4 +159,8 @@ def shingle_set(text: str | None, width: int) -> np.ndarray:
         starts, ends = starts[:1], ends[-1:]
     else:
         starts, ends = starts[: len(starts) - width + 1], ends[width - 1 :]
-    return np.unique(span_hashes(prefix_hashes(data), starts, ends))
+    parts = []
+    for at in range(0, len(starts), STRETCH_WORDS):
+        first, last = starts[at : at + STRETCH_WORDS], ends[at : at + STRETCH_WORDS]
+        parts.append(span_hashes(prefix_hashes(data[first[0] : last[-1]]), first - first[0], last - first[0]))
+    return np.unique(np.concatenate(parts))

@@ -3,15 +3,20 @@
 Only suffixes that start at anchors are sorted.  The anchor of a LENGTH-byte window is the start of the GRAM
 bytes in it with the least hash (the leftmost of equal ones), so equal windows have their anchors at the same
 place, and every window belongs to one: nothing is sampled away.  The consecutive windows of one anchor are a
-run, and the bytes that they cover its region.
-
-1. Runs whose anchor's bytes occur nowhere else end here.  Regions that occur twice or more are repeated as
-   a whole, and one of each goes on if other regions share its anchor's bytes.
-2. These regions, as suffixes read from the anchor on (then backwards from it), are range-partitioned by
-   splitters that Spark samples.  A bucket is sorted by multikey quicksort over 8-byte signs; windows are
-   compared within groups of suffixes that lead with the same GRAM bytes.
-3. Groups at a bucket's ends may go on in the next one.  Windows that reach that far, by the common prefix
-   with the bucket's outermost suffix, are compared across boundaries by their hashes.
+run; a window is named by how far it starts before its anchor, and the bytes of a run's windows are the anchor's
+right side (its suffix) and its left side, which is read backwards.
+
+1. Anchors whose GRAM bytes have a hash that occurs once are left out, as their windows are unique.  The others
+   are cut out of the texts; those of a task that agree in both sides are repeated, and one of them goes on.
+2. They are range-partitioned by splitters that Spark samples, by right side, left side and place, so that a
+   hot suffix fills several buckets.  A bucket is sorted by multikey quicksort over 8-byte signs.  Neighbours
+   with R bytes in common to the right and L to the left have the windows from LENGTH - R to L in common.  The
+   last suffix of a bucket is compared with the first of the next one alike.
+3. No other suffix has more in common to the right than a neighbour.  What a neighbour could not settle within
+   that is open: the groups of open suffixes are sorted once more, by left side, which bounds the windows from
+   the other end.  Open windows that are left after this are compared with those of their group as bytes.
+
+Hashes only choose what is compared; every repeat is found as equal bytes.
 """
 
 from __future__ import annotations
@@ -24,18 +29,26 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from worldtop.llm.shared import Workspace, maybe_broadcast, mix64, prefix_hashes, span_hashes
+from worldtop.llm.shared import Workspace, bounded, free_name, maybe_broadcast, prefix_hashes, span_hashes
 
 LENGTH, GRAM = 200, 40
+#: Most bytes that an anchor's windows have to its left.
+BEFORE = LENGTH - GRAM
 #: Windows of a text that are looked at together; low bits of a hash hold the place within.
-PLACE_BITS = 22
+PLACE_BITS = 18
 BUCKET_BYTES = 12_000_000
-#: Windows of whole groups that are compared at once.
-SLICE_WINDOWS = 500_000
-#: Texts that a worker looks at together.
-TEXTS = 500
-#: Anchors' hashes that may be broadcast, 16 bytes each.
-BROADCAST_GRAMS = 2_000_000
+#: Bytes of distinct anchors that a task holds before it sends them on.
+HELD_BYTES = 16_000_000
+#: Hashes that may be broadcast, 8 bytes each, and occurrences of a hash from which it is joined apart.
+BROADCAST_GRAMS, HOT = 2_000_000, 1_000
+
+#: Ranges of repeated windows (right is null), suffixes, and a bucket's outermost suffixes (part is not null) with what they share with their neighbour inside.
+LINE = pa.schema(
+    [("sx_doc", pa.int64()), ("sx_body", pa.int64()), ("first", pa.int32()), ("last", pa.int32()), ("right", pa.binary()), ("left", pa.binary()), ("lo", pa.int16()), ("hi", pa.int16()), ("open", pa.int16())]
+    + [("part", pa.int32()), ("place", pa.int16()), ("r", pa.int16()), ("l", pa.int16())]
+)
+LINE_SQL = "sx_doc long, sx_body long, first int, last int, right binary, left binary, lo short, hi short, open short, part int, place short, r short, l short"
+SUFFIX = ["sx_doc", "sx_body", "first", "right", "left", "lo", "hi", "open"]
 
 
 def sliding_argmin(values: np.ndarray, width: int) -> np.ndarray:
@@ -54,23 +67,20 @@ def sliding_argmin(values: np.ndarray, width: int) -> np.ndarray:
 
 
 def runs_of(raw: np.ndarray) -> tuple[np.ndarray, ...]:
-    """First window, windows, anchor's distance from the first window, anchor's hash and region's hash of each run."""
+    """First window, windows, anchor's distance from the first window and anchor's hash of each run, stretch by stretch."""
     count = len(raw) - LENGTH + 1
     parts = []
-    if count > 0:
-        prefix = prefix_hashes(raw)
-        for at in range(0, count, 1 << (PLACE_BITS - 1)):
-            windows = min(count - at, 1 << (PLACE_BITS - 1))
-            places = np.arange(at, at + windows + LENGTH - GRAM)
-            grams = span_hashes(prefix, places, places + GRAM)
-            anchors = sliding_argmin(grams, LENGTH - GRAM + 1)
-            first = np.flatnonzero(np.concatenate(([True], anchors[1:] != anchors[:-1])))
-            size = np.diff(np.concatenate((first, [windows])))
-            offset = anchors[first] - first
-            regions = mix64(span_hashes(prefix, at + first, at + first + size + LENGTH - 1) + offset.astype(np.uint64))
-            parts.append((at + first, size, offset, grams[anchors[first]], regions))
+    for at in range(0, count, 1 << (PLACE_BITS - 1)):
+        windows = min(count - at, 1 << (PLACE_BITS - 1))
+        prefix = prefix_hashes(raw[at : at + windows + LENGTH - 1])
+        places = np.arange(windows + LENGTH - GRAM)
+        grams = span_hashes(prefix, places, places + GRAM)
+        anchors = sliding_argmin(grams, LENGTH - GRAM + 1)
+        first = np.flatnonzero(np.concatenate(([True], anchors[1:] != anchors[:-1])))
+        size = np.diff(np.concatenate((first, [windows])))
+        parts.append((at + first, size, anchors[first] - first, grams[anchors[first]]))
     if not parts:
-        return tuple(np.empty(0, t) for t in (np.int64, np.int64, np.int64, np.uint64, np.uint64))
+        return tuple(np.empty(0, t) for t in (np.int64, np.int64, np.int64, np.uint64))
     return tuple(np.concatenate(x) for x in zip(*parts, strict=True))
 
 
@@ -84,228 +94,279 @@ def multikey_order(words: np.ndarray) -> np.ndarray:
             continue
         own = order[low:high]
         if high - low <= 48:
-            order[low:high] = own[np.lexsort(words[own, depth:].T[::-1])]
+            few = words[own, depth:]
+            differing = (few != few[0]).any(axis=0)
+            if differing.any():
+                order[low:high] = own[np.lexsort(few[:, differing].T[::-1])]
             continue
         signs = words[own, depth]
         pivot = np.sort(signs[[0, len(signs) // 4, len(signs) // 2, -(len(signs) // 4), -1]])[2]
         less, more = signs < pivot, signs > pivot
         a, b = int(less.sum()), int(more.sum())
-        order[low:high] = np.concatenate((own[less], own[~less & ~more], own[more]))
+        if a or b:
+            order[low:high] = np.concatenate((own[less], own[~less & ~more], own[more]))
         todo += [(low, low + a, depth), (low + a, high - b, depth + 1), (high - b, high, depth)]
     return order
 
 
-def bucket_matches(rows: list[tuple]) -> tuple[list[tuple], list[tuple]]:
-    """Of a bucket's (doc, body, at, size, offset, whole, region): repeated ranges of windows, and windows to compare beyond it.
+def padded(column: pa.Array, width: int) -> tuple[np.ndarray, np.ndarray]:
+    """Byte strings as rows of width bytes with zeros behind, and their lengths."""
+    offsets = np.frombuffer(column.buffers()[1], np.int32)[column.offset : column.offset + len(column) + 1]
+    lengths = np.diff(offsets)
+    out = np.zeros((len(column), width), np.uint8)
+    if lengths.any():
+        out[np.arange(width) < lengths[:, None]] = np.frombuffer(column.buffers()[2], np.uint8)[offsets[0] : offsets[-1]]
+    return out, lengths.astype(np.int16)
+
+
+def in_common(strings: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+    """Bytes that each row of padded strings has in common with the next one."""
+    differs = strings[1:] != strings[:-1]
+    first = np.where(differs.any(axis=1), differs.argmax(axis=1), strings.shape[1]) if len(strings) > 1 else np.empty(0)
+    return np.minimum(first, np.minimum(lengths[1:], lengths[:-1])).astype(np.int16)
 
-    Ranges are (doc, body, first, last).  Windows beyond are (doc, body, hashes, windows) for each region, with doc and
-    windows null for those that are known to be repeated.
+
+def settled(lo: np.ndarray, hi: np.ndarray, open_: np.ndarray, r: np.ndarray, l: np.ndarray, by: str) -> tuple[np.ndarray, ...]:
+    """What two neighbours settle for each suffix: windows in common with either, and the windows that are still open.
+
+    r and l, [2, n], are the bytes in common to the right and left, -1 without a neighbour; returned are least and
+    greatest windows [2, n] and first and last open ones (in order `by` one side, no other suffix has more in common there).
     """
-    regions = [r[6] for r in rows]
-    offsets, sizes = (np.array([r[k] for r in rows]) for k in (4, 3))
-    whole = np.array([r[5] for r in rows], bool)
-    lengths = sizes + LENGTH - 1
-    keys = np.zeros((len(rows), -(-int(lengths.max()) // 8) * 8), np.uint8)
-    for i, (region, offset) in enumerate(zip(regions, offsets, strict=True)):
-        keys[i, : len(region)] = np.frombuffer(region[offset:] + region[:offset][::-1], np.uint8)
-    order = multikey_order(keys.view(">u8").astype(np.uint64))
-    leading = keys[order, :GRAM]
-    first = np.flatnonzero(np.concatenate(([True], (leading[1:] != leading[:-1]).any(axis=1))))
-    last = np.concatenate((first[1:], [len(order)]))
-    # Bytes that a suffix has in common with the outermost one of an end that its group touches.
-    reach = np.zeros(len(rows), np.int64)
-    for group, outer in ((0, order[0]), (len(first) - 1, order[-1])):
-        own = order[first[group] : last[group]]
-        differs = keys[own] != keys[outer]
-        reach[own] = np.maximum(reach[own], np.where(differs.any(axis=1), differs.argmax(axis=1), keys.shape[1]))
-    del keys, leading
-    needed = (last - first > 1) | (first == 0) | (last == len(order))
-    ranges, beyond, part, windows = [], [], [], 0
-    for a, z in zip(first[needed], last[needed], strict=True):
-        part.append(order[a:z])
-        windows += int(sizes[order[a:z]].sum())
-        if windows >= SLICE_WINDOWS or z == last[needed][-1]:
-            use, part, windows = np.concatenate(part), [], 0
-            compare(rows, use, sizes[use], offsets[use], whole[use], reach[use], ranges, beyond)
-    return ranges, beyond
-
-
-def compare(rows: list[tuple], use: np.ndarray, sizes: np.ndarray, offsets: np.ndarray, whole: np.ndarray, reach: np.ndarray, ranges: list, beyond: list) -> None:
-    """Compare the windows of the regions in use, whole groups of them, and add to ranges and beyond."""
-    data = np.frombuffer(b"".join(rows[i][6] for i in use), np.uint8)
-    starts = np.cumsum(sizes + LENGTH - 1) - (sizes + LENGTH - 1)
-    owner = np.repeat(np.arange(len(use), dtype=np.int32), sizes)
-    inner = np.arange(len(owner)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
-    places = starts[owner] + inner
-    hashes = span_hashes(prefix_hashes(data), places, places + LENGTH)
-    del data, places
-    placed = np.argsort(hashes, kind="stable")
-    alike = hashes[placed[1:]] == hashes[placed[:-1]]
-    repeated = np.zeros(len(hashes), bool)
-    repeated[placed[1:][alike]] = True
-    repeated[placed[:-1][alike]] = True
-    at = np.flatnonzero(repeated & ~whole[owner])
-    if len(at):
-        cut = np.flatnonzero((np.diff(at) > 1) | (np.diff(owner[at]) > 0))
-        for a, z in zip(at[np.concatenate(([0], cut + 1))], at[np.concatenate((cut, [len(at) - 1]))], strict=True):
-            doc, body, start = rows[use[owner[a]]][:3]
-            ranges.append((doc, body, int(start + inner[a]), int(start + inner[z])))
-    open_ = reach[owner] >= LENGTH - (offsets[owner] - inner)
-    unknown = np.flatnonzero(open_ & ~repeated & ~whole[owner])
-    signed = hashes.view(np.int64)
-    for piece in np.split(unknown, np.flatnonzero(np.diff(owner[unknown])) + 1) if len(unknown) else ():
-        doc, body, start = rows[use[owner[piece[0]]]][:3]
-        beyond.append((doc, body, signed[piece].tolist(), (start + inner[piece]).tolist()))
-    known = np.unique(signed[open_ & (repeated | whole[owner])])
-    beyond += [(None, None, known[k : k + LENGTH].tolist(), None) for k in range(0, len(known), LENGTH)]
-
-
-#: A window to compare across buckets; `start` is -1 for one that is known to be repeated.
-WINDOW = np.dtype([("hash", "<u8"), ("doc", "<i8"), ("body", "<i8"), ("start", "<i4")])
-
-
-def packed(beyond: list[tuple], homes: int) -> list[tuple[int, bytes]]:
-    """Windows of a bucket as blocks, one for each home, which follows from their hashes."""
-    if not beyond:
-        return []
-    sizes = [len(h) for _, _, h, _ in beyond]
-    out = np.zeros(sum(sizes), WINDOW)
-    out["hash"] = np.array([x for _, _, h, _ in beyond for x in h], np.int64).view(np.uint64)
-    out["doc"] = np.repeat(np.array([d or 0 for d, _, _, _ in beyond], np.int64), sizes)
-    out["body"] = np.repeat(np.array([b or 0 for _, b, _, _ in beyond], np.int64), sizes)
-    out["start"] = np.concatenate([np.full(len(h), -1) if w is None else np.array(w) for _, _, h, w in beyond])
-    home = (out["hash"] >> np.uint64(20)) % np.uint64(homes)
-    order = np.argsort(home, kind="stable")
-    out, home = out[order], home[order]
-    cuts = np.concatenate(([0], np.flatnonzero(home[1:] != home[:-1]) + 1, [len(home)]))
-    return [(int(home[a]), out[a:z].tobytes()) for a, z in zip(cuts[:-1], cuts[1:], strict=True)]
-
-
-def twice(blocks: list[np.ndarray]) -> pa.RecordBatch:
-    """Windows of several buckets' blocks that occur in more than one place and were not known to be repeated."""
-    every = np.concatenate(blocks)
-    _, inverse, times = np.unique(every["hash"], return_inverse=True, return_counts=True)
-    found = every[(times[inverse] > 1) & (every["start"] >= 0)]
-    starts = pa.array(np.ascontiguousarray(found["start"]))
-    return pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(found["doc"])), pa.array(np.ascontiguousarray(found["body"])), starts, starts], names=["sx_doc", "sx_body", "first", "last"])
-
-
-def few(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Batches of at most TEXTS rows."""
-    for batch in batches:
-        for at in range(0, batch.num_rows, TEXTS):
-            yield batch.slice(at, TEXTS)
+    least, greatest = np.maximum(lo, LENGTH - r), np.minimum(hi, l)
+    if by == "right":
+        begin, end = np.maximum(open_, LENGTH - r.max(axis=0)), hi
+    else:
+        begin, end = open_, np.minimum(hi, l.max(axis=0))
+    turn = np.argsort(least, axis=0, kind="stable")
+    for a, z in zip(np.take_along_axis(least, turn, axis=0), np.take_along_axis(greatest, turn, axis=0), strict=True):
+        begin = np.where((a <= begin) & (z >= begin), z + 1, begin)
+    return least, greatest, begin, end
+
+
+def lines(n: int, **columns) -> pa.RecordBatch:
+    """n rows of LINE; columns that are not given are null."""
+    return pa.RecordBatch.from_arrays([pa.array(columns[f.name], f.type) if f.name in columns else pa.nulls(n, f.type) for f in LINE], schema=LINE)
+
+
+def found_in(doc: np.ndarray, body: np.ndarray, anchor: np.ndarray, least: np.ndarray, greatest: np.ndarray, wanted: np.ndarray) -> pa.RecordBatch:
+    """Lines for the windows in common of the wanted suffixes; the second range is left out where the first holds it."""
+    some = (least <= greatest) & wanted
+    some[1] &= ~(some[0] & (least[0] <= least[1]) & (greatest[0] >= greatest[1]))
+    side, at = np.nonzero(some)
+    return lines(len(at), sx_doc=doc[at], sx_body=body[at], first=anchor[at] - greatest[side, at], last=anchor[at] - least[side, at])
+
+
+def sorted_bucket(rows: pa.RecordBatch, part: int, by: str) -> Iterator[pa.RecordBatch]:
+    """Sort a bucket's suffixes by one side and then the other, compare neighbours, and send what is found, open or outermost."""
+    right, right_length = padded(rows["right"], LENGTH)
+    left, left_length = padded(rows["left"], BEFORE)
+    signs = {"right": (right.view(">u8"), right_length[:, None]), "left": (left.view(">u8"), left_length[:, None])}
+    order = multikey_order(np.concatenate([x.astype(np.uint64) for side in (by, "left" if by == "right" else "right") for x in signs[side]], axis=1))
+    del signs
+    right, left, right_length, left_length = right[order], left[order], right_length[order], left_length[order]
+    r, l = in_common(right, right_length), in_common(left, left_length)
+    del right, left
+    rows = rows.take(pa.array(order))
+    doc, body, anchor, lo, hi, open_ = (rows[c].to_numpy() for c in ("sx_doc", "sx_body", "first", "lo", "hi", "open"))
+    n, none = len(order), np.full(1, -1, np.int16)
+    both_r, both_l = (np.stack((np.concatenate((none, x)), np.concatenate((x, none)))) for x in (r, l))
+    least, greatest, begin, end = settled(lo, hi, open_, both_r, both_l, by)
+    edge = np.zeros(n, bool)
+    edge[[0, -1]] = True
+    yield found_in(doc, body, anchor, least, greatest, (open_ <= hi) & ~edge)
+    send = begin <= end
+    if by == "right":
+        # Partners of open suffixes: one of each kind in their groups, and in those that may go on in the next bucket.
+        group = np.cumsum(np.concatenate(([False], r < GRAM)))
+        wanted = np.bincount(group, weights=send, minlength=group[-1] + 1) > 0
+        wanted[[0, -1]] = True
+        again = np.concatenate(([False], (r == right_length[1:]) & (r == right_length[:-1]) & (l == left_length[1:]) & (l == left_length[:-1])))
+        send = wanted[group] & ~again
+    at = np.flatnonzero(send & ~edge)
+    sent = rows.take(pa.array(at))
+    yield lines(len(at), **{c: sent[c] for c in SUFFIX[:-3]}, lo=lo[at], hi=(hi if by == "right" else end)[at], open=begin[at])
+    at = np.unique([0, n - 1])
+    sent = rows.take(pa.array(at))
+    inner = [min(i, n - 2) for i in (0, n - 2)][: len(at)] if n > 1 else []
+    own = lambda x: x[inner] if inner else np.full(len(at), -1)
+    yield lines(len(at), **{c: sent[c] for c in SUFFIX}, part=np.full(len(at), part), place=np.arange(len(at)), r=own(r), l=own(l))
+
+
+def shared_start(a: bytes, b: bytes) -> int:
+    n = min(len(a), len(b))
+    differs = np.flatnonzero(np.frombuffer(a, np.uint8)[:n] != np.frombuffer(b, np.uint8)[:n])
+    return int(differs[0]) if len(differs) else n
+
+
+def met(rows: list[dict], by: str) -> Iterator[pa.RecordBatch]:
+    """Compare outermost suffixes, by part and place, across buckets, and send what is found and the suffixes (in order right all, as partners)."""
+    if not rows:
+        return
+    pairs = np.full((2, 2, len(rows)), -1, np.int16)  # right or left, neighbour before or behind
+    for j, (row, behind) in enumerate(zip(rows, rows[1:], strict=False)):
+        if row["part"] == behind["part"]:  # the first and last of a bucket, each with what it shares with its neighbour inside
+            pairs[:, 1, j], pairs[:, 0, j + 1] = (row["r"], row["l"]), (behind["r"], behind["l"])
+        else:
+            pairs[:, 1, j] = pairs[:, 0, j + 1] = [shared_start(row[c], behind[c]) for c in ("right", "left")]
+    doc, body, anchor, lo, hi, open_ = (np.array([x[c] for x in rows]) for c in ("sx_doc", "sx_body", "first", "lo", "hi", "open"))
+    least, greatest, begin, end = settled(lo, hi, open_, *pairs, by)
+    yield found_in(doc, body, anchor, least, greatest, open_ <= hi)
+    at = np.flatnonzero((begin <= end) | (by == "right"))
+    some = {c: [rows[i][c] for i in at] for c in SUFFIX[:-3]}
+    yield lines(len(at), **some, lo=lo[at], hi=(hi if by == "right" else end)[at], open=begin[at])
 
 
 def text_rows(documents: DataFrame) -> DataFrame:
-    """documents with `sx_doc` and `sx_body`, which name a text, and its bytes in `sx_raw`."""
+    """doc_id and text with `sx_doc` and `sx_body`, which name a text, and its bytes in `sx_raw`."""
     raw = F.coalesce(F.col("text").cast("binary"), F.lit(b""))
     return documents.withColumns({"sx_doc": F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))), "sx_body": F.xxhash64(raw), "sx_raw": raw})
 
 
-def repeated_windows(documents: DataFrame, work: Workspace) -> DataFrame:
-    """(sx_doc, sx_body, first, last): ranges of starts of LENGTH-byte strings that also start elsewhere."""
-    texts = text_rows(documents.select("doc_id", "text")).select("sx_doc", "sx_body", "sx_raw")
+def candidates(texts: DataFrame, work: Workspace) -> DataFrame:
+    """(sx_doc, sx_body, parts): runs (at, size, offset) of each text whose anchors' hashes occur elsewhere too."""
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in few(batches):
+        for batch in bounded(batches, "sx_raw"):
             docs, bodies = batch["sx_doc"].to_numpy(), batch["sx_body"].to_numpy()
             found, owner = [], []
             for i, raw in enumerate(batch["sx_raw"]):
-                runs = runs_of(np.frombuffer(raw.as_py(), np.uint8))
+                runs = runs_of(np.frombuffer(raw.as_buffer(), np.uint8))
                 if len(runs[0]):
                     found.append(runs)
                     owner.append(np.full(len(runs[0]), i))
             if found:
-                at, size, offset, gram, region = (np.concatenate(x) for x in zip(*found, strict=True))
+                at, size, offset, gram = (np.concatenate(x) for x in zip(*found, strict=True))
                 own = np.concatenate(owner)
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(x) for x in (docs[own], bodies[own], at.astype(np.int32), size.astype(np.int16), offset.astype(np.int16), gram.view(np.int64), region.view(np.int64))],
-                    names=["sx_doc", "sx_body", "at", "size", "offset", "gram", "region"],
-                )
-
-    runs = work.keep(texts.mapInArrow(scan, "sx_doc long, sx_body long, at int, size short, offset short, gram long, region long"), "runs")
-    grams = work.keep(runs.groupBy("gram").agg(F.count("*").alias("n")).where("n > 1").select("gram"), "grams")
-    some = work.keep(runs.join(maybe_broadcast(grams, grams.count(), BROADCAST_GRAMS), "gram"), "some")
-    work.drop("runs", "grams")
-    kinds = some.groupBy("gram", "region").agg(F.count("*").alias("n"), F.min("sx_doc").alias("first_doc"))
-    kinds = work.keep(kinds, "kinds")
-    mixed = kinds.groupBy("gram").agg(F.count("*").alias("regions")).where("regions > 1").select("gram", F.lit(True).alias("mixed"))
-    kinds = kinds.join(mixed, "gram", "left").where("n > 1 or mixed")
-    marked = work.keep(some.join(kinds.drop("gram"), "region").withColumn("whole", F.col("n") > 1), "marked")
-    work.drop("some", "kinds")
-
-    # Regions to sort: one document's for each kind, with their bytes.
-    wanted = marked.where("mixed and sx_doc = first_doc").groupBy("sx_doc", "sx_body").agg(F.collect_list(F.struct("at", "size", "offset", "whole")).alias("parts"))
-    wanted = work.keep(wanted, "wanted")
-
-    def extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in few(batches):
-            out = []
-            for doc, body, raw, parts in zip(batch["sx_doc"].to_pylist(), batch["sx_body"].to_pylist(), batch["sx_raw"], batch["parts"].to_pylist(), strict=True):
-                raw = raw.as_py()
-                for p in parts:
-                    out.append((doc, body, p["at"], p["size"], p["offset"], p["whole"], raw[p["at"] : p["at"] + p["size"] + LENGTH - 1]))
-            columns = list(zip(*out, strict=True)) or [()] * 7
-            kinds_ = (pa.int64(), pa.int64(), pa.int32(), pa.int16(), pa.int16(), pa.bool_(), pa.binary())
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds_, strict=True)], names=["sx_doc", "sx_body", "at", "size", "offset", "whole", "bytes"])
-
-    schema = "sx_doc long, sx_body long, at int, size short, offset short, whole boolean, bytes binary"
-    regions = work.keep(texts.join(wanted, ["sx_doc", "sx_body"]).mapInArrow(extract, schema), "regions")
-    total = regions.agg(F.coalesce(F.sum(F.length("bytes")), F.lit(0)).alias("n")).first()["n"]
-    suffix = F.concat(F.expr("substring(bytes, offset + 1)"), F.unhex(F.regexp_replace(F.reverse(F.hex(F.expr("substring(bytes, 1, offset)"))), "(.)(.)", "$2$1")))
-    buckets = max(int(documents.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-total // BUCKET_BYTES))
-    dealt = regions.withColumn("suffix", suffix).repartitionByRange(int(buckets), "suffix").drop("suffix")
+                columns = (docs[own], bodies[own], at.astype(np.int32), size.astype(np.int16), offset.astype(np.int16), gram.view(np.int64))
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in columns], names=["sx_doc", "sx_body", "at", "size", "offset", "gram"])
+
+    runs = work.keep(texts.mapInArrow(scan, "sx_doc long, sx_body long, at int, size short, offset short, gram long"), "runs")
+    grams = work.keep(runs.groupBy("gram").agg(F.count("*").alias("n")).where("n > 1"), "grams")
+    sizes = grams.agg(F.count("*").alias("all"), F.count_if(F.col("n") > HOT).alias("hot")).first()
+    if sizes["all"] <= BROADCAST_GRAMS or sizes["hot"] > BROADCAST_GRAMS:
+        some = runs.join(maybe_broadcast(grams, sizes["all"], BROADCAST_GRAMS), "gram", "left_semi")
+    else:
+        hot = F.broadcast(grams.where(F.col("n") > HOT))
+        cold = runs.join(hot, "gram", "left_anti").join(grams.where(F.col("n") <= HOT), "gram", "left_semi")
+        some = runs.join(hot, "gram", "left_semi").unionByName(cold.select(runs.columns))
+    return work.keep(some.groupBy("sx_doc", "sx_body").agg(F.collect_set(F.struct("at", "size", "offset")).alias("parts")), "wanted")
+
+
+def cut_out(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Suffixes of the parts of texts; of those that agree in all bytes one goes on, and the windows of all of them are sent as found."""
+    held: dict[tuple, list] = {}
+    found: list[tuple] = []
+    size = 0
+
+    def sent() -> Iterator[pa.RecordBatch]:
+        if found:
+            doc, body, first, last = zip(*found, strict=True)
+            yield lines(len(found), sx_doc=doc, sx_body=body, first=first, last=last)
+        if held:
+            doc, body, at, n, several = zip(*held.values(), strict=True)
+            hi = np.array([offset for offset, _ in held])
+            lo = hi - np.array(n) + 1
+            sides = {"right": [region[offset:] for offset, region in held], "left": [region[:offset][::-1] for offset, region in held]}
+            yield lines(len(held), sx_doc=doc, sx_body=body, first=np.array(at) + hi, lo=lo, hi=hi, open=np.where(several, hi + 1, lo), **sides)
+
+    for batch in bounded(batches, "sx_raw"):
+        for doc, body, raw, parts in zip(batch["sx_doc"].to_pylist(), batch["sx_body"].to_pylist(), batch["sx_raw"], batch["parts"], strict=True):
+            raw = raw.as_py()
+            for at, n, offset in zip(*(parts.values.field(c).to_pylist() for c in ("at", "size", "offset")), strict=True):
+                key = (offset, raw[at : at + n + LENGTH - 1])
+                own = held.get(key)
+                if own is None:
+                    held[key] = [doc, body, at, n, False]
+                    size += len(key[1])
+                    continue
+                if not own[4]:
+                    found.append((own[0], own[1], own[2], own[2] + n - 1))
+                    own[4] = True
+                found.append((doc, body, at, at + n - 1))
+            if size > HELD_BYTES or len(found) > 100_000:
+                yield from sent()
+                held, found, size = {}, [], 0
+    yield from sent()
+
+
+def in_order(suffixes: DataFrame, by: str, work: Workspace) -> tuple[DataFrame, DataFrame]:
+    """Found ranges and open suffixes (LINE) after a distributed sort by one side."""
+    other = "left" if by == "right" else "right"
+    spark = suffixes.sparkSession
+    total = suffixes.agg(F.coalesce(F.sum(F.length("right") + F.length("left")), F.lit(0)).alias("n")).first()["n"]
+    buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-total // BUCKET_BYTES))
+    dealt = suffixes.select(*SUFFIX).repartitionByRange(int(buckets), by, other, "sx_doc", "first").withColumn("bucket", F.spark_partition_id())
 
     def sort(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rows = []
-        for batch in batches:
-            rows += zip(*(batch[c].to_pylist() for c in ("sx_doc", "sx_body", "at", "size", "offset", "whole", "bytes")), strict=True)
-        if rows:
-            ranges, beyond = bucket_matches(list(dict.fromkeys(rows)))
-            columns = list(zip(*ranges, strict=True)) or [()] * 4
-            yield pa.RecordBatch.from_arrays([*(pa.array(c, k) for c, k in zip(columns, kinds_[:4], strict=True)), *(pa.nulls(len(ranges), k) for k in kinds_[4:])], names=names)
-            blocks = packed(beyond, int(buckets))
-            yield pa.RecordBatch.from_arrays([*(pa.nulls(len(blocks), k) for k in kinds_[:4]), *(pa.array(c, k) for c, k in zip(list(zip(*blocks, strict=True)) or [()] * 2, kinds_[4:], strict=True))], names=names)
-
-    kinds_ = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.binary())
-    names = ["sx_doc", "sx_body", "first", "last", "home", "block"]
-    sorted_ = work.keep(dealt.mapInArrow(sort, "sx_doc long, sx_body long, first int, last int, home long, block binary"), "sorted")
-    work.drop("regions", "wanted")
+        rows = pa.Table.from_batches(batches).combine_chunks().to_batches() if (batches := list(batches)) else []
+        for whole in rows:
+            yield from sorted_bucket(whole, whole["bucket"][0].as_py(), by)
+
+    out = work.keep(dealt.mapInArrow(sort, LINE_SQL), f"by-{by}")
 
     def across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        home, blocks = None, []
-        for batch in batches:
-            for own, block in zip(batch["home"].to_pylist(), batch["block"], strict=True):
-                if own != home and blocks:
-                    yield twice(blocks)
-                    blocks = []
-                home = own
-                blocks.append(np.frombuffer(block.as_py(), WINDOW))
-        if blocks:
-            yield twice(blocks)
-
-    met = sorted_.where("home is not null").select("home", "block").repartition(int(buckets), "home").sortWithinPartitions("home")
-    met = met.mapInArrow(across, "sx_doc long, sx_body long, first int, last int")
-    spans = marked.where("whole").select("sx_doc", "sx_body", F.col("at").alias("first"), (F.col("at") + F.col("size") - 1).cast("int").alias("last"))
-    return spans.unionByName(sorted_.where("home is null").select("sx_doc", "sx_body", "first", "last")).unionByName(met)
-
-
-def covered(length: int, spans: list[dict] | None) -> np.ndarray:
-    """Which bytes of a text the LENGTH-byte strings at the given starts cover."""
-    steps = np.zeros(length + 1, np.int64)
-    for span in spans or ():
-        steps[span["first"]] += 1
-        steps[span["last"] + LENGTH] -= 1
+        yield from met([row for batch in batches for row in batch.to_pylist()], by)
+
+    edges = out.where("part is not null").repartition(1).sortWithinPartitions("part", "place")  # two lines a bucket
+    edges = work.keep(edges.mapInArrow(across, LINE_SQL), f"by-{by}-edges")
+    every = out.where("part is null").unionByName(edges)
+    return every.where("right is null"), every.where("right is not null")
+
+
+def as_bytes(left: DataFrame, partners: DataFrame) -> DataFrame:
+    """Windows (sx_doc, sx_body, first, last) that occur twice or more among open windows and those of their groups, compared as bytes."""
+    head = F.substring("right", 1, GRAM).alias("head")
+    groups = left.groupBy(head).agg(F.min("open").alias("low"), F.max("hi").alias("high"))
+    some = partners.withColumn("head", head).join(groups, "head")
+    some = some.withColumn("o", F.explode(F.expr("case when greatest(lo, low) <= least(hi, high) then sequence(greatest(lo, low), least(hi, high)) end")))
+    windows = some.select("sx_doc", "sx_body", (F.col("first") - F.col("o")).alias("first"), "o", F.expr("substring(left, 1, o)").alias("a"), F.expr(f"substring(right, 1, {LENGTH} - o)").alias("b"))
+    twice = windows.groupBy("o", "a", "b").agg(F.count("*").alias("n")).where("n > 1").drop("n")
+    return windows.join(twice, ["o", "a", "b"], "left_semi").select("sx_doc", "sx_body", "first", F.col("first").alias("last"))
+
+
+def repeated_windows(documents: DataFrame, work: Workspace) -> DataFrame:
+    """(sx_doc, sx_body, first, last): ranges of starts of LENGTH-byte strings that also start elsewhere."""
+    texts = text_rows(documents.select("doc_id", "text")).select("sx_doc", "sx_body", "sx_raw")
+    wanted = candidates(texts, work)
+    cut = work.keep(texts.join(wanted, ["sx_doc", "sx_body"]).mapInArrow(cut_out, LINE_SQL), "cut")
+    work.drop("runs", "grams", "wanted")
+    by_right, opened = in_order(cut.where("right is not null"), "right", work)
+    found = [cut.where("right is null"), by_right]
+    if not opened.where("open <= hi").isEmpty():
+        by_left, left = in_order(opened, "left", work)
+        found.append(by_left)
+        if not left.isEmpty():
+            found.append(as_bytes(left, opened))
+    spans = found[0].select("sx_doc", "sx_body", "first", "last")
+    for more in found[1:]:
+        spans = spans.unionByName(more.select(spans.columns))
+    return spans
+
+
+def covered(length: int, first: np.ndarray, last: np.ndarray) -> np.ndarray:
+    """Which bytes of a text the LENGTH-byte strings that start from first to last cover."""
+    steps = np.zeros(length + 1, np.int32)
+    np.add.at(steps, first, 1)
+    np.add.at(steps, last + LENGTH, -1)
     return np.cumsum(steps[:-1]) > 0
 
 
-def with_spans(documents: DataFrame) -> DataFrame:
-    """documents with the columns of text_rows and `sx_spans`, the ranges of repeated windows."""
+def gone(raw: np.ndarray, spans: pa.Scalar) -> np.ndarray:
+    """Which bytes of a text its ranges of repeated windows (null: none) take out."""
+    if not spans.is_valid:
+        return np.zeros(len(raw), bool)
+    return covered(len(raw), *(spans.values.field(c).to_numpy() for c in ("first", "last")))
+
+
+def with_spans(documents: DataFrame, names: tuple[str, str, str]) -> DataFrame:
+    """documents with, under the given names, a text's two identifiers and the ranges of its repeated windows."""
     work = Workspace(documents.sparkSession, "suffix-dedup")
-    spans = repeated_windows(documents, work).groupBy("sx_doc", "sx_body").agg(F.collect_list(F.struct("first", "last")).alias("sx_spans"))
-    spans = work.keep(spans, "spans")
-    return text_rows(documents).join(spans, ["sx_doc", "sx_body"], "left")
+    spans = repeated_windows(documents, work).groupBy("sx_doc", "sx_body").agg(F.collect_list(F.struct("first", "last")).alias("spans"))
+    spans = work.keep(spans, "spans").toDF(*names)
+    work.drop("cut", *[f"by-{by}{more}" for by in ("right", "left") for more in ("", "-edges")])
+    raw = F.coalesce(F.col("text").cast("binary"), F.lit(b""))
+    keyed = documents.withColumns({names[0]: F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))), names[1]: F.xxhash64(raw)})
+    return keyed.join(spans, [*names[:2]], "left")
 
 
 def digest(documents: DataFrame) -> DataFrame:
@@ -318,40 +379,40 @@ def digest(documents: DataFrame) -> DataFrame:
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in few(batches):
+        for batch in bounded(batches, "text"):
             out = []
-            for raw, spans in zip(batch["sx_raw"], batch["sx_spans"].to_pylist(), strict=True):
-                raw = raw.as_py()
-                gone = covered(len(raw), spans) if spans else None
-                kept = raw if gone is None else np.frombuffer(raw, np.uint8)[~gone].tobytes()
-                n_spans = 0 if gone is None else int(gone[0]) + int((gone[1:] & ~gone[:-1]).sum())
-                out.append((len(raw), len(raw) - len(kept), n_spans, hashlib.sha256(kept).hexdigest()))
+            for text, spans in zip(batch["text"], batch["spans"], strict=True):
+                raw = np.frombuffer(text.as_buffer() if text.is_valid else b"", np.uint8)
+                lost = gone(raw, spans)
+                kept = raw[~lost].tobytes()
+                out.append((len(raw), len(raw) - len(kept), int(lost[:1].sum()) + int((lost[1:] & ~lost[:-1]).sum()), hashlib.sha256(kept).hexdigest()))
             a, b, c, d = zip(*out, strict=True) if out else ((), (), (), ())
             yield pa.RecordBatch.from_arrays([batch["doc_id"], pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(c, pa.int64()), pa.array(d, pa.string())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
-    rows = with_spans(documents.select("doc_id", "text")).select("doc_id", "sx_raw", "sx_spans")
+    rows = with_spans(documents.select("doc_id", "text"), ("doc", "body", "spans")).select("doc_id", "text", "spans")
     return rows.mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
 def strip(documents: DataFrame) -> DataFrame:
     """documents with what digest removes taken out of text, and n_chars counted anew where it exists.
 
-    Bytes of a character that a removal cuts are dropped; a null text stays null.  Columns whose names start with
-    `sx_` are reserved.
+    Bytes of a character that a removal cuts are dropped; a null text stays null.  All columns are kept, whatever
+    their names; repeated rows, null ids and an empty table are as in digest.
     """
+    names = tuple(free_name(documents, name) for name in ("sx_doc", "sx_body", "sx_spans"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in few(batches):
+        for batch in bounded(batches, "text"):
             texts = []
-            for text, raw, spans in zip(batch["text"], batch["sx_raw"], batch["sx_spans"].to_pylist(), strict=True):
-                raw = raw.as_py()
-                texts.append(np.frombuffer(raw, np.uint8)[~covered(len(raw), spans)].tobytes().decode("utf-8", "ignore") if spans else text.as_py())
-            columns = {name: batch[name] for name in batch.schema.names if not name.startswith("sx_")} | {"text": pa.array(texts, pa.string())}
+            for text, spans in zip(batch["text"], batch[names[2]], strict=True):
+                raw = np.frombuffer(text.as_buffer() if text.is_valid else b"", np.uint8)
+                texts.append(raw[~gone(raw, spans)].tobytes().decode("utf-8", "ignore") if spans.is_valid else text.as_py())
+            columns = {name: batch[name] for name in batch.schema.names if name != names[2]} | {"text": pa.array(texts, pa.string())}
             if "n_chars" in columns:
                 columns["n_chars"] = pa.array([None if t is None else len(t) for t in texts], pa.int64())
             yield pa.RecordBatch.from_arrays(list(columns.values()), names=list(columns))
 
-    rows = with_spans(documents).drop("sx_doc", "sx_body").select(*documents.columns, "sx_raw", "sx_spans")
+    rows = with_spans(documents, names).select(*documents.columns, names[2])
     if "n_chars" in documents.columns:
         rows = rows.withColumn("n_chars", F.col("n_chars").cast("long"))
-    return rows.mapInArrow(run, rows.drop("sx_raw", "sx_spans").schema)
+    return rows.mapInArrow(run, rows.drop(names[2]).schema)
