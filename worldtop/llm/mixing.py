@@ -74,8 +74,13 @@ def fill(children: DataFrame, parent: list[str], name: str, mix: Mix) -> DataFra
 
 
 def budgets(rows: DataFrame, mix: Mix) -> DataFrame:
-    """domain, lang, source, own (tokens of one epoch), budget of each leaf."""
-    leaves = rows.groupBy(*LEVELS).agg(F.sum("tokens").alias("own")).withColumn("supply", F.col("own") * mix.max_epochs)
+    """domain, lang, source, own (tokens of one epoch), budget of each leaf.
+
+    A leaf that weighs nothing, by itself or above, supplies nothing, so that its share goes to its siblings and
+    then to those of its ancestors.
+    """
+    weighed = F.least(*[mix.weight(level) for level in LEVELS]) > 0
+    leaves = rows.groupBy(*LEVELS).agg(F.sum("tokens").alias("own")).withColumn("supply", F.when(weighed, F.col("own") * mix.max_epochs).otherwise(F.lit(0)).cast("bigint"))
     top = leaves.groupBy("domain").agg(F.sum("supply").alias("supply"))
     total = leaves.agg((F.sum("own") * mix.per_mille).alias("t")).select(F.expr("t div 1000").alias("budget"))
     top = fill(top.join(F.broadcast(total)), [], "domain", mix)
@@ -94,13 +99,16 @@ def place(epoch: Column, mix: Mix) -> Column:
 def select(documents: DataFrame, mix: Mix) -> DataFrame:
     """The chosen rows, with domain, epoch and tokens; a row is there once for each epoch that takes it.
 
-    All columns of documents are kept; those called domain, epoch or tokens are replaced, null lang and source
-    become `none`, names that start with `mix_` are reserved.  Null ids take the place of id 0, null and empty texts
-    weigh no token; rows of equal place are taken by id, tokens and text, so repeated rows are interchangeable.
-    A leaf of weight 0 or without tokens gives nothing.  An empty table gives an empty result.
+    All columns of documents are kept, whatever their names; those called domain, epoch or tokens are replaced, null
+    lang and source become `none`.  Null ids take the place of id 0, null and empty texts weigh no token; rows of
+    equal place are taken by id, tokens and text, so repeated rows are interchangeable.  A leaf of weight 0 or
+    without tokens gives nothing.  An empty table gives an empty result.
     """
     work = Workspace(documents.sparkSession, "mixing")
-    rows = keyed(documents, mix)
+    own = ["doc_id", "text", "lang", "source", "domain", "epoch", "tokens"]
+    others = [c for c in documents.columns if c.lower() not in own]
+    named = keyed(documents, mix)
+    rows = named.select("doc_id", "text", *LEVELS, "tokens", F.struct(*[F.col(f"`{c}`") for c in others] or [F.lit(0).alias("none")]).alias("mix_others"))
     sizes = work.keep(rows.select("doc_id", *LEVELS, "tokens"), "sizes")
     plan = budgets(sizes, mix).where("own > 0 and budget > 0")
     plan = plan.select(*LEVELS, F.expr("cast(budget div own as int)").alias("mix_full"), F.expr("budget % own").alias("mix_rest"))
@@ -123,6 +131,6 @@ def select(documents: DataFrame, mix: Mix) -> DataFrame:
     rest = dealt(rows).where("epoch = mix_full").join(maybe_broadcast(ends, ranges, 100_000), [*LEVELS, "mix_range"])
     within = W.partitionBy(*LEVELS, "mix_range").orderBy("mix_place", "doc_id", "tokens", "text").rowsBetween(W.unboundedPreceding, 0)
     cut = rest.where("not mix_all").withColumn("mix_sum", F.sum("tokens").over(within) + F.col("mix_before")).where("mix_sum <= mix_rest")
-    keep = [*dict.fromkeys([*documents.columns, "domain", "epoch", "tokens"])]
+    keep = [F.col(f"mix_others.`{c}`").alias(c) if c in others else F.col(c) for c in dict.fromkeys([c if c in others else c.lower() for c in documents.columns] + ["domain", "epoch", "tokens"])]
     chosen = [dealt(rows).where("epoch < mix_full"), rest.where("mix_all"), cut]
     return chosen[0].select(keep).unionByName(chosen[1].select(keep)).unionByName(chosen[2].select(keep))
