@@ -53,7 +53,6 @@ class Block:
     text: str
     links: int
     heading: bool
-    region: tuple[int, ...]
     out: bool
     main: bool
 
@@ -76,17 +75,16 @@ def drops(name: str, attributes: str) -> bool:
 def blocks_of(page: str) -> list[Block]:
     """Blocks of a page in order; markup may be broken or cut off."""
     out: list[Block] = []
-    stack: list[tuple[str, bool, bool, int]] = []  # name, dropped, in a main part, number
+    stack: list[tuple[str, bool, bool]] = []  # name, dropped, in a main part
     parts: list[str] = []
-    links, in_link, number, heading = 0, 0, 0, False
+    links, in_link, heading = 0, 0, False
 
     def flush() -> None:
         nonlocal parts, links, heading
         text = " ".join(html.unescape("".join(parts)).split())
         if text:
-            region = tuple(n for name, _, _, n in stack if name in ("article", "main", "section", "div", "aside", "footer", "header", "nav", "td", "form"))
-            top = stack[-1] if stack else ("", False, False, 0)
-            out.append(Block(text, links, heading, region, top[1], top[2]))
+            top = stack[-1] if stack else ("", False, False)
+            out.append(Block(text, links, heading, top[1], top[2]))
         parts, links, heading = [], 0, False
 
     at, low = 0, None
@@ -137,12 +135,11 @@ def blocks_of(page: str) -> list[Block]:
             continue
         if name == "a":
             in_link += 1
-        number += 1
-        above = stack[-1] if stack else ("", False, False, 0)
+        above = stack[-1] if stack else ("", False, False)
         dropped = above[1] or drops(name, m[3])
         if name in ("header", "figure") and above[2] and not above[1] and not drops("div", m[3]):
             dropped = False  # an article's own heading
-        stack.append((name, dropped, above[2] or name in ("article", "main"), number))
+        stack.append((name, dropped, above[2] or name in ("article", "main")))
     flush()
     return out
 
@@ -162,29 +159,42 @@ def decide(block: Block) -> bool | None:
     return None if block.main or stops >= LOW_STOPS or len(words) >= LONG_WORDS else False
 
 
-def extract(page: str | None) -> str:
-    """Main text of a page, blocks joined by newlines."""
-    blocks = blocks_of(page or "")
+def neighbours(blocks: list[Block], first: list[bool | None]) -> list[int | None]:
+    """For each block, the last one before it that is decided, is no boilerplate region's and lies on its side of a main part."""
+    out, last = [], {}
+    for i, (block, label) in enumerate(zip(blocks, first, strict=True)):
+        out.append(last.get(block.main))
+        if label is not None and not block.out:
+            last[block.main] = i
+    return out
+
+
+def labels(blocks: list[Block]) -> tuple[list[bool | None], list[bool]]:
+    """What the first pass says of each block, and whether it stays in the end."""
     first = [decide(b) for b in blocks]
-    kept = []
+    before = neighbours(blocks, first)
+    after = [None if j is None else len(blocks) - 1 - j for j in neighbours(blocks[::-1], first[::-1])][::-1]
+    final = []
     for i, (block, label) in enumerate(zip(blocks, first, strict=True)):
         if label is None:
-            beside = lambda j, block=block: first[j] is not None and not blocks[j].out and blocks[j].main == block.main
-            before = next((j for j in range(i - 1, -1, -1) if beside(j)), None)
-            after = next((j for j in range(i + 1, len(blocks)) if beside(j)), None)
-            sides = [j for j in (before, after) if j is not None]
+            sides = [j for j in (before[i], after[i]) if j is not None]
             if block.main:
                 label = not sides or any(first[j] for j in sides)
             elif block.heading:
-                label = after is not None and bool(first[after])
+                label = after[i] is not None and bool(first[after[i]])
             elif sides:
                 near = min(abs(j - i) for j in sides)
                 label = any(first[j] for j in sides if abs(j - i) == near)
             else:
                 label = len(block.text.split()) >= SHORT_WORDS
-        if label:
-            kept.append(block.text)
-    return "\n".join(kept)
+        final.append(label)
+    return first, final
+
+
+def extract(page: str | None) -> str:
+    """Main text of a page, blocks joined by newlines."""
+    blocks = blocks_of(page or "")
+    return "\n".join(block.text for block, stays in zip(blocks, labels(blocks)[1], strict=True) if stays)
 
 
 def extract_pages(pages: DataFrame) -> DataFrame:
