@@ -20,8 +20,8 @@ from pyspark.sql import functions as F
 
 from worldtop.llm.shared import Workspace, crc_mod, maybe_broadcast
 
-#: Most significant word beginnings that reach the driver, and most entries of the lexicon and of the exceptions.
-MAX_CANDIDATES, MAX_LEXICON, MAX_EXCEPTIONS = 100_000, 20_000, 20_000
+#: Significant beginnings and usual phrases that a model may hold, some 100 MB; with more, learning fails instead of leaving some out.
+MOST_ENTRIES = 1_000_000
 SHORTEST, LONGEST = 4, 10
 #: Entries need this many toxic documents, however many there are, this log odds, and this log-likelihood ratio (by chance once in some 200,000).
 MIN_COUNT, MIN_LOG_ODDS, MIN_RATIO = 5, 2.5, 20.0
@@ -70,14 +70,23 @@ class Matcher:
         if not len(self.automaton):
             return []
         best: dict[int, float] = {}
-        covered: list[tuple[int, int]] = []
+        covered: dict[int, int] = {}
         for end, (n, weight) in self.automaton.iter(folded):
             start = end - n + 1
             if weight is None:
-                covered.append((start, end))
+                covered[start] = max(covered.get(start, 0), end)
             else:
                 best[start] = max(best.get(start, 0.0), weight)
-        return [(at, w) for at, w in best.items() if not any(a <= at < b for a, b in covered)]
+        if not covered:
+            return list(best.items())
+        out, spans, place, upto = [], sorted(covered.items()), 0, -1
+        for at in sorted(best):
+            while place < len(spans) and spans[place][0] <= at:
+                upto = max(upto, spans[place][1])
+                place += 1
+            if at >= upto:
+                out.append((at, best[at]))
+        return out
 
     def weigh(self, text: str | None) -> float:
         folded = fold(text)
@@ -111,6 +120,14 @@ def significant(toxic: DataFrame, clean: DataFrame, bad: int, good: int) -> Data
     return both.withColumn("ratio", ratio).where((odds >= MIN_LOG_ODDS) & (F.col("ratio") >= MIN_RATIO))
 
 
+def few_enough(rows: DataFrame, what: str) -> list:
+    """The rows of a model, brought to the driver if there are at most MOST_ENTRIES."""
+    out = rows.limit(MOST_ENTRIES + 1).collect()
+    if len(out) > MOST_ENTRIES:
+        raise ValueError(f"more than {MOST_ENTRIES} {what}; raise MIN_RATIO or MIN_COUNT")
+    return out
+
+
 def longest_alike(entry: str, counts: dict[str, int]) -> str:
     """The longest beginning that nearly all words with this one share, so that others are left alone."""
     while longer := [e for e in counts if len(e) == len(entry) + 1 and e.startswith(entry) and counts[e] >= 0.97 * counts[entry]]:
@@ -147,18 +164,18 @@ def learn(documents: DataFrame, labels: DataFrame) -> tuple[dict[str, float], li
     sizes = {r["label"]: r["n"] for r in rows.groupBy("label").agg(F.count("*").alias("n")).collect()}
     bad, good = sizes.get(1, 0), sizes.get(0, 0)
     toxic, clean = rows.where("label = 1"), rows.where("label = 0")
-    first = significant(toxic, clean, bad, good).orderBy(F.desc("ratio"), "entry").limit(MAX_CANDIDATES).collect()
+    first = few_enough(significant(toxic, clean, bad, good), "significant beginnings")
     frequent = {r["entry"]: r["n"] for r in first}
     against = {r["entry"]: r["against"] for r in first}
     lexicon: dict[str, float] = {}
     for entry in sorted(frequent, key=lambda e: (len(e), -frequent[e], e)):
         weight = log_odds(frequent[entry], bad, against[entry], good)
-        if weight >= max((lexicon[entry[:n]] + GAIN for n in range(SHORTEST, len(entry)) if entry[:n] in lexicon), default=0.0) and len(lexicon) < MAX_LEXICON:
+        if weight >= max((lexicon[entry[:n]] + GAIN for n in range(SHORTEST, len(entry)) if entry[:n] in lexicon), default=0.0):
             lexicon[entry] = weight
     lexicon = {longest_alike(e, frequent): w for e, w in lexicon.items()}
     exceptions: list[str] = []
     if lexicon and good:
-        usual = phrases(clean, lexicon).where("n >= 3").orderBy(F.desc("n"), "phrase").limit(MAX_EXCEPTIONS).collect()
+        usual = few_enough(phrases(clean, lexicon).where("n >= 3"), "usual phrases")
         if usual:
             both = {r["phrase"]: r["n"] for r in phrases(toxic, lexicon).join(F.broadcast(documents.sparkSession.createDataFrame([(r["phrase"],) for r in usual], "phrase string")), "phrase").collect()}
             exceptions = [r["phrase"] for r in usual if log_odds(both.get(r["phrase"], 0), bad, r["n"], good) < 0]
