@@ -127,11 +127,8 @@ def filter_urls(pages: DataFrame, rules: Iterable[tuple[str, str, str]]) -> Data
     name = f"url-rules-{xxhash.xxh128_hexdigest(repr(rules))}.bin"
     local = Path(tempfile.mkdtemp(prefix="worldtop-rules-")) / name
     write_digest_array(rules, local)
-    try:
+    if not any(path.rpartition("/")[2] == name for path in spark.sparkContext.listFiles):  # a list's name is its digest
         spark.sparkContext.addFile(str(local))
-    except Exception:  # the same list was distributed before; its name is its digest
-        if name not in " ".join(spark.sparkContext.listFiles):
-            raise
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         array = DigestArray(SparkFiles.get(name))
