@@ -74,9 +74,9 @@ def leaks(documents: DataFrame, benchmark: DataFrame, width: int = WIDTH, simila
     work = Workspace(documents.sparkSession, "decontam")
     items = benchmark.where("item_id is not null and text is not null").select("item_id", words(F.col("text")).alias("w")).distinct()
     items = items.select("item_id", F.size("w").alias("n"), shingle_hashes(F.col("w"), width).alias("item")).where("n > 0")
-    items = work.keep(items.withColumns({"size": F.size("item"), "code": simhash(F.col("item"))}), "items")
-    total = items.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first()["n"]
-    within = lambda df, times=1: F.broadcast(df) if total * times <= BROADCAST_WORDS else df
+    items = work.keep(items.withColumns({"size": F.size("item"), "code": simhash(F.col("item")), "item_no": F.monotonically_increasing_id()}), "items")
+    total = items.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("words"), F.count("*").alias("items")).first()
+    within = lambda df: F.broadcast(df) if total["words"] <= BROADCAST_WORDS else df
 
     known = items.select("n", "size", F.explode("item").alias("h")).distinct()
     docs = documents.where("doc_id is not null and text is not null").select("doc_id", F.xxhash64("text").alias("body"), "text")
@@ -102,16 +102,18 @@ def leaks(documents: DataFrame, benchmark: DataFrame, width: int = WIDTH, simila
         return F.transform(F.filter(starts, full), lambda s: F.struct(x["n"].alias("n"), F.slice("hashes", s + 1, size).alias("window")))
 
     windows = found.select("doc_id", F.explode(F.flatten(F.transform("near", stretch))).alias("x")).select("doc_id", "x.n", "x.window").distinct()
-    windows = work.keep(windows.withColumn("print", simhash(F.col("window"))), "windows")
+    windows = work.keep(windows.withColumns({"print": simhash(F.col("window")), "window_no": F.monotonically_increasing_id()}), "windows")
 
+    # Numbers and fingerprints meet in the index; shingles follow for pairs within the radius only.
     numbers = F.explode(F.sequence(F.lit(0), F.lit(BLOCKS - 1)))
-    index = items.select("item_id", "n", "item", "code", numbers.alias("block"))
+    index = items.select("item_no", "n", "code", numbers.alias("block"))
     index = index.select("*", F.explode(F.array(*[block(F.col("code"), F.col("block")).bitwiseXOR(F.lit(m)) for m in FLIPS])).alias("value"))
-    probes = windows.select("*", numbers.alias("block")).withColumn("value", block(F.col("print"), F.col("block")))
-    pairs = probes.join(within(index, BLOCKS * len(FLIPS)), ["n", "block", "value"])
+    probes = windows.select("window_no", "n", "print", numbers.alias("block")).withColumn("value", block(F.col("print"), F.col("block")))
+    pairs = probes.join(maybe_broadcast(index, total["items"] * BLOCKS * len(FLIPS)), ["n", "block", "value"])
     apart = F.col("print").bitwiseXOR(F.col("code"))
     nearby = lambda j: F.bit_count(block(apart, j)) <= BLOCK_RADIUS
     pairs = pairs.where(F.bit_count(apart) <= RADIUS).where(~F.exists(F.sequence(F.lit(0), F.lit(BLOCKS - 1)), lambda j: (j < F.col("block")) & nearby(j)))
+    pairs = pairs.select("window_no", "item_no").join(within(items.select("item_no", "item_id", "item")), "item_no").join(windows.select("window_no", "doc_id", "window"), "window_no")
     pairs = pairs.withColumn("common", shared_weight(F.col("window"), F.col("item")))
     ratio = F.col("common") / (F.size("window") + F.size("item") - F.col("common"))
     return pairs.where(ratio >= similarity).groupBy("doc_id", "item_id").agg(F.max(ratio).alias("similarity"))
@@ -120,7 +122,9 @@ def leaks(documents: DataFrame, benchmark: DataFrame, width: int = WIDTH, simila
 def judge(documents: DataFrame, benchmark: DataFrame, width: int = WIDTH, similarity: float = SIMILARITY) -> DataFrame:
     """doc_id, contaminated, n_items, item_id (the most similar, then smallest), similarity (6 places) of every row.
 
-    Documents that leak nothing (see leaks) have false, 0 and nulls.  An empty table gives an empty result.
+    Documents that leak nothing (see leaks) have false, 0 and nulls, as have rows of a null id and null, empty
+    and wordless texts.  Rows that repeat an id share its result.  Other columns are not read, an empty
+    table gives an empty result, and an empty benchmark contaminates nothing.
     """
     best = F.max(F.struct("similarity", (-F.col("item_id")).alias("minus"))).alias("best")
     found = leaks(documents, benchmark, width, similarity).groupBy("doc_id").agg(F.count("*").alias("n_items"), best)
@@ -135,7 +139,11 @@ def judge(documents: DataFrame, benchmark: DataFrame, width: int = WIDTH, simila
 
 
 def clean(documents: DataFrame, benchmark: DataFrame, width: int = WIDTH, similarity: float = SIMILARITY) -> DataFrame:
-    """The rows of documents that leak no item, with all their columns; rows of a null id stay."""
+    """The rows of documents that leak no item, with all their columns, whatever their names.
+
+    Rows of a null id and null, empty and wordless texts stay; of an id whose texts differ, all rows go if one
+    leaks.  Repeated rows stay or go together; an empty table gives an empty result.
+    """
     work = Workspace(documents.sparkSession, "decontam-clean")
     leaked = work.keep(leaks(documents, benchmark, width, similarity).select("doc_id").distinct(), "leaked")
     return documents.join(maybe_broadcast(leaked, leaked.count()), "doc_id", "left_anti").select(*documents.columns)
