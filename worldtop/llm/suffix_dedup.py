@@ -41,6 +41,8 @@ BUCKET_BYTES = 12_000_000
 HELD_BYTES = 16_000_000
 #: Hashes that may be broadcast, 8 bytes each, and occurrences of a hash from which it is joined apart.
 BROADCAST_GRAMS, HOT = 2_000_000, 1_000
+#: Places over which a group of open windows is spread where its head can't be broadcast.
+SALTS = 16
 
 #: Ranges of repeated windows (right is null), suffixes, and a bucket's outermost suffixes (part is not null) with what they share with their neighbour inside.
 LINE = pa.schema(
@@ -314,14 +316,22 @@ def in_order(suffixes: DataFrame, by: str, work: Workspace) -> tuple[DataFrame,
 
 
 def as_bytes(left: DataFrame, partners: DataFrame) -> DataFrame:
-    """Windows (sx_doc, sx_body, first, last) that occur twice or more among open windows and those of their groups, compared as bytes."""
+    """Windows (sx_doc, sx_body, first, last) among the open ones that occur twice or more in their groups, compared as bytes."""
     head = F.substring("right", 1, GRAM).alias("head")
+
+    def windows(rows: DataFrame, low: str, high: str) -> DataFrame:
+        spread = rows.withColumn("o", F.explode(F.expr(f"case when {low} <= {high} then sequence({low}, {high}) end")))
+        return spread.select("sx_doc", "sx_body", (F.col("first") - F.col("o")).alias("first"), "o", F.expr("substring(left, 1, o)").alias("a"), F.expr(f"substring(right, 1, {LENGTH} - o)").alias("b"))
+
     groups = left.groupBy(head).agg(F.min("open").alias("low"), F.max("hi").alias("high"))
-    some = partners.withColumn("head", head).join(groups, "head")
-    some = some.withColumn("o", F.explode(F.expr("case when greatest(lo, low) <= least(hi, high) then sequence(greatest(lo, low), least(hi, high)) end")))
-    windows = some.select("sx_doc", "sx_body", (F.col("first") - F.col("o")).alias("first"), "o", F.expr("substring(left, 1, o)").alias("a"), F.expr(f"substring(right, 1, {LENGTH} - o)").alias("b"))
-    twice = windows.groupBy("o", "a", "b").agg(F.count("*").alias("n")).where("n > 1").drop("n")
-    return windows.join(twice, ["o", "a", "b"], "left_semi").select("sx_doc", "sx_body", "first", F.col("first").alias("last"))
+    n = groups.count()
+    if n > BROADCAST_GRAMS // 8:  # 44 bytes each; beyond, groups are spread over SALTS places
+        groups = groups.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        some = partners.withColumns({"head": head, "salt": F.pmod(F.xxhash64("sx_doc", "first"), F.lit(SALTS)).cast("int")}).join(groups, ["head", "salt"])
+    else:
+        some = partners.withColumn("head", head).join(F.broadcast(groups), "head")
+    twice = windows(some, "greatest(lo, low)", "least(hi, high)").groupBy("o", "a", "b").agg(F.count("*").alias("n")).where("n > 1").drop("n")
+    return windows(left, "open", "hi").join(twice, ["o", "a", "b"], "left_semi").select("sx_doc", "sx_body", "first", F.col("first").alias("last"))
 
 
 def repeated_windows(documents: DataFrame, work: Workspace) -> DataFrame:
