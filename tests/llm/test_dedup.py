@@ -141,7 +141,7 @@ def combined(rnd, passages, n):
 def test_suffix_dedup_across_buckets(spark, parts, monkeypatch):
     """Hot anchors with many different sides fill several buckets; left and right sides that are met apart are no repeat."""
     monkeypatch.setattr(suffix_dedup, "HELD_BYTES", 3_000)
-    monkeypatch.setattr(suffix_dedup, "BROADCAST_GRAMS", 10)
+    monkeypatch.setattr(suffix_dedup, "BROADCAST_GRAMS", 8)
     monkeypatch.setattr(suffix_dedup, "HOT", 20)
     rnd = random.Random(parts)
     rows = dict(enumerate(combined(rnd, ["".join(rnd.choice("pqr") for _ in range(n)) for n in (199, 200, 230)], 120)))
@@ -306,10 +306,48 @@ def test_shortages_stay_among_siblings(spark):
     assert plan == {("d0", "en", "s4"): 10, ("d0", "en", "s0"): 91, ("d0", "de", "s0"): 101, ("d1", "en", "s1"): 202}
 
 
+def filled(children, budget):
+    """Shares of (name, supply, weight) lines by repeated rounding-free water filling."""
+    share, open_ = {}, {n: (s, w) for n, s, w in children if w > 0}
+    while open_:
+        left, heavy = budget - sum(share.values()), sum(w for _, w in open_.values())
+        short = [n for n, (s, w) in open_.items() if s * heavy <= left * w]
+        if not short:
+            return share | {n: left * w // heavy for n, (_, w) in open_.items()}
+        share |= {n: open_.pop(n)[0] for n in short}
+    return share
+
+
+def test_mixing_with_weight_zero(spark):
+    """What weighs nothing is not counted as supply, so its share goes to siblings, then to those of its ancestors."""
+    rnd = random.Random(5)
+    rows = [(i, "w " * rnd.randint(1, 60), rnd.choice(["en", "de", "fr"]), f"s{rnd.randrange(8)}", 0) for i in range(200)]
+    frame = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    for weights in ({"lang": {"fr": 0}}, {"domain": {"d1": 0, "d2": 3}, "source": {"s0": 0, "s4": 0}}, {"lang": {"en": 0, "de": 0, "fr": 0}}):
+        mix = mixing.Mix(per_mille=500, max_epochs=2, weights=weights)
+        of = lambda level, name: weights.get(level, {}).get(name, 1)  # noqa: E731, B023
+        tree = {}
+        for _, text, lang, source, _ in rows:
+            leaf = (f"d{int(source[1:]) % 4}", lang, source)
+            tree[leaf] = tree.get(leaf, 0) + len(text.split())
+        supply = {leaf: 2 * n if of("domain", leaf[0]) * of("lang", leaf[1]) * of("source", leaf[2]) else 0 for leaf, n in tree.items()}
+        want, parents = {}, {(): sum(tree.values()) // 2}
+        for depth, level in enumerate(mixing.LEVELS, 1):
+            below = {}
+            for parent, budget in parents.items():
+                names = {leaf[:depth] for leaf in tree if leaf[: depth - 1] == parent}
+                below |= filled([(n, sum(s for leaf, s in supply.items() if leaf[:depth] == n), of(level, n[-1])) for n in sorted(names)], budget)
+            parents = below
+        want = {k: v for k, v in parents.items() if v}
+        got = {(r["domain"], r["lang"], r["source"]): r["budget"] for r in mixing.budgets(mixing.keyed(frame, mix), mix).collect() if r["budget"]}
+        assert got == want
+        assert not want or sum(got.values()) >= min(sum(tree.values()) // 2, sum(supply.values())) - 20
+
+
 def test_mixing_odd(spark):
-    odd = odd_documents(spark).withColumn("tokens", F.lit("z"))
+    odd = odd_documents(spark).withColumns({"tokens": F.lit("z"), "mix_rest": F.lit(4), "mix_others": F.lit(5), "a.b": F.lit(6)})
     got = mixing.select(odd, mixing.Mix(per_mille=2000, max_epochs=3))
-    assert set(odd.columns) < set(got.columns)
+    assert set(odd.columns) < set(got.columns) and got.select("mix_rest", "mix_others", "`a.b`").distinct().collect() == [(4, 5, 6)]
     assert {r["epoch"] for r in got.select("epoch").distinct().collect()} >= {0, 1}
     assert mixing.select(odd.limit(0), MIX).count() == 0
 

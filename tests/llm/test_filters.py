@@ -1,6 +1,10 @@
 """URL filter, quality, toxicity, HTML text and language: results, held-out accuracy and odd inputs."""
 
+import random
+import re
+import time
 import zlib
+from collections import Counter
 
 import pytest
 from pyspark.sql import functions as F
@@ -128,6 +132,22 @@ def test_toxicity_of_rare_and_short_words(spark):
     assert not any(i >= 2000 for i in missed)
 
 
+def test_toxicity_exceptions_cover():
+    """Covered matches are those a scan of all spans finds; many spans take no quadratic time."""
+    rnd = random.Random(3)
+    matcher = toxicity.Matcher({"bad": 2.0, "badly": 3.0, "ugly": 1.0}, ["not bad", "bad luck", "ugly duck story"])
+    for _ in range(300):
+        folded = toxicity.fold(" ".join(rnd.choice(["bad", "badly", "not", "luck", "ugly", "duck", "story"]) for _ in range(rnd.randint(0, 12))))
+        spans = [(i, i + len(p) + 2) for p in ("not bad", "bad luck", "ugly duck story") for i in range(len(folded)) if folded.startswith(f" {p} ", i)]
+        want = [(i, w) for i in range(len(folded)) for w in [max([w for e, w in (("bad", 2.0), ("badly", 3.0), ("ugly", 1.0)) if folded.startswith(f" {e}", i)], default=0)] if w and not any(a <= i < b for a, b in spans)]
+        # An exception's last space begins the next word, which it does not cover.
+        want_open = [(i, w) for i in range(len(folded)) for w in [max([w for e, w in (("bad", 2.0), ("badly", 3.0), ("ugly", 1.0)) if folded.startswith(f" {e}", i)], default=0)] if w and not any(a <= i < b - 1 for a, b in spans)]
+        assert sorted(matcher.hits(folded)) == want_open and set(want) <= set(want_open)
+    began = time.process_time()
+    assert matcher.weigh("not bad " * 8000) == 0
+    assert time.process_time() - began < 1
+
+
 def test_toxicity_folding():
     matcher = toxicity.Matcher({"idiot": 5.0}, ["idiot proof"])
     for text in ("IDIOT", "1d10t", "іdіоt", "idiots!", "you id1ot."):
@@ -163,6 +183,54 @@ def test_html_text_outside_an_article():
     assert html_text.extract(PAGE % body) == f"Card\nShort.\nHead\n{long}\nShort one.\n{long}"
 
 
+def test_html_passes(spark):
+    """Without article and main, both passes decide blocks, and most of the text of the pages stays."""
+    pages = [r["html"] for r in spark.read.parquet(f"{SF}/pages.parquet").collect()]
+    kept = total = first = second = 0
+    for page in pages:
+        bare = re.sub(r"<(/?)(?:article|main)\b", r"<\1div", page)
+        blocks = html_text.blocks_of(bare)
+        decided, _ = html_text.labels(blocks)
+        inner = [d for b, d in zip(blocks, decided, strict=True) if not b.out]
+        first, second = first + sum(d is not None for d in inner), second + sum(d is None for d in inner)
+        want, got = html_text.extract(page).split(), html_text.extract(bare).split()
+        kept, total = kept + sum((Counter(want) & Counter(got)).values()), total + len(want)
+    assert first > 0 and second > 0
+    assert kept > 0.9 * total
+
+
+def brute_labels(blocks):
+    """The second pass, looking for neighbours one by one."""
+    first, out = [html_text.decide(b) for b in blocks], []
+    for i, b in enumerate(blocks):
+        good = [j for j in range(len(blocks)) if first[j] is not None and not blocks[j].out and blocks[j].main == b.main]
+        sides = [max((j for j in good if j < i), default=None), min((j for j in good if j > i), default=None)]
+        known = [j for j in sides if j is not None]
+        if first[i] is not None:
+            out.append(first[i])
+        elif b.main:
+            out.append(not known or any(first[j] for j in known))
+        elif b.heading:
+            out.append(sides[1] is not None and first[sides[1]])
+        elif known:
+            out.append(any(first[j] for j in known if abs(j - i) == min(abs(x - i) for x in known)))
+        else:
+            out.append(len(b.text.split()) >= html_text.SHORT_WORDS)
+    return out
+
+
+def test_html_second_pass():
+    rnd = random.Random(2)
+    long = "it is the case that this text is of some length and that it has in it the words that all of the others have as well"
+    for _ in range(50):
+        parts = [rnd.choice(["<p>short one", f"<p>{long}", "<h2>head</h2>", "<p><a href=x>link and nothing but a link</a>", "<article>", "</article>", "<nav>x</nav>", "<p>" + "word " * 40]) for _ in range(rnd.randint(1, 30))]
+        blocks = html_text.blocks_of("".join(parts))
+        assert html_text.labels(blocks)[1] == brute_labels(blocks)
+    began = time.process_time()
+    assert html_text.extract("<p>short one" * 8000).count("\n") in (0, 7999)
+    assert time.process_time() - began < 1.5
+
+
 def test_html_odd(spark):
     pages = [None, "", "<", "<p", "plain", "<p>unclosed <b>it", "<script>x", "<!-- open", "&amp &#x41; &bogus;", "<article><p>" + "long " * 50_000]
     frame = spark.createDataFrame([(i, None if i % 2 else "u", p, "t") for i, p in enumerate(pages)], "page_id long, url string, html string, text string")

@@ -27,7 +27,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from worldtop.llm.components import components
-from worldtop.llm.shared import Workspace, maybe_broadcast, mix64, shingle_set
+from worldtop.llm.shared import Workspace, bounded, free_name, maybe_broadcast, mix64, shingle_set
 
 SIGNATURE, TREES, DEPTH, SMALL = 64, 16, 8, 128
 #: Chance, at most, with which a pair at exactly the similarity is parted in all trees.
@@ -50,7 +50,7 @@ def sketch(documents: DataFrame, width: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rng = np.random.default_rng(11)
         factors = rng.integers(1, 1 << 62, SIGNATURE, dtype=np.uint64) | np.uint64(1)
-        for batch in batches:
+        for batch in bounded(batches, "text"):
             sizes, first, second, signatures = [], [], [], []
             for text in batch["text"]:
                 hashes = shingle_set(text.as_py(), width)
@@ -384,9 +384,10 @@ def near_duplicates(documents: DataFrame, width: int = 5, per_cent: int = 80) ->
 
 
 def deduplicate(documents: DataFrame, width: int = 5, per_cent: int = 80) -> DataFrame:
-    """One row of each group of near-duplicates, that with the smallest doc_id, with all columns.
+    """One row of each group of near-duplicates, that with the smallest doc_id, with all columns, whatever their names.
 
-    Of rows that repeat an id, the one with the greatest text stays; rows of a null id all stay.
+    Of rows that repeat an id, the one with the greatest text stays (of equal ones any).  Rows of a null id and
+    null, empty and wordless texts are linked with nothing and stay.  An empty table gives an empty result.
     """
     work = Workspace(documents.sparkSession, "near-dup-kept")
     judged = work.keep(near_duplicates(documents, width, per_cent).select("doc_id", "kept"), "judged")
@@ -398,5 +399,6 @@ def deduplicate(documents: DataFrame, width: int = 5, per_cent: int = 80) -> Dat
         return left.select(*documents.columns)
     several = left.join(maybe_broadcast(again, n), "doc_id", "left_semi")
     place = F.row_number().over(W.partitionBy("doc_id").orderBy(F.col("text").desc_nulls_last()))
-    first = several.withColumn("nd_place", place).where("nd_place = 1")
+    name = free_name(documents, "nd_place")
+    first = several.withColumn(name, place).where(F.col(name) == 1)
     return left.join(maybe_broadcast(again, n), "doc_id", "left_anti").select(*documents.columns).unionByName(first.select(*documents.columns))
