@@ -3,16 +3,18 @@
 Each text becomes a set of word shingles and SIGNATURE minwise hashes of it; texts with the same set are one
 from here on.  TREES independent trees branch the sets: a node chooses a signature place by its own path and
 sends a set to the child of the value there, so sets of similarity s stay together with chance s a level.
-A node of at most SMALL sets is a leaf, and its sets are compared with one another; a larger one branches.
-Sets that reached greater depths, where a pair stays together in fewer trees, go through TREES more at a time,
-until trees_for() their depth are done and a pair is parted in all of them with a chance of at most MISS.
+A node of at most SMALL sets is a leaf; so is one in which the sets outside its largest component meet its sets
+in at most LEAF_BLOCKS blocks of SMALL by SMALL.  A larger one branches.  Sets that reached greater depths, where a
+pair stays together in fewer trees, go through TREES more at a time, until trees_for() their depth are done and a
+pair is parted in all of them with a chance of at most MISS.
 
 The first trees begin with a pass that links every set of a first-level node with the node's smallest id.  Nodes whose sets are then
 all in one component need nothing more, which settles large groups of copies without comparing all pairs.
-Only nodes of several components branch further.  Large nodes left at the greatest depth are compared in
+Only nodes of several components branch further.  What is large at the greatest depth is compared in
 blocks, members of other components with all.  In the leaves every set is first linked with the likeliest
 set of another component, twice, so that groups grow together; then all pairs between the components that
-are left are compared.  Every link is confirmed on the full shingle sets.
+are left are compared.  A pair is only looked at in the first tree that has it in a leaf.  Every link is
+confirmed on the full shingle sets.
 """
 
 from __future__ import annotations
@@ -27,9 +29,13 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from worldtop.llm.components import components
-from worldtop.llm.shared import Workspace, bounded, free_name, maybe_broadcast, mix64, shingle_set
+from worldtop.llm.shared import BROADCAST_ROWS, Workspace, bounded, free_name, maybe_broadcast, mix64, shingle_set
 
-SIGNATURE, TREES, DEPTH, SMALL = 64, 16, 8, 128
+SIGNATURE, TREES, DEPTH, SMALL = 64, 16, 8, 1024
+#: Blocks of SMALL by SMALL sets in which a larger node is compared without branching.
+LEAF_BLOCKS = 8
+#: Rows of a node from which it is joined apart from the others.
+HOT = 10_000
 #: Chance, at most, with which a pair at exactly the similarity is parted in all trees.
 MISS = 2e-4
 #: Rounds in which each set is linked with one other, and the proposals of each leaf for it.
@@ -170,17 +176,27 @@ def by_group(batches: Iterator[pa.RecordBatch], work: Callable[[list[dict]], lis
 def rivals(rows: list[dict], least: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
     """Each row of a group, with the rows of other components that may be similar and the signature places in which they agree.
 
-    If the group has rows of side 1, only they are given, each with rows of side 0.
+    If the group has rows of side 1, only they are given, each with rows of side 0.  Pairs that share a leaf of an
+    earlier tree are left to it.
     """
     parts, sides = (np.array([r[c] for r in rows]) for c in ("component", "side"))
     signatures = np.stack([r["signature"] for r in rows])
+    earlier = np.array([r["leaves"] for r in rows], np.int64)[:, : rows[0]["tree"]]
     right = np.flatnonzero(sides == 0)
     for i in np.flatnonzero(sides == 1) if sides.any() else range(len(rows)):
         over = right[parts[right] != parts[i]]
         same = (signatures[over] == signatures[i]).sum(axis=1)
         near = same >= least
-        if near.any():
-            yield i, over[near], same[near]
+        over, same = over[near], same[near]
+        if earlier.shape[1] and len(over):
+            new = ~((earlier[over] == earlier[i]) & (earlier[i] != 0)).any(axis=1)
+            over, same = over[new], same[new]
+        if len(over):
+            yield i, over, same
+
+
+#: Columns of the groups in which sets are compared; leaves: the leaf of each tree, or 0.
+GROUPED = ["key", "tree", "id", "component", "side", "leaves", "signature"]
 
 
 def placed(nodes: DataFrame) -> DataFrame:
@@ -188,7 +204,7 @@ def placed(nodes: DataFrame) -> DataFrame:
 
 
 def proposals(nodes: DataFrame, least: int) -> DataFrame:
-    """(own, other, same): the likeliest sets of other components for each, from groups (key, side, id, component, signature)."""
+    """(own, other, same): the likeliest sets of other components for each, from groups of GROUPED."""
 
     def work(rows: list[dict]) -> list[tuple]:
         out = []
@@ -198,11 +214,11 @@ def proposals(nodes: DataFrame, least: int) -> DataFrame:
         return out
 
     kinds = {"own": pa.int64(), "other": pa.int64(), "same": pa.int64()}
-    return placed(nodes).select("key", "id", "component", "side", "signature").mapInArrow(lambda batches: by_group(batches, work, kinds), "own long, other long, same long")
+    return placed(nodes).select(*GROUPED).mapInArrow(lambda batches: by_group(batches, work, kinds), "own long, other long, same long")
 
 
 def exhausted(nodes: DataFrame, tested: DataFrame, documents: DataFrame, least: int, width: int, per_cent: int, work: Workspace, name: str) -> DataFrame:
-    """All links (a, b) between components within groups (key, side, id, component, signature), but for some that others imply.
+    """All links (a, b) between components within groups of GROUPED, but for some that others imply.
 
     Sets with FEW rivals in a group give pairs, which are confirmed once for all groups but if in `tested`.  The
     texts of the others travel to their groups, where all pairs of rivals are compared on their full sets, unless
@@ -211,14 +227,14 @@ def exhausted(nodes: DataFrame, tested: DataFrame, documents: DataFrame, least:
 
     def open_(rows: list[dict]) -> list[tuple]:
         found = [(i, others.tolist()) for i, others, _ in rivals(rows, least)]
-        out = [(None, rows[i]["id"], None, None, None, rows[j]["id"]) for i, others in found if len(others) <= FEW for j in others]
+        out = [(*[None] * 2, rows[i]["id"], *[None] * 4, rows[j]["id"]) for i, others in found if len(others) <= FEW for j in others]
         many = [(i, others) for i, others in found if len(others) > FEW]
         some = {i for i, _ in many} | {j for i, others in many if rows[i]["side"] for j in others}
-        return out + [(rows[i]["key"], rows[i]["id"], rows[i]["component"], rows[i]["side"], rows[i]["signature"], None) for i in sorted(some)]
+        return out + [(*[rows[i][c] for c in GROUPED], None) for i in sorted(some)]
 
-    kinds = {"key": pa.string(), "id": pa.int64(), "component": pa.int64(), "side": pa.int32(), "signature": pa.list_(pa.int32()), "other": pa.int64()}
-    schema = "key string, id long, component long, side int, signature array<int>, other long"
-    left = work.keep(placed(nodes).select("key", "id", "component", "side", "signature").mapInArrow(lambda batches: by_group(batches, open_, kinds), schema), f"{name}-open")
+    kinds = dict(zip([*GROUPED, "other"], (pa.string(), pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int32()), pa.int64()), strict=True))
+    schema = "key string, tree int, id long, component long, side int, leaves array<long>, signature array<int>, other long"
+    left = work.keep(placed(nodes).select(*GROUPED).mapInArrow(lambda batches: by_group(batches, open_, kinds), schema), f"{name}-open")
     pairs = left.where("other is not null").select(F.greatest("id", "other").alias("a"), F.least("id", "other").alias("b")).distinct()
     pairs = work.keep(pairs.join(tested, ["a", "b"], "left_anti"), f"{name}-pairs-last")
     alone = verified(pairs, documents, width, per_cent, work, f"{name}-edges-pairs")
@@ -248,7 +264,7 @@ def exhausted(nodes: DataFrame, tested: DataFrame, documents: DataFrame, least:
 
     ids = work.keep(left.select("id").distinct(), f"{name}-open-ids")
     texts = documents.select(F.col("doc_id").alias("id"), "text").join(maybe_broadcast(ids, ids.count()), "id", "left_semi").join(left, "id")
-    both = placed(texts).select("key", "id", "component", "side", "signature", "text")
+    both = placed(texts).select(*GROUPED, "text")
     grouped = both.mapInArrow(lambda batches: by_group(batches, compare, {"a": pa.int64(), "b": pa.int64()}), "a long, b long").where("a <> b").distinct()
     return work.keep(alone.unionByName(grouped), f"{name}-edges-last")
 
@@ -256,7 +272,7 @@ def exhausted(nodes: DataFrame, tested: DataFrame, documents: DataFrame, least:
 def links(documents: DataFrame, sets: DataFrame, width: int, per_cent: int, work: Workspace) -> DataFrame:
     """(id, label) of all distinct sets (id, signature) that are linked with another one."""
     least = least_agreement(per_cent)
-    level = rooted(sets, 0, F.min("id").alias("leader"))
+    level = rooted(sets, 0, work, F.min("id").alias("leader"))
     level = work.keep(level, "level-1")
 
     stars = level.where("id <> leader").select(F.col("id").alias("a"), F.col("leader").alias("b")).distinct()
@@ -272,7 +288,9 @@ def links(documents: DataFrame, sets: DataFrame, width: int, per_cent: int, work
         groups = leaves[0]
         for more in leaves[1:]:
             groups = groups.unionByName(more)
-        groups = work.keep(groups.drop("component"), f"{name}-groups")
+        every = F.map_from_entries(F.collect_set(F.struct("tree", "node")))
+        leaf = groups.groupBy("id").agg(every.alias("m")).select("id", F.transform(F.sequence(F.lit(0), F.lit(TREES - 1)), lambda t: F.coalesce(F.element_at("m", t), F.lit(0).cast("long"))).alias("leaves"))
+        groups = work.keep(groups.drop("component", "node").join(leaf, "id"), f"{name}-groups")
         for turn in range(ROUNDS + 1):
             labelled = groups.join(known, "id", "left").withColumn("component", F.coalesce("label", "id")).drop("label")
             mixed = labelled.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("key")
@@ -303,59 +321,74 @@ def links(documents: DataFrame, sets: DataFrame, width: int, per_cent: int, work
             return known
         work.drop(*[f"{name}-{kind}-{depth}" for kind in ("mixed", "level") for depth in range(1, DEPTH + 1)])
         # Nodes of two sets count as well, since only the first trees link them with a leader.
-        level = rooted(sets.join(again, "id", "left_semi"), batch).withColumn("n", F.greatest("n", F.lit(3)))
+        level = rooted(sets.join(again, "id", "left_semi"), batch, work).withColumn("n", F.greatest("n", F.lit(3)))
         level = work.keep(level, f"trees-{batch}-level-1")
 
 
-def rooted(sets: DataFrame, batch: int, *more: Column) -> DataFrame:
-    """(node, id, n) of first-level nodes of a batch of trees that hold several sets, and more of each node."""
-    paths = sets.select("id", "signature", F.explode(roots(batch)).alias("root")).select("id", child(F.col("root"), F.col("signature")).alias("node"))
+def matched(rows: DataFrame, groups: DataFrame, work: Workspace, name: str) -> DataFrame:
+    """rows joined with groups (node, n, ...); where these can't be broadcast, nodes of over HOT rows are joined apart, so that none fills a task."""
+    groups = work.keep(groups, name)
+    sizes = groups.agg(F.count("*").alias("all"), F.count_if(F.col("n") > HOT).alias("hot")).first()
+    if sizes["all"] <= BROADCAST_ROWS or sizes["hot"] > BROADCAST_ROWS:
+        return rows.join(maybe_broadcast(groups, sizes["all"]), "node")
+    hot = F.broadcast(groups.where(F.col("n") > HOT))
+    cold = rows.join(F.broadcast(groups.where(F.col("n") > HOT).select("node")), "node", "left_anti").join(groups.where(F.col("n") <= HOT), "node")
+    return rows.join(hot, "node").unionByName(cold)
+
+
+def rooted(sets: DataFrame, batch: int, work: Workspace, *more: Column) -> DataFrame:
+    """(node, id, tree, n) of first-level nodes of a batch of trees that hold several sets, and more of each node."""
+    paths = sets.select("id", "signature", F.posexplode(roots(batch)).alias("tree", "root")).select("id", "tree", child(F.col("root"), F.col("signature")).alias("node"))
     counts = paths.groupBy("node").agg(F.count("*").alias("n"), *more).where("n > 1")
-    return paths.join(counts, "node").select("node", "id", *counts.columns[1:])
+    return matched(paths, counts, work, f"trees-{batch}-roots").select("node", "id", "tree", *counts.columns[1:])
 
 
 def branched(level: DataFrame, sets: DataFrame, known: DataFrame, work: Workspace, name: str) -> tuple[list[DataFrame], list[tuple[int, DataFrame]]]:
-    """Groups of at most SMALL sets and several components, and the larger nodes of each depth that branched.
+    """Groups of leaves of several components, and the nodes of each depth that branched.
 
     Larger nodes branch as long as they have several components; what is large at the greatest depth goes to blocks.
     """
     leaves, larges, depth = [], [], 1
     while True:
-        joined = level.where("n > 2").join(known, "id", "left").select("node", "id", "n", F.coalesce("label", "id").alias("component"))
-        mixed = joined.groupBy("node").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("node")
-        rows = work.keep(joined.join(mixed, "node"), f"{name}-mixed-{depth}")
-        leaves.append(rows.where(F.col("n") <= SMALL).select(F.concat(F.lit("leaf"), F.col("node").cast("string")).alias("key"), "id", "component", F.lit(0).alias("side")))
+        joined = level.where("n > 2").join(known, "id", "left").select("node", "id", "tree", "n", F.coalesce("label", "id").alias("component"))
+        mixed = joined.groupBy("node").agg(F.first("n").alias("n"), F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("node", "n")
+        rows = work.keep(matched(joined.drop("n"), mixed, work, f"{name}-nodes-{depth}"), f"{name}-mixed-{depth}")
+        leaves.append(rows.where(F.col("n") <= SMALL).select(F.concat(F.lit("leaf"), F.col("node").cast("string")).alias("key"), "node", "id", "tree", "component", F.lit(0).alias("side")))
         large = rows.where(F.col("n") > SMALL)
         if large.isEmpty():
             break
-        if depth == DEPTH:
-            leaves.append(blocks(large, work, name))
+        closed, large = blocks(large, work, f"{name}-{depth}", depth == DEPTH)
+        leaves.append(closed)
+        if large.isEmpty():
             break
         larges.append((depth, large))
-        below = large.join(sets, "id").select("id", child(F.col("node"), F.col("signature")).alias("node"))
-        counts = below.groupBy("node").agg(F.count("*").alias("n")).where("n > 1")
+        below = large.join(sets, "id").select("id", "tree", child(F.col("node"), F.col("signature")).alias("node"))
+        counts = below.groupBy("node").agg(F.greatest(F.count("*"), F.lit(3)).alias("n"), F.count("*").alias("own")).where("own > 1").drop("own")
         depth += 1
-        level = work.keep(below.join(counts, "node").select("node", "id", "n").withColumn("n", F.greatest("n", F.lit(3))), f"{name}-level-{depth}")
+        level = work.keep(matched(below, counts, work, f"{name}-counts-{depth}").select("node", "id", "tree", "n"), f"{name}-level-{depth}")
     return leaves, larges
 
 
-def blocks(large: DataFrame, work: Workspace, name: str) -> DataFrame:
-    """Large nodes in blocks: every member outside the node's largest component meets every member."""
+def blocks(large: DataFrame, work: Workspace, name: str, last: bool) -> tuple[DataFrame, DataFrame]:
+    """Groups of the large nodes to compare in blocks, where every member outside the largest component meets every member, and the nodes left.
+
+    Nodes of over LEAF_BLOCKS blocks are left, unless this is the last depth.
+    """
     sizes = large.groupBy("node", "component").agg(F.count("*").alias("k"))
-    most = sizes.groupBy("node").agg(F.max("k").alias("most"))
-    main = sizes.join(most, "node").where("k = most").groupBy("node").agg(F.min("component").alias("main"))
-    rows = large.join(main, "node").withColumn("rest", F.col("component") != F.col("main"))
-    shape = rows.groupBy("node").agg(F.ceil(F.count_if("rest") / SMALL).alias("across"), F.ceil(F.count("*") / SMALL).alias("along"))
-    rows = work.keep(rows.join(shape, "node"), f"{name}-blocks")
+    shape = sizes.groupBy("node").agg(F.sum("k").alias("n"), F.max(F.struct("k", (-F.col("component")).alias("minus"))).alias("most"))
+    shape = shape.select("node", "n", (-F.col("most.minus")).alias("main"), F.ceil((F.col("n") - F.col("most.k")) / SMALL).alias("across"), F.ceil(F.col("n") / SMALL).alias("along"), (F.col("n") * (F.col("n") - F.col("most.k")) <= LEAF_BLOCKS * SMALL**2).alias("close"))
+    rows = matched(large.drop("n"), shape, work, f"{name}-shape")
+    rows = work.keep(rows.withColumns({"rest": F.col("component") != F.col("main"), "close": F.lit(True) if last else F.col("close")}), f"{name}-blocks")
+    closed = rows.where("close")
     key = lambda i, j: F.concat_ws("-", F.lit("block"), "node", i, j)
     place = F.xxhash64("id", F.lit("block"))
-    everyone = rows.select("*", F.explode(F.sequence(F.lit(0), F.col("across").cast("int") - 1)).alias("i")).select(
-        key(F.col("i"), F.pmod(place, "along")).alias("key"), "id", "component", F.lit(0).alias("side")
+    everyone = closed.select("*", F.explode(F.sequence(F.lit(0), F.col("across").cast("int") - 1)).alias("i")).select(
+        key(F.col("i"), F.pmod(place, "along")).alias("key"), "node", "id", "tree", "component", F.lit(0).alias("side")
     )
-    rest = rows.where("rest").select("*", F.explode(F.sequence(F.lit(0), F.col("along").cast("int") - 1)).alias("j")).select(
-        key(F.pmod(place, "across"), F.col("j")).alias("key"), "id", "component", F.lit(1).alias("side")
+    rest = closed.where("rest").select("*", F.explode(F.sequence(F.lit(0), F.col("along").cast("int") - 1)).alias("j")).select(
+        key(F.pmod(place, "across"), F.col("j")).alias("key"), "node", "id", "tree", "component", F.lit(1).alias("side")
     )
-    return everyone.unionByName(rest)
+    return everyone.unionByName(rest), rows.where("not close").select("node", "id", "tree", "n", "component")
 
 
 def near_duplicates(documents: DataFrame, width: int = 5, per_cent: int = 80) -> DataFrame:
