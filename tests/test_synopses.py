@@ -62,6 +62,63 @@ def test_set_queue_holds_every_distinct_suffix_set():
         assert [s.rows for s in queue.sets] == want
 
 
+def changing(rnd, n):
+    """Rows whose probabilities are low, then high, then low: compact sets grow, shrink and grow again."""
+    for i in range(1, n + 1):
+        p = rnd.uniform(0.02, 0.08) if i <= n // 3 or i > 2 * n // 3 else rnd.uniform(0.9, 1.0)
+        yield (-rnd.random(), i, p, 10 * i)
+
+
+@pytest.mark.parametrize("method", ["segment_queue", "buffered_segments"])
+def test_bound_follows_the_sets_both_ways(method):
+    rnd, sem = random.Random(8), MostProbableK(2)
+    state, base = synopsis(method, RowWindow(400), sem), synopsis("recompute", RowWindow(400), sem)
+    bounds = []
+    for row in changing(rnd, 4500):
+        state.offer(row)
+        base.offer(row)
+        bounds.append(state.bound)
+        if row[1] % 7 == 0:
+            assert near(state.answer(), base.answer()), row
+    assert state.counts["halvings"] > 0 and state.counts["doublings"] > 0
+    assert bounds[2900] < max(bounds[:1500]) and max(bounds[3100:]) > bounds[2900]
+
+
+def test_short_windows_are_kept_whole():
+    """Where a batch is no shorter than the window, it is kept whole, and goes back to segments as sets shrink."""
+    rnd, sem, w = random.Random(9), MostProbableK(3), 150
+    state, base = synopsis("buffered_segments", RowWindow(w), sem), synopsis("recompute", RowWindow(w), sem)
+    whole = []
+    for row in changing(rnd, 3000):
+        state.offer(row)
+        base.offer(row)
+        whole.append(state.whole is not None)
+        assert near(state.answer(), base.answer()), row
+        if row[1] % 50 == 0:
+            state, _ = load(dump(state, None), "buffered_segments", RowWindow(w), sem)
+    assert whole[900] and not whole[1990] and whole[-1] and state.counts["switches"] >= 3
+
+
+def test_deltas_count_the_set_of_the_window():
+    state = synopsis("delta_queue", RowWindow(60), MostProbableK(3))
+    for row in stream(random.Random(4), 200):
+        state.offer(row)
+    held = len(state.pool) + len(state.newest.rows) + sum(len(a) + len(r) for a, r in state.changes) + len(state.window_set.rows)
+    assert state.changes and state.stored()[0] == held
+
+
+@pytest.mark.parametrize("method", ["segment_queue", "buffered_segments"])
+def test_candidates_stay_within_the_bound(method):
+    """Anchors hold at most the bound of candidates; two neighbours of the unbuffered queue hold the bound together or more."""
+    state, most = synopsis(method, RowWindow(300), MostProbableK(3)), 0
+    for row in stream(random.Random(6), 1500):
+        state.offer(row)
+        most = max(state.bound, most if state.anchors else 0)  # what an anchor took up before the bound fell stays
+        assert all(len(a.candidates) <= most for a in state.anchors)
+        if method == "segment_queue":
+            assert all(len(a.candidates) + len(b.candidates) >= state.bound for a, b in zip(state.anchors, state.anchors[1:], strict=False))
+
+
 @pytest.mark.parametrize("method", ["segment_queue", "buffered_segments"])
 def test_segments_cover_the_suffixes_between(method):
     rnd, sem, w = random.Random(5), MostProbableK(2), 60

@@ -21,7 +21,7 @@ from worldtop.semantics import Semantics
 from worldtop.synopsis import synopsis
 
 METRICS = ("rows_stored", "cells", "space_bytes", "sets")
-COUNTERS = ("rows", "builds", "cells_computed", "touched", "merges", "flushes", "rebuilds", "doublings")
+COUNTERS = ("rows", "builds", "cells_computed", "touched", "merges", "collapses", "flushes", "rebuilds", "doublings", "halvings", "switches")
 
 
 def sliced(rows: DataFrame, window: Window, size: int) -> DataFrame:
@@ -42,29 +42,38 @@ def runs(rows: DataFrame, sem: Semantics, window: Window, method: str, slice_siz
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, state, names, next_tick = None, None, [f.split()[0] for f in schema.split(", ")], None
+
+        def lapsed(limit: int) -> list[tuple]:
+            """Answers at all ticks before limit at which the window holds rows."""
+            nonlocal next_tick
+            found = []
+            while next_tick < limit:
+                state.lapse(next_tick)
+                if state.current().rows:
+                    found += [(key[0], *x) for x in emit(state, next_tick)]
+                    next_tick += ticks
+                else:
+                    next_tick = -(-limit // ticks) * ticks
+            return found
+
         for batch in batches:
             out = []
             columns = (batch[c].to_pylist() for c in ("stream_key", "slice", "own", "seq", "micros", "score", "prob"))
             for stream, piece, own, seq, micros, score, prob in zip(*columns, strict=True):
                 if (stream, piece) != key:
-                    if state is not None and ticks and next_tick is not None and next_tick < (key[1] + 1) * slice_size:
-                        state.lapse(next_tick)
-                        out += [(key[0], *x) for x in emit(state, next_tick)]
+                    if state is not None and ticks:
+                        out += lapsed((key[1] + 1) * slice_size)
                     key, state, next_tick = (stream, piece), synopsis(method, window, sem), None
                 if ticks:
-                    next_tick = next_tick or max(-(-micros // ticks) * ticks, -(-(piece * slice_size) // ticks) * ticks)
-                    while micros > next_tick:
-                        if next_tick >= piece * slice_size and state.counts["rows"]:
-                            state.lapse(next_tick)
-                            out += [(stream, *x) for x in emit(state, next_tick)]
-                        next_tick += ticks
+                    if next_tick is None:
+                        next_tick = -(-max(micros, piece * slice_size) // ticks) * ticks
+                    out += lapsed(micros)
                 state.offer((-score, seq, prob, micros))
                 if not ticks and own and due(seq):
                     out += [(stream, *x) for x in emit(state, seq)]
             yield arrow(out, names)
-        if state is not None and ticks and next_tick is not None and next_tick < (key[1] + 1) * slice_size:
-            state.lapse(next_tick)
-            yield arrow([(key[0], *x) for x in emit(state, next_tick)], names)
+        if state is not None and ticks:
+            yield arrow(lapsed((key[1] + 1) * slice_size), names)
 
     def arrow(out: list[tuple], names: list[str]) -> pa.RecordBatch:
         kinds = {"string": pa.string(), "long": pa.int64(), "int": pa.int32(), "double": pa.float64()}
@@ -96,7 +105,7 @@ def sliding_topk(rows: DataFrame, sem: Semantics, window: Window, method: str =
 
 
 def timed_topk(rows: DataFrame, sem: Semantics, window: TimeWindow, every_micros: int, method: str = "buffered_segments", slices: int = 4) -> DataFrame:
-    """The answer of the last `window.micros` at every multiple of every_micros; window_end in microseconds."""
+    """The answer of the last `window.micros` at every multiple of every_micros at which it holds rows; window_end in microseconds."""
     schema = answer_schema(sem, "stream_key string", "window_end long")
     size = -(-window.micros * slices // every_micros) * every_micros
     return runs(rows, sem, window, method, size, None, lambda state, end: [(end, *x) for x in answer_columns(state.answer())], schema, every_micros)

@@ -51,7 +51,7 @@ def upto(view: str, step: int) -> str:
 def timed(view: str, hours: int, every_hours: int) -> str:
     """Rows of the last hours before each multiple of every_hours."""
     return f"""select key, epoch_us(t) as window_end, seq, score, prob from ({VIEWS[view]}) v
-        join (select unnest(generate_series(date_trunc('day', min(ts)), max(ts) + interval {every_hours} hour, interval {every_hours} hour)) as t from ({VIEWS[view]}))
+        join (select unnest(generate_series(date_trunc('day', min(ts)), max(ts) + interval {max(hours, every_hours)} hour, interval {every_hours} hour)) as t from ({VIEWS[view]}))
         on ts > t - interval {hours} hour and ts <= t"""
 
 
@@ -133,7 +133,7 @@ def stored(view: str, w: int, k: int, step: int, method: str) -> str:
             select key, e, sum(case when before is null then len(seqs) else len(list_filter(seqs, lambda x: not list_contains(before, x))) + len(list_filter(before, lambda x: not list_contains(seqs, x))) end) as total
             from (select *, lag(seqs) over (partition by key, e order by oldest desc) as before from distinct_sets) group by key, e),
         summary as (
-            select p.key, p.e, p.sets, {"p.pool + p.total" if method == "set_queue" else "p.pool + coalesce(deltas.total, 0)" if method == "delta_queue" else str(w)} as rows_stored, (coalesce(s.d, {w}) + 1) * {k} as cells
+            select p.key, p.e, p.sets, {"p.pool + p.total" if method == "set_queue" else "p.pool + coalesce(deltas.total, 0) + case when p.sets > 1 then coalesce(s.d, 0) else 0 end" if method == "delta_queue" else str(w)} as rows_stored, (coalesce(s.d, {w}) + 1) * {k} as cells
             from pools p left join window_set s using (key, e) left join deltas using (key, e))
         select key as stream_key, '{method}' as method, {k} as k, {w} as w, e as window_end, rows_stored::bigint as rows_stored, cells, (6 * rows_stored + 4 * cells)::bigint as space_bytes,
             {"1" if method == "full_window" else "sets"} as sets from summary"""

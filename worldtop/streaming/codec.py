@@ -10,6 +10,7 @@ from worldtop.model import Window
 from worldtop.semantics import Semantics
 from worldtop.synopsis import Synopsis, synopsis
 from worldtop.synopsis.base import Pool
+from worldtop.synopsis.full_window import FullWindow
 from worldtop.synopsis.segments import Anchor
 
 
@@ -25,6 +26,8 @@ def frozen(value):
         return ("deque", list(value))
     if isinstance(value, Counter):
         return ("counter", dict(value))
+    if isinstance(value, FullWindow):
+        return ("whole", {k: frozen(v) for k, v in vars(value).items() if k not in ("window", "sem")})
     if isinstance(value, list):
         return ("list", [frozen(x) for x in value])
     return ("plain", value)
@@ -55,7 +58,10 @@ def dump(state: Synopsis, last) -> bytes:
 def load(body: bytes, method: str, window: Window, sem: Semantics):
     """The synopsis and what was kept beside it."""
     fields, last = pickle.loads(body)
-    state = synopsis(method, window, sem)
+    return restored(synopsis(method, window, sem), fields), last
+
+
+def restored(state: Synopsis, fields: dict) -> Synopsis:
     for k, v in fields.items():
-        setattr(state, k, thawed(v))
-    return state, last
+        setattr(state, k, restored(FullWindow(state.window, state.sem), v[1]) if v[0] == "whole" else thawed(v))
+    return state

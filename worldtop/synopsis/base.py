@@ -76,6 +76,13 @@ class Synopsis:
             self.bound *= 2 ** (-(-len(made.rows) // self.bound) - 1).bit_length()
             self.counts["doublings"] += 1
 
+    def shrink(self, sizes) -> None:
+        """Let the bound follow the largest set kept downwards, by factors of two, once it is four times that."""
+        most = max(sizes, default=self.bound)
+        while self.bound >= 4 * max(1, most):
+            self.bound //= 2
+            self.counts["halvings"] += 1
+
     def inserted(self, old: CompactSet, row: Row) -> CompactSet:
         self.counts["touched"] += 1
         out = insert(old, row, self.sem)

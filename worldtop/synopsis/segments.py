@@ -5,9 +5,10 @@ from __future__ import annotations
 from dataclasses import dataclass, field
 
 from worldtop.compact import CompactSet
-from worldtop.model import Window
+from worldtop.model import RowWindow, Window
 from worldtop.semantics import Row, Semantics
 from worldtop.synopsis.base import Pool, Synopsis
+from worldtop.synopsis.full_window import FullWindow
 
 
 @dataclass(slots=True)
@@ -80,6 +81,7 @@ class SegmentQueue(Synopsis):
 
     def join(self) -> None:
         """Collapse equal neighbours, and merge neighbours that hold less than the bound together."""
+        self.shrink([*(len(a.set.rows) for a in self.anchors), *([len(self.own.rows)] if self.own else [])])
         for anchor in self.anchors[-1:]:
             anchor.candidates = [r for r in anchor.candidates if not self.dead(r)]
         i = 0
@@ -127,7 +129,11 @@ class SegmentQueue(Synopsis):
 
 
 class BufferedSegments(SegmentQueue):
-    """Segments that take up rows in batches of k times the bound; only the window's own set follows every row."""
+    """Segments that take up rows in batches of k times the bound; only the window's own set follows every row.
+
+    Where the window is no longer than such a batch, it is kept whole as soon as its rows are all there, and goes
+    back to segments when the bound has fallen.
+    """
 
     name = "buffered_segments"
 
@@ -137,16 +143,54 @@ class BufferedSegments(SegmentQueue):
         #: Rows newer than the newest anchor, which the next flush looks at again.
         self.carry: list[Row] = []
         self.buffer_rows = buffer_rows
+        self.whole: FullWindow | None = None
+
+    def batch(self) -> int:
+        """Rows between two flushes."""
+        return self.buffer_rows or self.sem.k * self.bound
+
+    def short(self) -> bool:
+        """Whether the window is no longer than a batch."""
+        return isinstance(self.window, RowWindow) and self.window.rows <= self.batch()
+
+    def keep_whole(self) -> None:
+        """Keep the rows of the window as they are."""
+        self.whole = FullWindow(self.window, self.sem)
+        self.whole.seq, self.whole.ts = self.seq, self.ts
+        self.whole.by_age.extend(self.carry + self.buffer)
+        self.whole.by_rank = sorted(self.whole.by_age)
+        self.whole.set = self.built(self.whole.by_rank)
+        self.carry, self.buffer, self.own = [], [], None
+        self.counts["switches"] += 1
 
     def arrive(self, row: Row) -> None:
         if self.sem.empty_suffices():
             return
+        if self.whole is not None:
+            before = self.whole.set
+            self.whole.offer(row)
+            if self.whole.set is not before:
+                self.noted(self.whole.set)
+                self.shrink([len(self.whole.set.rows)])
+            if not self.short():
+                self.buffer, self.own, self.whole = list(self.whole.by_age), self.whole.set if self.whole.set.admitted else None, None
+                self.counts["switches"] += 1
+                self.flush()
+            return
         self.expire()
         self.buffer.append(row)
         self.settle(row)
-        if len(self.buffer) >= (self.buffer_rows or self.sem.k * self.bound):
+        if self.short() and not self.anchors and (len(self.carry) + len(self.buffer) == min(self.window.rows, self.counts["rows"])):
+            self.keep_whole()
+        elif len(self.buffer) >= self.batch():
             self.flush()
 
+    def age(self) -> None:
+        if self.whole is not None:
+            self.whole.lapse(self.ts)
+        else:
+            super().age()
+
     def expire(self) -> None:
         super().expire()
         for rows in (self.carry, self.buffer):
@@ -199,11 +243,15 @@ class BufferedSegments(SegmentQueue):
         self.join()
 
     def current(self) -> CompactSet:
+        if self.whole is not None:
+            return self.whole.current()
         if self.own is not None:
             return self.own
         rows = tuple(sorted(self.carry + self.buffer))
         return CompactSet(rows, self.sem.empty_suffices(), (len(rows) + 1) * self.sem.k)
 
     def stored(self) -> tuple[int, int]:
+        if self.whole is not None:
+            return self.whole.stored()
         rows, sets = super().stored()
         return rows + len(self.buffer) + len(self.carry), sets

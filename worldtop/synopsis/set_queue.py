@@ -151,4 +151,6 @@ class DeltaQueue(SetQueue):
 
     def stored(self) -> tuple[int, int]:
         kept = len(self.newest.rows) + sum(len(a) + len(r) for a, r in self.changes) if self.newest else 0
+        if self.changes and self.window_set is not None:
+            kept += len(self.window_set.rows)
         return len(self.pool) + kept, len(self.changes) + (self.newest is not None)
