@@ -10,16 +10,16 @@ import pytest
 from pyspark.sql import functions as F
 
 from tests.conftest import SF
-from worldtop.model import RowWindow, UncertainSpec, quarantine
-from worldtop.operators.sliding import sliding_topk
-from worldtop.operators.static import topk
+from worldtop.model import RowWindow, TimeWindow, UncertainSpec, quarantine
+from worldtop.operators.sliding import sliding_topk, timed_topk
+from worldtop.operators.static import prefix_topk, topk
 from worldtop.plans.choose import choose_method
 from worldtop.queries import methods, operators
 from worldtop.semantics import MostProbableK, semantics
 from worldtop.sources import tables
 from worldtop.sources.shared import shared_folder
 from worldtop.sources.streams import dense_seq, replay, synthetic
-from worldtop.streaming.processor import run_once, topk_stream, use_rocksdb
+from worldtop.streaming.processor import distinct_stream, run_batches, run_once, topk_stream, use_rocksdb
 
 ORACLES = methods.ORACLES | operators.ORACLES
 QUERIES = methods.QUERIES | operators.QUERIES
@@ -125,3 +125,78 @@ def test_plans_prune_and_push(spark):
 def test_choice_of_method():
     assert choose_method(100, 10) == "full_window"
     assert choose_method(100_000, 20) == "buffered_segments"
+
+
+def test_experiments_keep_their_promises(spark):
+    """Shapes that hold for every input: the whole window holds w rows, deltas no more than whole sets, all counters are there."""
+    for name in ("exp_space_w_real", "exp_space_k_real"):
+        rows = {(r["method"], r["k"], r["w"]): r for r in QUERIES[name](spark, SF).where("max_bytes is not null").collect()}
+        for (method, k, w), r in rows.items():
+            assert r["max_bytes"] >= r["mean_bytes"] > 0
+            if method == "full_window":
+                assert r["mean_rows"] == w
+            if method == "delta_queue" and k >= 5:
+                assert r["mean_rows"] <= rows["set_queue", k, w]["mean_rows"]
+    cost = QUERIES["exp_cost_k_real"](spark, SF).collect()
+    assert {r["method"] for r in cost} == set(methods.EXPERIMENT_METHODS) and all(r["cells_per_row"] > 0 for r in cost)
+    ratio = {(r["method"], r["w"]): r["times_smaller"] for r in QUERIES["exp_space_ratio"](spark, SF).collect()}
+    assert all(ratio[m, 200] > ratio[m, 50] for m in methods.EXPERIMENT_METHODS[2:])
+    assert {(r["tau"], r["method"]) for r in QUERIES["exp_thresholds"](spark, SF).collect()} == {(t, m) for t in (0.1, 0.3, 0.5) for m in methods.EXPERIMENT_METHODS}
+    assert all(r["over_bound"] > 0 for r in QUERIES["bounds_by_method"](spark, SF).collect())
+
+
+def test_published_setting(spark):
+    """At k = 20 the segments' space stays small as W grows, while the whole window's grows with it."""
+    got = {(r["method"], r["w"]): r for r in QUERIES["exp_published_w_synth"](spark, SF).collect()}
+    assert {w for _, w in got} == {10, 100, 500, 1000}
+    assert got["full_window", 1000]["mean_bytes"] >= 6000 and all(r["us_per_row"] > 0 for r in got.values())
+
+
+def test_ticks_after_the_last_row(spark):
+    """Rows at 0.5, 1.5, 2.5 and 130.5 hours: hourly answers as long as the day's window holds one."""
+    rows = spark.createDataFrame([("all", i + 1, int(h * 3600), float(i), 0.5) for i, h in enumerate((0.5, 1.5, 2.5, 130.5))], "stream_key string, seq long, s long, score double, prob double")
+    rows = rows.selectExpr("stream_key", "seq", "timestamp_seconds(s) as ts", "score", "prob")
+    for name in ("member", "rank_winner"):
+        got = timed_topk(rows, semantics(name, 2), TimeWindow(24 * methods.HOUR), methods.HOUR).select("window_end").distinct().collect()
+        assert sorted(r[0] // methods.HOUR for r in got) == [*range(1, 27), *range(131, 155)]
+
+
+def test_sets_that_are_never_admitted(spark):
+    """Streams of hopeless rows are answered in all forms, and their rows are not walked again for each batch."""
+    rows = spark.range(1, 20_001).selectExpr("'all' as stream_key", "id as seq", "cast(null as timestamp) as ts", "cast(id as double) as score", "1e-7 as prob")
+    sem = MostProbableK(2)
+    assert prefix_topk(rows, sem).select("seq").orderBy("position").collect() == topk(rows, sem).select("seq").orderBy("position").collect()
+
+
+def test_class_maps_from_files(spark):
+    folder = shared_folder(spark)
+    frame = spark.createDataFrame(list(tables.SIGHTING_CLASSES.items()), "source string, class_prob double")
+    frame.write.option("header", True).csv(f"{folder}/csv")
+    frame.write.json(f"{folder}/json")
+    for kind in ("csv", "json"):
+        assert tables.read_classes(spark, f"{folder}/{kind}", "source", kind) == tables.SIGHTING_CLASSES
+    frame.unionByName(frame).write.json(f"{folder}/twice")
+    with pytest.raises(ValueError, match="distinct"):
+        tables.read_classes(spark, f"{folder}/twice", "source", "json")
+
+
+def test_streams_without_repeats_into_batches(spark):
+    use_rocksdb(spark)
+    folder, sem = shared_folder(spark), semantics("member", 2)
+    rows = tables.events_uniform(spark, SF).where("seq <= 120")
+    rows.unionByName(rows.where("seq % 3 = 0")).repartitionByRange(3, "seq").write.parquet(f"{folder}/in")
+    raw = replay(spark, f"{folder}/in", rows.schema.simpleString()[7:-1].replace(":", " "), 1)
+    once = distinct_stream(raw, "100 days")
+    seen = []
+    run_batches(once.select("stream_key", "seq"), f"{folder}/a", lambda df, n: seen.extend(r["seq"] for r in df.collect()))
+    assert sorted(seen) == list(range(1, 121))
+    answers = []
+    run_batches(topk_stream(raw, sem, RowWindow(20), "segment_queue", 10, changes=True), f"{folder}/b", lambda df, n: answers.extend(df.collect()))
+    want = sliding_topk(rows, sem, RowWindow(20), "recompute").orderBy("window_end", "position").collect()
+    by_end = {}
+    for r in want:
+        by_end.setdefault(r["window_end"], []).append(r["seq"])
+    got = {}
+    for r in answers:
+        got.setdefault(r["window_end"], []).append(r["seq"])
+    assert set(got) <= set(by_end) and all(got[e] == by_end[e] for e in got) and 20 in got

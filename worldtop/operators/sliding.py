@@ -7,6 +7,7 @@ the synopsis's and a long stream uses the whole cluster.
 
 from __future__ import annotations
 
+import time
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -21,7 +22,7 @@ from worldtop.semantics import Semantics
 from worldtop.synopsis import synopsis
 
 METRICS = ("rows_stored", "cells", "space_bytes", "sets")
-COUNTERS = ("rows", "builds", "cells_computed", "touched", "merges", "collapses", "flushes", "rebuilds", "doublings", "halvings", "switches")
+COUNTERS = ("rows", "nanos", "builds", "cells_computed", "touched", "merges", "collapses", "flushes", "rebuilds", "doublings", "halvings", "switches")
 
 
 def sliced(rows: DataFrame, window: Window, size: int) -> DataFrame:
@@ -68,7 +69,9 @@ def runs(rows: DataFrame, sem: Semantics, window: Window, method: str, slice_siz
                     if next_tick is None:
                         next_tick = -(-max(micros, piece * slice_size) // ticks) * ticks
                     out += lapsed(micros)
+                began = time.perf_counter_ns()
                 state.offer((-score, seq, prob, micros))
+                state.counts["nanos"] += time.perf_counter_ns() - began
                 if not ticks and own and due(seq):
                     out += [(stream, *x) for x in emit(state, seq)]
             yield arrow(out, names)
@@ -121,7 +124,7 @@ def state_metrics(rows: DataFrame, sem: Semantics, window: Window, method: str,
 def work_counters(rows: DataFrame, sem: Semantics, window: Window, method: str, slice_rows: int | None = None) -> DataFrame:
     """method, k, w and the work done: kernels' counters at the last row of each slice, summed over slices.
 
-    Warm-up rows count too, as the work on them is done.
+    Warm-up rows count too, as the work on them is done.  nanos is the time that rows took, without answers.
     """
     w = getattr(window, "rows", 0)
     size = slice_size(window, slice_rows)

@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from worldtop.compact import CompactSet, build, insert_many, merge
-from worldtop.semantics import Answer, Semantics
+from worldtop.compact import build, insert_many, merge
+from worldtop.semantics import AllOf, Answer, MostProbableK, Row, Semantics
 
 PARTIAL = "stream_key string, part int, admitted boolean, seq long, score double, prob double"
 ANSWERS = {
@@ -20,6 +22,8 @@ ANSWERS = {
 }
 #: Partial sets of a key are merged in as many groups first.
 FAN = 16
+#: Best rows of a stream that prefix_topk reads at most.
+MOST_READ = 16_384
 
 
 def answer_schema(sem: Semantics, *before: str) -> str:
@@ -36,20 +40,63 @@ def tuples(table: pa.Table | pa.RecordBatch) -> list[tuple]:
     return [(-s, q, p, 0) for s, q, p in zip(*(table[c].to_pylist() for c in ("score", "seq", "prob")), strict=True)]
 
 
+class Growing:
+    """Compact set of rows that come in batches; rows that have none yet wait, and are tried when twice as many are there."""
+
+    def __init__(self, sem: Semantics):
+        self.sem, self.set, self.waiting, self.tried = sem, build((), sem), [], 0
+
+    def least(self) -> float:
+        """Score under which a row changes nothing."""
+        if not self.set.admitted:
+            return -math.inf
+        return -self.set.rows[-1][0] if self.set.rows else math.inf
+
+    def add(self, rows: list[Row]) -> None:
+        if self.set.admitted:
+            self.set = insert_many(self.set, rows, self.sem)
+            return
+        self.waiting += rows
+        if len(self.waiting) >= 2 * max(self.tried, 32):
+            self.settle()
+
+    def settle(self) -> None:
+        self.waiting.sort()
+        made = build(self.waiting, self.sem)
+        self.tried = len(self.waiting)
+        if made.admitted:
+            self.set, self.waiting = made, []
+
+    def rows(self) -> list[Row]:
+        if self.waiting and self.tried < len(self.waiting):
+            self.settle()
+        return list(self.set.rows) if self.set.admitted else self.waiting
+
+
 def partial_sets(rows: DataFrame, sem: Semantics) -> DataFrame:
-    """Of each partition and stream, the rows of its compact set; all its rows if it has none."""
+    """Of each partition and stream, the rows of its compact set; all its rows if it has none.
+
+    Rows under the last member of their stream's set are left out batch by batch, before they become Python objects.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sets: dict[str, CompactSet] = {}
+        sets: dict[str, Growing] = {}
         part = 0
         for batch in batches:
-            groups: dict[str, list] = {}
-            for key, row in zip(batch["stream_key"].to_pylist(), tuples(batch), strict=True):
-                groups.setdefault(key, []).append(row)
-            for key, new in groups.items():
-                sets[key] = insert_many(sets.get(key) or build((), sem), new, sem)
-            part = batch["part"][0].as_py() if batch.num_rows else part
-        out = [(key, part % FAN, s.admitted, r[1], -r[0], r[2]) for key, s in sets.items() for r in s.rows]
+            if not batch.num_rows:
+                continue
+            part = batch["part"][0].as_py()
+            keys = batch["stream_key"].dictionary_encode(null_encoding="encode")
+            names, codes = keys.dictionary.to_pylist(), keys.indices.to_numpy()
+            score, seq, prob = (batch[c].to_numpy() for c in ("score", "seq", "prob"))
+            least = np.array([sets[n].least() if n in sets else -math.inf for n in names])
+            at = np.flatnonzero(score >= least[codes])
+            at = at[np.argsort(codes[at], kind="stable")]
+            for own in np.split(at, np.flatnonzero(np.diff(codes[at])) + 1):
+                if len(own):
+                    new = list(zip((-score[own]).tolist(), seq[own].tolist(), prob[own].tolist(), [0] * len(own), strict=True))
+                    sets.setdefault(names[codes[own[0]]], Growing(sem)).add(new)
+        out = [(key, part % FAN, s.set.admitted, r[1], -r[0], r[2]) for key, s in sets.items() for r in s.rows()]
         columns = list(zip(*out, strict=True)) or [()] * 6
         kinds = (pa.string(), pa.int32(), pa.bool_(), pa.int64(), pa.float64(), pa.float64())
         yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names=["stream_key", "part", "admitted", "seq", "score", "prob"])
@@ -93,9 +140,12 @@ def topk(rows: DataFrame, sem: Semantics) -> DataFrame:
 
 
 def prefix_topk(rows: DataFrame, sem: Semantics, start: int = 64) -> DataFrame:
-    """The answer of a single stream by reading its best rows only: twice as many until they admit a set."""
+    """The answer of a single stream by reading its best rows only: twice as many until they admit a set.
+
+    Up to MOST_READ rows come to the driver; a stream that needs more is answered by topk.
+    """
     m = start
-    while True:
+    while m <= MOST_READ:
         best = rows.orderBy(F.desc("score"), "seq").limit(m)
         got = [(-r["score"], r["seq"], r["prob"], 0) for r in best.collect()]  # m rows
         made = build(got, sem)
@@ -103,6 +153,18 @@ def prefix_topk(rows: DataFrame, sem: Semantics, start: int = 64) -> DataFrame:
             out = [("all", *x) for x in answer_columns(sem.answer(list(made.rows)))]
             return rows.sparkSession.createDataFrame(out, answer_schema(sem, "stream_key string"))
         m *= 2
+    return topk(rows.withColumn("stream_key", F.lit("all")), sem)
+
+
+def compact_sizes(rows: DataFrame, ks: tuple[int, ...]) -> DataFrame:
+    """k, compact_size: rows in the most-probable-members compact set of a single stream for each k, in one pass."""
+    kept = merged(merged(partial_sets(rows, AllOf(tuple(map(MostProbableK, ks)))), AllOf(tuple(map(MostProbableK, ks)))).withColumn("part", F.lit(0)), AllOf(tuple(map(MostProbableK, ks))))
+
+    def run(table: pa.Table) -> pa.Table:
+        found = sorted(tuples(table))
+        return pa.table({"k": pa.array(ks, pa.int32()), "compact_size": pa.array([len(build(found, MostProbableK(k)).rows) for k in ks], pa.int64())})
+
+    return kept.groupBy("stream_key").applyInArrow(run, "k int, compact_size long")
 
 
 def with_payload(answers: DataFrame, payload: DataFrame, on: str = "seq") -> DataFrame:
@@ -110,4 +172,4 @@ def with_payload(answers: DataFrame, payload: DataFrame, on: str = "seq") -> Dat
     return payload.join(F.broadcast(answers), on)
 
 
-__all__ = ["answer_columns", "answer_schema", "compact_set", "merge", "partial_sets", "prefix_topk", "topk", "with_payload"]
+__all__ = ["answer_columns", "answer_schema", "compact_set", "compact_sizes", "merge", "partial_sets", "prefix_topk", "topk", "with_payload"]

@@ -11,11 +11,12 @@ from pyspark.sql import functions as F
 from worldtop.functions.profile import prefixes_expr, room
 from worldtop.model import RowWindow, TimeWindow, Unbounded
 from worldtop.operators.sliding import changes, sliding_topk, state_metrics, timed_topk, work_counters
-from worldtop.operators.static import ANSWERS, compact_set, prefix_topk, topk
+from worldtop.operators.static import ANSWERS, compact_sizes, prefix_topk, topk
 from worldtop.operators.worlds import member_chances
 from worldtop.queries import oracle as sql
-from worldtop.semantics import MostProbableK, Semantics, semantics
+from worldtop.semantics import MostProbableK, Semantics, ThresholdK, semantics
 from worldtop.sources import tables
+from worldtop.sources.shared import kept
 
 Query = Callable[[SparkSession, str], DataFrame]
 SEMANTICS = ("member", "threshold", "rank_winner", "vector")
@@ -75,7 +76,12 @@ def sliding_queries() -> None:
         add(f"sw_{s}_insert_only", lambda spark, d, sem=sem: rounded(sliding_topk(tables.events(spark, d), sem, Unbounded(), "insert_only", 1000, emit_partial=True), sem), sql.answer(sql.upto("events", 1000), s, K, TAU) if s != "vector" else sql.answer(sql.upto("events", 1000), s, K))
         add(f"sw_keyed_{s}", lambda spark, d, sem=sem: rounded(sliding_topk(tables.events_by_type(spark, d), sem, RowWindow(100), "buffered_segments", STEP), sem), keyed)
         for m in ("full_window", "set_queue", "delta_queue", "segment_queue", "buffered_segments"):
+            if s == "member":
+                add(f"sw_time_gapped_{m}", lambda spark, d, sem=sem, m=m: rounded(timed_topk(tables.events_gapped(spark, d), sem, TimeWindow(3 * HOUR), HOUR, m), sem), sql.answer(sql.timed("events_gapped", 3, 1), s, K, TAU))
             add(f"sw_time_{s}_{m}", lambda spark, d, sem=sem, m=m: rounded(timed_topk(tables.events(spark, d), sem, TimeWindow(24 * HOUR), 24 * HOUR, m), sem), by_day)
+    for s in SEMANTICS:
+        sem = semantics(s, K, TAU)
+        add(f"sw_time_hourly_{s}", lambda spark, d, sem=sem: rounded(timed_topk(tables.events(spark, d), sem, TimeWindow(24 * HOUR), HOUR), sem), sql.answer(sql.timed("events", 24, 1), s, K, TAU))
     add("sw_keyed_priority_member", lambda spark, d: rounded(sliding_topk(tables.orders(spark, d, "o_orderpriority", True), MostProbableK(K), RowWindow(WINDOW), "segment_queue", STEP), MostProbableK(K)), sql.answer(sql.rowed("orders_by_priority", WINDOW, STEP), "member", K))
     add("sw_changes_member", lambda spark, d: changes(sliding_topk(tables.events(spark, d), MostProbableK(3), RowWindow(50), "buffered_segments", 10)), f"""
         with answers as ({sql.answer(sql.rowed('events', 50, 10), 'member', 3)}),
@@ -90,7 +96,7 @@ DESCENDING = f"select 'all' as key, row_number() over (order by value desc, {sql
 
 def stress_sorted(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Readings that arrive best first, which no synopsis can thin out."""
-    rows = tables.resequenced(tables.events(spark, sf_dir), F.desc("score"), F.desc("prob"))
+    rows = tables.resequenced(tables.events(spark, sf_dir), -F.col("score"), -F.col("prob"))
     sem = MostProbableK(K)
     return rounded(sliding_topk(rows, sem, RowWindow(WINDOW), "segment_queue", STEP), sem)
 
@@ -119,20 +125,11 @@ def state_queries() -> None:
     add("bounds_by_method", bounds_by_method)
 
 
-def compact_sizes(rows: DataFrame, ks: tuple[int, ...]) -> DataFrame:
-    """Rows in the most-probable-members compact set of the whole view, for each k."""
-    out = None
-    for k in ks:
-        line = compact_set(rows, MostProbableK(k)).agg(F.count("*").alias("compact_size")).select(F.lit(k).alias("k"), "compact_size")
-        out = line if out is None else out.unionByName(line)
-    return out
-
-
 #: Experiments: (stream, semantics) by the name their queries carry.
 STREAMS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "synth": tables.lineitem_synth,
     "real": tables.events,
-    "real_resampled": lambda spark, d: tables.events_resampled(spark, d, 20_000),
+    "real_resampled": tables.events_resampled,
 }
 EXPERIMENT_METHODS = ("full_window", "set_queue", "delta_queue", "segment_queue", "buffered_segments")
 KS, WS = (2, 5, 10), (100, 300, 1000)
@@ -160,7 +157,61 @@ def experiment(stream: str, s: str, vary: str, measure: str) -> Query:
     return run
 
 
+def published(stream: Callable[[SparkSession, str], DataFrame], vary: str) -> Query:
+    """Space, ratio to the whole window's, and work and microseconds a row at the published setting.
+
+    With n rows, k is 20 for windows of n/1000 to n/10 and 5 to 50 for windows of n/10: at sf0.1, 1,000,000 rows and windows of up
+    to 100,000.  The queues of sets, which take milliseconds a row, run where windows and k are small.
+    """
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        rows = kept(stream(spark, sf_dir))
+        n = rows.count()
+        out = None
+        for k, w in [(k, n // 10) for k in (5, 10, 20, 50)] if vary == "k" else [(20, n // part) for part in (1000, 100, 20, 10)]:
+            names = ["full_window", "buffered_segments"] + ["segment_queue"] * (w <= 1000) + ["set_queue", "delta_queue"] * (w <= 100)
+            for m in names:
+                sem, size = MostProbableK(k), max(4 * w, 4000)
+                space = state_metrics(rows, sem, RowWindow(w), m, max(100, n // 100), size).agg(F.avg("space_bytes").alias("mean_bytes"), F.max("space_bytes").alias("max_bytes"))
+                work = work_counters(rows, sem, RowWindow(w), m, size)
+                line = work.crossJoin(F.broadcast(space)).select(  # one line each
+                    "method", "k", "w", F.round("mean_bytes", 1).alias("mean_bytes"), "max_bytes", F.round((6.0 * w) / F.col("mean_bytes"), 2).alias("times_smaller"),
+                    F.round(F.col("cells_computed") / F.col("rows"), 3).alias("cells_per_row"), F.round(F.col("nanos") / F.col("rows") / 1000, 2).alias("us_per_row"))
+                out = line if out is None else out.unionByName(line)
+        return out
+
+    return run
+
+
+def thresholds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Space of all methods for members over thresholds of 0.1, 0.3 and 0.5."""
+    out = None
+    for tau in (0.1, 0.3, 0.5):
+        for m in EXPERIMENT_METHODS:
+            metrics = state_metrics(tables.events(spark, sf_dir), ThresholdK(K, tau), RowWindow(300), m, 500, 4000).groupBy("method", "k", "w")
+            line = metrics.agg(F.round(F.avg("space_bytes"), 1).alias("mean_bytes"), F.max("space_bytes").alias("max_bytes"), F.max("sets").alias("max_sets")).withColumn("tau", F.lit(tau))
+            out = line if out is None else out.unionByName(line)
+    return out
+
+
+def space_ratio(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How many times the whole window's space that of each other method is, at the same checkpoints, as W grows."""
+    rows, out = tables.events_uniform(spark, sf_dir), None
+    for w in (50, 200):
+        for m in EXPERIMENT_METHODS[1:]:
+            base, own = (state_metrics(rows, MostProbableK(3), RowWindow(w), x, 500, 4000) for x in ("full_window", m))
+            both = own.join(base.select("window_end", F.col("space_bytes").alias("base")), "window_end")
+            line = both.groupBy("method", "w").agg(F.round(F.avg(F.col("base") / F.col("space_bytes")), 4).alias("times_smaller"))
+            out = line if out is None else out.unionByName(line)
+    return out
+
+
 def experiment_queries() -> None:
+    add("exp_thresholds", thresholds)
+    add("exp_space_ratio", space_ratio)
+    for vary in ("k", "w"):
+        add(f"exp_published_{vary}_synth", published(tables.scaled, vary))
+        add(f"exp_published_{vary}_real", published(tables.events_resampled, vary))
     for measure in ("space", "cost"):
         for vary in ("k", "w"):
             for stream in STREAMS:

@@ -26,6 +26,7 @@ LINEITEM = "l_orderkey, l_partkey, l_suppkey, l_linenumber, l_quantity, l_extend
 VIEWS = {
     "events": f"select 'all' as key, event_id + 1 as seq, ts, value as score, {EVENT_PROB} as prob from events",
     "events_uniform": f"select 'all' as key, event_id + 1 as seq, ts, value as score, {prob('event_id')} as prob from events",
+    "events_gapped": f"select 'all' as key, event_id + 1 as seq, ts, value as score, {EVENT_PROB} as prob from events where (event_id // 60) % 4 = 0",
     "events_by_type": f"select event_type as key, row_number() over (partition by event_type order by event_id) as seq, ts, value as score, {prob('event_id')} as prob from events",
     "orders": f"select o_orderstatus as key, row_number() over (partition by o_orderstatus order by o_orderdate, o_orderkey) as seq, o_orderdate as ts, o_totalprice as score, {PRIORITY_PROB} as prob from orders",
     "orders_by_priority": f"select o_orderpriority as key, row_number() over (partition by o_orderpriority order by o_orderdate, o_orderkey) as seq, o_orderdate as ts, o_totalprice as score, {prob('o_orderkey')} as prob from orders",

@@ -216,6 +216,39 @@ class MostProbableVector:
         return [(place + 1, rows[-minus], math.exp(walk.best)) for place, (_, minus) in enumerate(chosen)]
 
 
+class AllWalk:
+    __slots__ = ("parts", "done")
+
+    def __init__(self, parts: list):
+        self.parts, self.done = parts, [False] * len(parts)
+
+    def push(self, p: float) -> bool:
+        self.done = [walk.push(p) or done for walk, done in zip(self.parts, self.done, strict=True)]
+        return all(self.done)
+
+    @property
+    def cells(self) -> int:
+        return sum(walk.cells for walk in self.parts)
+
+
+@dataclass(frozen=True)
+class AllOf:
+    """Several answers at once: the rank prefix that suffices for all of them."""
+
+    parts: tuple
+    name = "all"
+
+    @property
+    def k(self) -> int:
+        return max(part.k for part in self.parts)
+
+    def walk(self) -> AllWalk:
+        return AllWalk([part.walk() for part in self.parts])
+
+    def empty_suffices(self) -> bool:
+        return all(part.empty_suffices() for part in self.parts)
+
+
 Semantics = MostProbableK | ThresholdK | WinnerPerRank | MostProbableVector
 
 

@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from worldtop.model import UncertainSpec
@@ -15,6 +14,9 @@ EVENT_CLASSES = {"purchase": 0.8, "signup": 0.7, "click": 0.6, "view": 0.5, "err
 PRIORITY_CLASSES = {"1-URGENT": 0.8, "2-HIGH": 0.7, "3-MEDIUM": 0.6, "4-NOT SPECIFIED": 0.5, "5-LOW": 0.4}
 SIGHTING_CLASSES = {"R/V": 0.8, "VIS": 0.7, "RAD": 0.6, "SAT-LOW": 0.5, "SAT-MED": 0.4, "SAT-HIGH": 0.3, "EST": 0.4}
 
+#: Classes that a map may hold; it is broadcast.
+MOST_CLASSES = 10_000
+
 SCHEMAS = {
     "events": "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string",
     "orders": "o_orderkey long, o_custkey long, o_orderstatus string, o_totalprice double, o_orderdate timestamp_ntz, o_orderpriority string",
@@ -50,6 +52,15 @@ def class_map(spark: SparkSession, classes: dict[str, float], column: str) -> Da
     return spark.createDataFrame(list(classes.items()), f"{column} string, class_prob double")
 
 
+def read_classes(spark: SparkSession, path: str, column: str, kind: str = "csv") -> dict[str, float]:
+    """A class map from a CSV file (with a header) or lines of JSON: column and class_prob; a class that repeats or has no valid probability fails."""
+    reader = spark.read.schema(f"{column} string, class_prob double")
+    rows = (reader.option("header", True).csv(path) if kind == "csv" else reader.json(path)).limit(MOST_CLASSES + 1).collect()
+    if len(rows) > MOST_CLASSES or len({r[0] for r in rows}) < len(rows) or not all(r[0] is not None and r[1] is not None and 0 < r[1] <= 1 for r in rows):
+        raise ValueError("a class map needs distinct classes with probabilities over 0 and at most 1")
+    return {r[0]: r[1] for r in rows}
+
+
 def with_class(df: DataFrame, classes: dict[str, float], column: str) -> DataFrame:
     return df.join(F.broadcast(class_map(df.sparkSession, classes, column)), column)
 
@@ -66,14 +77,25 @@ def events_uniform(spark: SparkSession, sf_dir: str, key: str = "'all'") -> Data
     return UncertainSpec("event_id + 1", "value", uniform_prob(F.col("event_id")), F.col("ts").cast("timestamp"), key).apply(table(spark, sf_dir, "events"))
 
 
-def events_resampled(spark: SparkSession, sf_dir: str, n: int) -> DataFrame:
-    """A stream of n readings, each a pseudo-random draw, with replacement, from events."""
+def events_resampled(spark: SparkSession, sf_dir: str, times: int = 10) -> DataFrame:
+    """A stream of so many readings as events has, times over, each a pseudo-random draw, with replacement, from events."""
     source = with_class(table(spark, sf_dir, "events"), EVENT_CLASSES, "event_type").select("event_id", "value", "class_prob")
     size = source.agg(F.max("event_id") + 1).first()[0] or 1
-    draws = spark.range(1, n + 1).select(F.col("id").alias("draw"), (hashed(F.col("id")) % size).alias("event_id"))
+    draws = spark.range(1, times * size + 1).select(F.col("id").alias("draw"), (hashed(F.col("id")) % size).alias("event_id"))
     return UncertainSpec("draw", "value", "class_prob").apply(draws.join(source, "event_id"))
 
 
+def events_gapped(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Readings with long silences: 60 of each 240."""
+    return events(spark, sf_dir).where("floor((seq - 1) / 60) % 4 = 0")
+
+
+def scaled(spark: SparkSession, sf_dir: str, times: int = 10) -> DataFrame:
+    """A generated stream of so many rows as events has, times over: pseudo-random ranks and probabilities."""
+    n = times * table(spark, sf_dir, "events").count()
+    return UncertainSpec("id", permutation_key(F.col("id")), uniform_prob(F.col("id"))).apply(spark.range(1, n + 1))
+
+
 def lineitem_synth(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A random permutation of scores with pseudo-random probabilities, one row for each line item."""
     columns = [c.split()[0] for c in SCHEMAS["lineitem"].split(", ")]
@@ -106,6 +128,7 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def resequenced(rows: DataFrame, *order: Column) -> DataFrame:
-    """The same readings arriving in another order."""
-    ranked = rows.withColumn("seq", F.row_number().over(W.partitionBy("stream_key").orderBy(*order, "seq")).cast("long"))
-    return ranked.select(rows.columns)
+    """The same readings arriving in another order, by ascending values."""
+    places = [f"place_{i}_" for i in range(len(order))]
+    keyed = rows.withColumns(dict(zip(places, order, strict=True))).withColumnRenamed("seq", "seq_")
+    return dense_seq(keyed, [*places, "seq_"], by="stream_key").select(rows.columns)

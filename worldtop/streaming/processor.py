@@ -1,13 +1,13 @@
 """Sliding windows over Structured Streaming: one synopsis for each stream key, in the state store.
 
 Rows of a micro-batch are taken in order of seq.  With dense positions, rows that come before their turn are
-held until those between are there (or MOST_HELD wait), so answers are those of the batch path whatever the
-trigger and the order of files.  Rows that come late, at or below the last one taken, are dropped and counted.
+held until those between are there, however many, so answers are those of the batch path whatever the trigger
+and the order of files.  Rows that come late, at or below the last one taken, are dropped and counted.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -20,8 +20,6 @@ from worldtop.semantics import Semantics
 from worldtop.streaming.codec import dump, load
 from worldtop.synopsis import synopsis
 
-#: Rows of a key that wait for missing ones before the gap is given up.
-MOST_HELD = 100_000
 ROCKSDB = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 
 
@@ -44,7 +42,7 @@ class WindowProcessor(StatefulProcessor):
             if seq <= kept.seq:
                 late += 1
                 continue
-            if self.dense and seq > kept.seq + 1 and len(waiting) - at <= MOST_HELD:
+            if self.dense and seq > kept.seq + 1:
                 held = waiting[at:]
                 break
             kept.offer((-score, seq, prob, micros))
@@ -74,6 +72,16 @@ def topk_stream(rows: DataFrame, sem: Semantics, window: Window, method: str = "
     return keyed.transformWithStateInPandas(WindowProcessor(sem, window, method, step, least, changes, isinstance(window, RowWindow)), schema, "Append", "None")
 
 
+def distinct_stream(rows: DataFrame, watermark: str) -> DataFrame:
+    """Streaming rows without those that repeat a stream's position within the watermark's delay."""
+    return rows.withWatermark("ts", watermark).dropDuplicatesWithinWatermark(["stream_key", "seq"])
+
+
+def run_batches(answers: DataFrame, folder: str, write: Callable[[DataFrame, int], None]) -> None:
+    """Run a streaming query over all there is and hand each micro-batch, with its number, to write; a batch may come again after a failure."""
+    answers.writeStream.foreachBatch(write).option("checkpointLocation", f"{folder}/checkpoint").outputMode("append").trigger(availableNow=True).start().awaitTermination()
+
+
 def use_rocksdb(spark: SparkSession) -> None:
     """Keep streaming state in RocksDB, which the processor needs."""
     spark.conf.set("spark.sql.streaming.stateStore.providerClass", ROCKSDB)
