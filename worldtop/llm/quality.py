@@ -125,7 +125,8 @@ def learn(documents: DataFrame, labels: DataFrame, sample_per_class: int = SAMPL
             rows = [indicators(t.as_py()).astype(np.int32).tobytes() for t in batch["text"]]
             yield pa.RecordBatch.from_arrays([batch["doc_id"], batch["label"], pa.array(rows, pa.binary())], names=["doc_id", "label", "features"])
 
-    chosen = texts.join(F.broadcast(sample), "doc_id").mapInArrow(run, "doc_id long, label int, features binary").toPandas().sort_values(["doc_id", "features"])
+    once = texts.join(F.broadcast(sample), "doc_id").groupBy("doc_id", "label").agg(F.max("text").alias("text"))  # an id that repeats counts once
+    chosen = once.mapInArrow(run, "doc_id long, label int, features binary").toPandas().sort_values(["doc_id", "features"])
     if not n0 or not n1:
         return np.zeros(FEATURES), 1.0 if n1 else -1.0 if n0 else 0.0, ratios
     rows = [np.frombuffer(f, np.int32).astype(np.int64) for f in chosen.features]
