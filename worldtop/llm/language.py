@@ -8,6 +8,7 @@ once: texts become segments of SEGMENT characters, and each step moves every seg
 from __future__ import annotations
 
 import re
+import zlib
 from collections import Counter
 from collections.abc import Iterator
 
@@ -18,8 +19,10 @@ from pyspark.sql import functions as F
 
 from worldtop.llm.shared import Workspace, bounded_ids, crc_mod
 
-#: Most documents and characters of a language's learning sample, and signs of the alphabet.
-SAMPLE_DOCUMENTS, SAMPLE_CHARS, ALPHABET = 64, 24_000, 96
+#: Most documents and characters of a language's learning sample, and signs of the alphabet, with one for all others.
+SAMPLE_DOCUMENTS, SAMPLE_CHARS, ALPHABET = 64, 24_000, 256
+#: Bytes of all languages' tables together; with more languages or signs, each one's sample is shorter.
+TABLE_BYTES = 256_000_000
 SEGMENT = 512
 #: Characters parsed at once.
 LANES_CHARS = 2_000_000
@@ -146,18 +149,27 @@ class CrossParser:
 
 
 def learn(documents: DataFrame) -> CrossParser:
-    """Automata of a bounded sample of the learning rows of each language."""
+    """Automata of a bounded sample of the learning rows of each language.
+
+    Each sampled document gives an equal share of the characters, from a place that its id seeds.
+    """
     work = Workspace(documents.sparkSession, "language")
     known = documents.where("lang is not null and text is not null and doc_id is not null").where(crc_mod("doc_id", 4) != 2)
     ids = work.keep(bounded_ids(known.select("doc_id", "lang"), "lang", SAMPLE_DOCUMENTS), "sample")
-    rows = known.join(F.broadcast(ids), ["doc_id", "lang"]).select("lang", "doc_id", F.substring("text", 1, SAMPLE_CHARS).alias("text")).collect()
-    samples: dict[str, str] = {}
-    for lang in sorted({r["lang"] for r in rows}):
-        texts = [folded(r["text"]) for r in sorted((r for r in rows if r["lang"] == lang), key=lambda r: r["doc_id"])]
-        # Each document gives an equal share at most, so that one long document is not the sample.
-        share = max(1, SAMPLE_CHARS // max(1, len(texts)))
-        samples[lang] = " ".join(t[: 2 * share] for t in texts)[:SAMPLE_CHARS]
+    seeded = F.pmod(F.xxhash64("doc_id", F.lit("place")), F.greatest(F.length("text") - SAMPLE_CHARS, F.lit(0)) + 1) + 1
+    part = F.substr("text", seeded.cast("int"), F.lit(SAMPLE_CHARS))
+    rows = known.join(F.broadcast(ids), ["doc_id", "lang"]).groupBy("lang", "doc_id").agg(F.max(part).alias("text")).collect()
     work.drop("sample")
+    texts: dict[str, list[tuple[int, str]]] = {}
+    for r in sorted(rows, key=lambda r: (r["lang"], r["doc_id"])):
+        texts.setdefault(r["lang"], []).append((r["doc_id"], folded(r["text"])))
+    signs = min(ALPHABET, len(set().union(*(t for own in texts.values() for _, t in own))) + 1)
+    chars = min(SAMPLE_CHARS, max(256, TABLE_BYTES // (8 * signs * max(1, len(texts)))))
+    samples: dict[str, str] = {}
+    for lang, own in texts.items():
+        width = 2 * max(1, chars // len(own))
+        starts = [zlib.crc32(str(i).encode()) % (max(0, len(t) - width) + 1) for i, t in own]
+        samples[lang] = " ".join(t[a : a + width] for a, (_, t) in zip(starts, own, strict=True))[:chars]
     return CrossParser({k: v for k, v in samples.items() if v.strip()})
 
 
@@ -165,7 +177,7 @@ def identify(documents: DataFrame) -> DataFrame:
     """doc_id, held_out, lang_pred, score (0 to 1) of every row, from its whole text.
 
     Learns from text and lang of rows whose crc32(doc_id) mod 4 is not 2, at most SAMPLE_DOCUMENTS of them and
-    SAMPLE_CHARS characters for a language.  Null texts and those without a letter are `und` with score 0, as is
+    SAMPLE_CHARS characters for a language (fewer if all tables would be over TABLE_BYTES).  Null texts and those without a letter are `und` with score 0, as is
     every text if no language is known; a text that needs as few phrases in two languages gets the one first in
     the alphabet.  Repeated rows are predicted alike; other columns are not read; an empty table gives an empty
     result.  held_out of a null id is null.
