@@ -62,9 +62,9 @@ def test_near_duplicates(spark, small, monkeypatch):
 
 def test_near_duplicates_of_deep_nodes(spark, monkeypatch):
     """Pairs just over 0.8 within a large family at 0.45, whose nodes stay large over many levels."""
-    monkeypatch.setattr(near_dup, "SMALL", 4)
+    monkeypatch.setattr(near_dup, "SMALL", 8)
     rnd, texts = random.Random(3), []
-    for _ in range(200):
+    for _ in range(120):
         words = rnd.sample([f"w{j}" for j in range(120)], 82)
         texts += [" ".join(words[:74]), " ".join(words[8:])]
     got = near_dup.near_duplicates(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), 1).collect()

@@ -101,6 +101,38 @@ def test_odd_documents(spark, labels, operator):
     assert operator(odd, marks.limit(0)).count() == 10
 
 
+def test_prediction_needs_fewest_phrases(spark, documents, monkeypatch):
+    """Predictions are those of a letter-by-letter parse of the samples, and ids that repeat teach once."""
+    monkeypatch.setattr(language, "SAMPLE_CHARS", 600)
+    some = documents.where("doc_id < 200")
+    parser = language.learn(some)
+    again = language.learn(some.unionByName(some).unionByName(some.where("doc_id < 20")))
+    assert (parser.table == again.table).all() and parser.languages == again.languages
+    samples = {}
+    real = language.CrossParser
+    monkeypatch.setattr(language, "CrossParser", lambda found: samples.update(found) or real(found))
+    language.learn(some)
+    assert all(len(s) <= 600 for s in samples.values())
+    for r in some.where("doc_id < 12 and text is not null").collect():
+        text, counts = language.folded(r["text"])[: language.SEGMENT], {}
+        for lang, sample in samples.items():
+            at, counts[lang] = 0, 0
+            while at < len(text):
+                n = next((n for n in range(len(text) - at, 0, -1) if text[at : at + n] in sample), 1)
+                counts[lang], at = counts[lang] + 1, at + n
+        if text.strip():
+            assert parser.phrases([text])[0].tolist() == [counts[x] for x in parser.languages]
+            assert parser.predict([text])[0] == [min(parser.languages, key=lambda x: (counts[x], x))]
+
+
+def test_repeated_ids_are_sampled_once(spark):
+    rows = [(1, "good words here " * 5)] * 300 + [(i, f"bad {i} xx") for i in range(2, 60)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    marks = spark.createDataFrame([(1, 1, 0)] + [(i, i % 2, 0) for i in range(2, 60)], "doc_id long, quality int, toxic int")
+    got = quality.classify(docs, marks).collect()
+    assert len(got) == 358 and len({(r["score"]) for r in got if r["doc_id"] == 1}) == 1
+
+
 def test_language_says_und(spark):
     got = {r["doc_id"]: r for r in language.identify(odd_documents(spark)).collect()}
     assert [got[i]["lang_pred"] for i in range(4)] == ["und"] * 4
