@@ -1,7 +1,8 @@
 """Headline queries over $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line.
 
 `queries` holds end-to-end seconds.  `kernels` holds, for each sliding-window method, microseconds for each
-row of a single-threaded run, mean bytes kept and profile cells computed for each row, at two k and two W.
+row of a single-threaded run (without reading answers), mean bytes kept and profile cells computed for each row; at
+k = 20 and W = 100,000, the published setting, for the two fastest methods.
 """
 
 from __future__ import annotations
@@ -38,13 +39,14 @@ KERNEL_METHODS = ("full_window", "set_queue", "delta_queue", "segment_queue", "b
 def kernels(n: int = 12_000) -> list[dict]:
     """One-threaded cost and space of the methods on uniform data, after a window's worth of warm-up."""
     out = []
-    for k, w in ((5, 1000), (20, 1000), (5, 8000)):
+    for k, w in ((5, 1000), (20, 1000), (5, 8000), (20, 100_000)):
+        published = w == 100_000  # the queues of sets and plain segments would take minutes
         rnd = random.Random(1)
-        rows = [(-rnd.random(), i, rnd.random() or 0.5, i) for i in range(1, n + 1)]
-        for m in KERNEL_METHODS:
+        rows = [(-rnd.random(), i, rnd.random() or 0.5, i) for i in range(1, max(n, w + 20_000 * published) + 1)]
+        for m in ("full_window", "buffered_segments") if published else KERNEL_METHODS:
             slow = m in ("set_queue", "delta_queue") and k > 5
             state, took, seen, cells = synopsis(m, RowWindow(w), MostProbableK(k)), 0.0, [], 0
-            last = w + 1500 if slow else n
+            last = w + 1500 if slow else len(rows)
             for i, row in enumerate(rows[:last], 1):
                 if i == w + 1:
                     began, cells = time.perf_counter(), state.counts["cells_computed"]
