@@ -81,7 +81,7 @@ def sliding_queries() -> None:
             add(f"sw_time_{s}_{m}", lambda spark, d, sem=sem, m=m: rounded(timed_topk(tables.events(spark, d), sem, TimeWindow(24 * HOUR), 24 * HOUR, m), sem), by_day)
     for s in SEMANTICS:
         sem = semantics(s, K, TAU)
-        add(f"sw_time_hourly_{s}", lambda spark, d, sem=sem: rounded(timed_topk(tables.events(spark, d), sem, TimeWindow(24 * HOUR), HOUR), sem), sql.answer(sql.timed("events", 24, 1), s, K, TAU))
+        add(f"sw_time_hourly_{s}", lambda spark, d, sem=sem: rounded(timed_topk(tables.events(spark, d), sem, TimeWindow(3 * HOUR), HOUR), sem), sql.answer(sql.timed("events", 3, 1), s, K, TAU))
     add("sw_keyed_priority_member", lambda spark, d: rounded(sliding_topk(tables.orders(spark, d, "o_orderpriority", True), MostProbableK(K), RowWindow(WINDOW), "segment_queue", STEP), MostProbableK(K)), sql.answer(sql.rowed("orders_by_priority", WINDOW, STEP), "member", K))
     add("sw_changes_member", lambda spark, d: changes(sliding_topk(tables.events(spark, d), MostProbableK(3), RowWindow(50), "buffered_segments", 10)), f"""
         with answers as ({sql.answer(sql.rowed('events', 50, 10), 'member', 3)}),
@@ -129,7 +129,7 @@ def state_queries() -> None:
 STREAMS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "synth": tables.lineitem_synth,
     "real": tables.events,
-    "real_resampled": tables.events_resampled,
+    "real_resampled": lambda spark, d: tables.events_resampled(spark, d, 2),
 }
 EXPERIMENT_METHODS = ("full_window", "set_queue", "delta_queue", "segment_queue", "buffered_segments")
 KS, WS = (2, 5, 10), (100, 300, 1000)
@@ -161,7 +161,7 @@ def published(stream: Callable[[SparkSession, str], DataFrame], vary: str) -> Qu
     """Space, ratio to the whole window's, and work and microseconds a row at the published setting.
 
     With n rows, k is 20 for windows of n/1000 to n/10 and 5 to 50 for windows of n/10: at sf0.1, 1,000,000 rows and windows of up
-    to 100,000.  The queues of sets, which take milliseconds a row, run where windows and k are small.
+    to 100,000.  Unbuffered segments run where windows are small, and the queues of sets, which take milliseconds a row, not at all.
     """
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -169,7 +169,7 @@ def published(stream: Callable[[SparkSession, str], DataFrame], vary: str) -> Qu
         n = rows.count()
         out = None
         for k, w in [(k, n // 10) for k in (5, 10, 20, 50)] if vary == "k" else [(20, n // part) for part in (1000, 100, 20, 10)]:
-            names = ["full_window", "buffered_segments"] + ["segment_queue"] * (w <= 1000) + ["set_queue", "delta_queue"] * (w <= 100)
+            names = ["full_window", "buffered_segments"] + ["segment_queue"] * (w <= 100)
             for m in names:
                 sem, size = MostProbableK(k), max(4 * w, 4000)
                 space = state_metrics(rows, sem, RowWindow(w), m, max(100, n // 100), size).agg(F.avg("space_bytes").alias("mean_bytes"), F.max("space_bytes").alias("max_bytes"))
