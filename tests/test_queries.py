@@ -10,16 +10,16 @@ import pytest
 from pyspark.sql import functions as F
 
 from tests.conftest import SF
-from worldtop.model import RowWindow, TimeWindow, UncertainSpec, quarantine
+from worldtop.model import RowWindow, TimeWindow, Unbounded, UncertainSpec, quarantine
 from worldtop.operators.sliding import sliding_topk, timed_topk
 from worldtop.operators.static import prefix_topk, topk
 from worldtop.plans.choose import choose_method
-from worldtop.queries import methods, operators
+from worldtop.queries import methods, operators, oracle
 from worldtop.semantics import MostProbableK, semantics
 from worldtop.sources import tables
 from worldtop.sources.shared import shared_folder
 from worldtop.sources.streams import dense_seq, replay, synthetic
-from worldtop.streaming.processor import distinct_stream, run_batches, run_once, topk_stream, use_rocksdb
+from worldtop.streaming.processor import distinct_stream, late_rows, run_batches, run_once, timed_stream, topk_stream, use_rocksdb
 
 ORACLES = methods.ORACLES | operators.ORACLES
 QUERIES = methods.QUERIES | operators.QUERIES
@@ -200,3 +200,58 @@ def test_streams_without_repeats_into_batches(spark):
     for r in answers:
         got.setdefault(r["window_end"], []).append(r["seq"])
     assert set(got) <= set(by_end) and all(got[e] == by_end[e] for e in got) and 20 in got
+
+
+def counted(rows):
+    return Counter((r["stream_key"], r["window_end"], r["seq"], r[2]) for r in rows)
+
+
+@pytest.mark.parametrize("name", methods.SEMANTICS)
+def test_slices_of_streams_that_only_grow(spark, name):
+    """Sets before a slice stand for all rows before it, also where a stream of hopeless rows has none."""
+    few = tables.events_by_type(spark, SF).where("seq <= 150")
+    hopeless = spark.range(1, 61).selectExpr("cast(null as string) as stream_key", "id as seq", "cast(null as timestamp) as ts", "cast(id * 37 % 61 as double) as score", "1e-3 as prob")
+    rows, sem = few.unionByName(hopeless), semantics(name, 3)
+    want = sliding_topk(rows, sem, Unbounded(), "insert_only", 10, emit_partial=True)
+    got = sliding_topk(rows, sem, Unbounded(), "insert_only", 10, 17, emit_partial=True)
+    assert counted(got.collect()) == counted(want.collect())
+
+
+def folder_stream(spark, rows, folder, files=1):
+    return replay(spark, f"{folder}/in", rows.schema.simpleString()[7:-1].replace(":", " "), files)
+
+
+def test_late_and_early_rows(spark):
+    """Every second position comes first, over several pieces of state; then the rest, and some again."""
+    use_rocksdb(spark)
+    folder, sem = shared_folder(spark), semantics("member", 3)
+    rows = tables.scaled(spark, SF, 3).where("seq <= 2500")
+    for part in ("seq % 2 = 0", "seq % 2 = 1", "seq in (7, 1024, 2500)"):
+        rows.where(part).coalesce(1).write.mode("append").parquet(f"{folder}/in")
+        got = run_once(topk_stream(folder_stream(spark, rows, folder), sem, RowWindow(30), "segment_queue", 100), folder)
+        late = run_once(late_rows(folder_stream(spark, rows, folder)), f"{folder}/late")
+        assert part != "seq % 2 = 0" or got.count() == 0
+    assert counted(got.collect()) == counted(sliding_topk(rows, sem, RowWindow(30), "recompute", 100).collect())
+    assert sorted(r["seq"] for r in late.collect()) == [7, 1024, 2500]
+
+
+def test_timed_streams_answer_as_time_passes(spark):
+    """As in batch, also at ticks without rows; the run is stopped in between, and a far row of another stream ends it."""
+    use_rocksdb(spark)
+    folder, sem, hour = shared_folder(spark), semantics("member", 2), methods.HOUR
+    rows = tables.events_gapped(spark, SF).where("seq <= 700")
+    far = rows.limit(1).selectExpr("'far' as stream_key", "seq", "ts + interval 900 days as ts", "score", "prob")
+    for part in (rows.where("seq <= 400"), rows.where("seq > 400"), far):
+        part.coalesce(1).write.mode("append").parquet(f"{folder}/in")
+        got = run_once(timed_stream(folder_stream(spark, rows, folder), sem, TimeWindow(5 * hour), hour, "1 hour"), folder)
+    want = timed_topk(rows, sem, TimeWindow(5 * hour), hour)
+    assert counted(got.where("stream_key = 'all'").collect()) == counted(want.collect())
+
+
+def test_sql_that_reads_the_best_rows_says_when_they_do_not_suffice():
+    con = duckdb.connect()
+    con.execute("create view events as select i as event_id, timestamp '2024-01-01' as ts, i::double as value, 'view' as event_type from range(300) t(i)")
+    for name in methods.SEMANTICS:
+        assert con.execute(oracle.static("events", name, 2)).fetchall()
+        with pytest.raises(duckdb.Error, match="beyond the best"):
+            con.execute(oracle.static("events", name, 2).replace("then 0.5::double", "then 0.0001::double")).fetchall()

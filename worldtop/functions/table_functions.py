@@ -9,6 +9,7 @@ from pyspark.sql.functions import AnalyzeArgument, AnalyzeResult
 from pyspark.sql import types as T
 
 from worldtop.model import RowWindow
+from worldtop.operators.static import compact_set
 from worldtop.semantics import semantics
 from worldtop.synopsis import synopsis
 
@@ -43,14 +44,14 @@ def register(spark: SparkSession) -> None:
 
 
 def topk_udaf(rows: DataFrame, k: int) -> DataFrame:
-    """stream_key and the seqs of the k most probable members, by a grouped aggregate function."""
+    """stream_key and the seqs of the k most probable members, by a grouped aggregate function over each stream's compact set."""
 
     @F.pandas_udf("array<long>")
     def members(seq: pd.Series, score: pd.Series, prob: pd.Series) -> list:
         found = semantics("member", k).answer(sorted(zip((-score).tolist(), seq.tolist(), prob.tolist(), [0] * len(seq), strict=True)))
         return [row[1] for _, row, _ in found]
 
-    return rows.groupBy("stream_key").agg(members("seq", "score", "prob").alias("seqs"))
+    return compact_set(rows, semantics("member", k)).groupBy("stream_key").agg(members("seq", "score", "prob").alias("seqs"))
 
 
 @F.pandas_udf(T.DoubleType())

@@ -1,7 +1,7 @@
 """Answers and state of sliding windows over batch tables.
 
 A stream is cut into slices of positions (or of time); each slice also gets the rows before it that its
-first window reaches back to.  Slices are sorted by position and run through one kernel each, so that memory is
+first window reaches back to, or, where nothing ever leaves, the compact set of all before it.  Slices are sorted by position and run through one kernel each, so that memory is
 the synopsis's and a long stream uses the whole cluster.
 """
 
@@ -15,20 +15,21 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from worldtop.compact import CompactSet, build, merge
 from worldtop.model import RowWindow, TimeWindow, Unbounded, Window
-from worldtop.operators.static import ANSWERS, answer_columns, answer_schema
+from worldtop.operators.static import ANSWERS, answer_columns, answer_schema, grouped_sets
 from worldtop.plans.choose import choose_method
 from worldtop.semantics import Semantics
 from worldtop.synopsis import synopsis
 
+#: Positions in a slice of a stream whose rows never leave.
+UNBOUNDED_SLICE = 100_000
 METRICS = ("rows_stored", "cells", "space_bytes", "sets")
 COUNTERS = ("rows", "nanos", "builds", "cells_computed", "touched", "merges", "collapses", "flushes", "rebuilds", "doublings", "halvings", "switches")
 
 
 def sliced(rows: DataFrame, window: Window, size: int) -> DataFrame:
     """Canonical rows with `slice` and `own` (false for a slice's warm-up rows); size: rows, or microseconds."""
-    if isinstance(window, Unbounded):
-        return rows.withColumns({"slice": F.lit(0).cast("long"), "own": F.lit(True)})
     at = F.unix_micros("ts") if isinstance(window, TimeWindow) else F.col("seq") - 1
     reach = window.micros if isinstance(window, TimeWindow) else window.rows - 1
     first = F.expr("cast(floor(at_ / size_) as long)")
@@ -38,6 +39,32 @@ def sliced(rows: DataFrame, window: Window, size: int) -> DataFrame:
     return spread.withColumn("own", F.col("slice") == F.col("home_")).drop("at_", "size_", "home_")
 
 
+def prefixed(rows: DataFrame, sem: Semantics, size: int) -> DataFrame:
+    """Canonical rows with `slice` and `own`; each slice is headed by the compact set of all rows before it, which stands for them.
+
+    Slices are reduced to their compact sets first; one task then merges a stream's sets in order, so it sees only those.
+    """
+    cut = rows.withColumn("slice", F.expr(f"cast(floor((seq - 1) / {size}) as long)"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        key, before, own, admitted = None, build((), sem), [], False
+        for batch in batches:
+            out = []
+            for stream, piece, full, seq, score, prob in zip(*(batch[c].to_pylist() for c in ("stream_key", "slice", "admitted", "seq", "score", "prob")), strict=True):
+                if (stream, piece) != key:
+                    merged = merge(before, CompactSet(tuple(sorted(own)), admitted, 0), sem)
+                    before = merged if key and key[0] == stream else build((), sem)
+                    key, own, admitted = (stream, piece), [], full
+                    out += [(stream, piece, r[1], -r[0], r[2]) for r in before.rows]
+                own.append((-score, seq, prob, 0))
+            kinds = (pa.string(), pa.int64(), pa.int64(), pa.float64(), pa.float64())
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(list(zip(*out, strict=True)) or [()] * 5, kinds, strict=True)], names=["stream_key", "slice", "seq", "score", "prob"])
+
+    sets = grouped_sets(cut, sem, "slice").repartition("stream_key").sortWithinPartitions("stream_key", "slice", "seq")
+    heads = sets.mapInArrow(run, "stream_key string, slice long, seq long, score double, prob double")
+    return cut.withColumn("own", F.lit(True)).unionByName(heads.withColumns({"own": F.lit(False), "ts": F.lit(None).cast("timestamp")}))
+
+
 def runs(rows: DataFrame, sem: Semantics, window: Window, method: str, slice_size: int, due, emit, schema: str, ticks: int | None = None) -> DataFrame:
     """Run a kernel over each slice; emit(state, end) gives rows where due(row) says so, or at every tick."""
 
@@ -84,7 +111,8 @@ def runs(rows: DataFrame, sem: Semantics, window: Window, method: str, slice_siz
         columns = list(zip(*out, strict=True)) or [()] * len(fields)
         return pa.RecordBatch.from_arrays([pa.array(c, kinds[k]) for c, (_, k) in zip(columns, fields, strict=True)], names=names)
 
-    placed = sliced(rows, window, slice_size).repartition("stream_key", "slice").sortWithinPartitions("stream_key", "slice", "seq")
+    spread = prefixed(rows, sem, slice_size) if isinstance(window, Unbounded) else sliced(rows, window, slice_size)
+    placed = spread.repartition("stream_key", "slice").sortWithinPartitions("stream_key", "slice", "seq")
     micros = F.coalesce(F.unix_micros("ts"), F.lit(0)).alias("micros")
     return placed.select("stream_key", "slice", "own", "seq", micros, "score", "prob").mapInArrow(run, schema)
 
@@ -92,7 +120,7 @@ def runs(rows: DataFrame, sem: Semantics, window: Window, method: str, slice_siz
 def slice_size(window: Window, slice_rows: int | None) -> int:
     if isinstance(window, TimeWindow):
         return slice_rows or window.micros * 4
-    return slice_rows or (max(10 * window.rows, 2_000) if isinstance(window, RowWindow) else 1)
+    return slice_rows or (max(10 * window.rows, 2_000) if isinstance(window, RowWindow) else UNBOUNDED_SLICE)
 
 
 def sliding_topk(rows: DataFrame, sem: Semantics, window: Window, method: str = "auto", step: int = 1, slice_rows: int | None = None, emit_partial: bool = False) -> DataFrame:

@@ -122,6 +122,13 @@ def compact_set(rows: DataFrame, sem: Semantics) -> DataFrame:
     return merged(first.withColumn("part", F.lit(0)), sem).drop("part")
 
 
+def grouped_sets(rows: DataFrame, sem: Semantics, group: str) -> DataFrame:
+    """stream_key, group, admitted, seq, score, prob: the compact set of each stream's rows of each group, a column of longs."""
+    named = rows.withColumn("stream_key", F.concat_ws(":", F.col(group).cast("string"), "stream_key"))
+    stream = F.expr("if(locate(':', stream_key) > 0, substring(stream_key, locate(':', stream_key) + 1), null)")
+    return compact_set(named, sem).select(stream.alias("stream_key"), F.substring_index("stream_key", ":", 1).cast("long").alias(group), "admitted", "seq", "score", "prob")
+
+
 def topk(rows: DataFrame, sem: Semantics) -> DataFrame:
     """The answer for each stream of canonical rows; see FIXTURES for its columns.
 
@@ -172,4 +179,4 @@ def with_payload(answers: DataFrame, payload: DataFrame, on: str = "seq") -> Dat
     return payload.join(F.broadcast(answers), on)
 
 
-__all__ = ["answer_columns", "answer_schema", "compact_set", "compact_sizes", "merge", "partial_sets", "prefix_topk", "topk", "with_payload"]
+__all__ = ["answer_columns", "answer_schema", "compact_set", "compact_sizes", "grouped_sets", "merge", "partial_sets", "prefix_topk", "topk", "with_payload"]

@@ -7,7 +7,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from worldtop.functions.table_functions import recency_prob, register, topk_udaf
-from worldtop.model import RowWindow
+from worldtop.model import RowWindow, TimeWindow
 from worldtop.operators.joins import asof, band
 from worldtop.operators.sliding import sliding_topk, state_metrics
 from worldtop.operators.static import topk, with_payload
@@ -18,7 +18,7 @@ from worldtop.sources import tables
 from worldtop.sources.shared import shared_folder
 from worldtop.sources.streams import replay
 from worldtop.streaming.panes import hopping_topk
-from worldtop.streaming.processor import run_once, topk_stream, use_rocksdb
+from worldtop.streaming.processor import run_once, timed_stream, topk_stream, use_rocksdb
 
 QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
@@ -184,10 +184,7 @@ def op_except_semantics(spark: SparkSession, d: str) -> DataFrame:
     return answers(spark, d, ThresholdK(K, TAU)).select("window_end", "seq").subtract(answers(spark, d).select("window_end", "seq"))
 
 
-JSON_VIEW = """select 'all' as key, 0 as window_end, event_id + 1 as seq, value as score, ((props::json->>'k')::bigint + 1) / 101.0::double as prob from events"""
-
-
-@query(f"select * exclude (window_end) from ({sql.answer(f'select * from (select *, row_number() over (order by score desc, seq) as place_ from ({JSON_VIEW}) where prob > 0 and prob <= 1) where place_ <= 300', 'member', K)})")
+@query(sql.static("events_json", "member", K, best=300))
 def op_json_prob(spark: SparkSession, d: str) -> DataFrame:
     """Probabilities out of the JSON column."""
     k = F.from_json("props", "k long")["k"]
@@ -260,14 +257,18 @@ def op_percentile(spark: SparkSession, d: str) -> DataFrame:
     return tables.table(spark, d, "events").groupBy("event_type").agg((F.approx_count_distinct("user_id") > 0).alias("any_users"), F.expr("percentile_disc(0.5) within group (order by value)").alias("median"))
 
 
-def stream(sem, spark: SparkSession, d: str, files: int = 3, **more) -> DataFrame:
-    """Replay events as files of a stream, and read what it answered."""
+def replayed(spark: SparkSession, d: str, folder: str, files: int) -> DataFrame:
+    """Events as files of a stream."""
     use_rocksdb(spark)
-    folder = shared_folder(spark)
     tables.table(spark, d, "events").repartitionByRange(4, "event_id").write.parquet(f"{folder}/in")
     raw = replay(spark, f"{folder}/in", tables.SCHEMAS["events"], files)
-    rows = tables.UncertainSpec("event_id + 1", "value", F.element_at(F.create_map(*[F.lit(x) for p in tables.EVENT_CLASSES.items() for x in p]), F.col("event_type")), F.col("ts").cast("timestamp")).apply(raw)
-    return rounded(run_once(topk_stream(rows, sem, **({"window": RowWindow(WINDOW), "step": STEP} | more)), folder), sem)
+    return tables.UncertainSpec("event_id + 1", "value", F.element_at(F.create_map(*[F.lit(x) for p in tables.EVENT_CLASSES.items() for x in p]), F.col("event_type")), F.col("ts").cast("timestamp")).apply(raw)
+
+
+def stream(sem, spark: SparkSession, d: str, files: int) -> DataFrame:
+    """What a stream of events answered."""
+    folder = shared_folder(spark)
+    return rounded(run_once(topk_stream(replayed(spark, d, folder, files), sem, RowWindow(WINDOW), step=STEP), folder), sem)
 
 
 for _s in SEMANTICS:
@@ -275,6 +276,15 @@ for _s in SEMANTICS:
     ORACLES[f"stream_{_s}"] = sql.answer(sql.rowed("events", WINDOW, STEP), _s, K, TAU)
 
 
+@query(f"select * from ({sql.answer(sql.timed('events', 3, 1), 'member', K)}) where window_end < (select epoch_us(max(ts)) // {HOUR} * {HOUR} from events)")
+def stream_timed_member(spark: SparkSession, d: str) -> DataFrame:
+    """Hourly answers of the last three hours, by event-time timers; those before the last full hour, as that may wait for more rows."""
+    folder = shared_folder(spark)
+    found = run_once(timed_stream(replayed(spark, d, folder, 100), MEMBER, TimeWindow(3 * HOUR), HOUR, "0 seconds"), folder)
+    last = tables.table(spark, d, "events").agg((F.floor(F.unix_micros(F.max("ts").cast("timestamp")) / HOUR) * HOUR).alias("last"))
+    return rounded(found.join(F.broadcast(last)).where("window_end < last").drop("last"), MEMBER)  # last is one line
+
+
 @query(f"select key as stream_key, position as place, seq, score, chance from (select a.stream_key as key, position, seq, score, prob_topk as chance from ({sql.answer(f'select key, 0 as window_end, seq, score, prob from (select *, max(seq) over (partition by key) as top from ({sql.VIEWS['events_by_type']})) where seq > top - 100', 'member', K)}) a)")
 def udtf_topk(spark: SparkSession, d: str) -> DataFrame:
     """The table function over SQL: each stream's last 100 rows."""

@@ -32,6 +32,7 @@ VIEWS = {
     "orders_by_priority": f"select o_orderpriority as key, row_number() over (partition by o_orderpriority order by o_orderdate, o_orderkey) as seq, o_orderdate as ts, o_totalprice as score, {prob('o_orderkey')} as prob from orders",
     "lineitem": f"""select 'all' as key, seq, null::timestamp as ts, (count(*) over () + 1 - row_number() over (order by {place('seq')}, seq))::double as score, {prob('seq')} as prob
         from (select row_number() over (order by {LINEITEM}) as seq from lineitem)""",
+    "events_json": "select * from (select 'all' as key, event_id + 1 as seq, ts, value as score, ((props::json->>'k')::bigint + 1) / 101.0::double as prob from events) where prob > 0 and prob <= 1",
     "documents": """select 'all' as key, doc_id as seq, null::timestamp as ts, n_chars::double as score,
         case when quality = 1 then case when toxic = 1 then 0.5::double else 0.8::double end when quality = 0 then case when toxic = 1 then 0.3::double else 0.4::double end else 0.6::double end as prob
         from documents left join labels using (doc_id)""",
@@ -57,7 +58,7 @@ def timed(view: str, hours: int, every_hours: int) -> str:
 
 
 def whole(view: str, best: int = 200) -> str:
-    """The best rows of each stream; compact sets are rank prefixes, and all are far shorter."""
+    """The best rows of each stream."""
     return f"select * from (select key, 0 as window_end, seq, score, prob, row_number() over (partition by key order by score desc, seq) as place_ from ({VIEWS[view]})) where place_ <= {best}"
 
 
@@ -101,8 +102,19 @@ def answer(rows: str, semantics: str, k: int, tau: float = 0.3) -> str:
         from prefixes p join best on p.key = best.key and p.window_end = best.window_end and p.d = best.d where chosen and weight > -1e299"""
 
 
-def static(view: str, semantics: str, k: int, tau: float = 0.3) -> str:
-    return f"select * exclude (window_end) from ({answer(whole(view), semantics, k, tau)})"
+def static(view: str, semantics: str, k: int, tau: float = 0.3, best: int = 200) -> str:
+    """The answer of each stream from its best rows, which fails where a row beyond them might belong to it.
+
+    Such a row is among the k best, at one rank or in a vector with at most the chance that fewer than k rows above it
+    exist, which is the room after the best rows; so it cannot belong to the answer once all answered chances are over that.
+    """
+    column, read = {"member": "prob_topk", "threshold": "prob_topk", "rank_winner": "prob_rank", "vector": "prob_vector"}[semantics], 60 if semantics == "vector" else best
+    least = str(tau) if semantics == "threshold" else f"(select min({column}) from found f where f.stream_key is not distinct from p.key)"
+    return f"""with found as (select *, true as found_ from ({answer(whole(view, best), semantics, k, tau)})),
+        ends as (select key, min(room) as room from ({walk(whole(view, read), k)} select key, room from rooms) group by key),
+        proof as (select key, room, n from ends join (select key, count(*) as n from ({VIEWS[view]}) group by key) using (key))
+        select f.* exclude (window_end, found_) from proof p left join found f on f.stream_key is not distinct from p.key
+        where case when p.n <= {read} or p.room < {least} then f.found_ else error('rows beyond the best might belong to the answer') end"""
 
 
 def admitted_at(k: int) -> str:

@@ -16,8 +16,12 @@ def local_folder() -> str:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a local one where it is unset."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or local_folder()
+    """A folder that driver and executors share, in spark.checkpoint.dir; a local one where that is unset and Spark runs on this machine alone."""
+    root = spark.conf.get("spark.checkpoint.dir", None)
+    if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that the cluster shares")
+        root = local_folder()
     return f"{root.rstrip('/')}/worldtop-{uuid.uuid4().hex}"
 
 

@@ -7,28 +7,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from worldtop.compact import build
-from worldtop.operators.static import ANSWERS, answer_columns, answer_schema, tuples
+from worldtop.operators.static import ANSWERS, answer_columns, answer_schema, grouped_sets, tuples
 from worldtop.semantics import Semantics
 
 
 def pane_sets(rows: DataFrame, sem: Semantics, pane_micros: int) -> DataFrame:
-    """stream_key, pane (number), seq, score, prob: the compact set of each tumbling pane."""
-    keyed = rows.withColumn("pane", F.floor(F.unix_micros("ts") / F.lit(pane_micros)).cast("long"))
-
-    def run(table: pa.Table) -> pa.Table:
-        made = build(sorted(tuples(table)), sem)
-        n = len(made.rows)
-        return pa.table(
-            {
-                "stream_key": pa.array([table["stream_key"][0].as_py()] * n, pa.string()),
-                "pane": pa.array([table["pane"][0].as_py()] * n, pa.int64()),
-                "seq": pa.array([r[1] for r in made.rows], pa.int64()),
-                "score": pa.array([-r[0] for r in made.rows], pa.float64()),
-                "prob": pa.array([r[2] for r in made.rows], pa.float64()),
-            }
-        )
-
-    return keyed.select("stream_key", "pane", "seq", "score", "prob").groupBy("stream_key", "pane").applyInArrow(run, "stream_key string, pane long, seq long, score double, prob double")
+    """stream_key, pane (number), seq, score, prob: the compact set of each tumbling pane, merged from those of partitions."""
+    keyed = rows.withColumn("pane", F.floor(F.unix_micros("ts") / F.lit(pane_micros)).cast("long")).where("pane is not null")
+    return grouped_sets(keyed, sem, "pane").drop("admitted")
 
 
 def hopping_topk(rows: DataFrame, sem: Semantics, pane_micros: int, panes: int) -> DataFrame:
