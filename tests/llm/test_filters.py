@@ -270,3 +270,28 @@ def test_html_odd(spark):
     assert [r["n_chars"] for r in got] == [len(r["text"]) for r in got]
     assert got[0]["text"] == got[6]["text"] == "" and got[9]["n_chars"] == 249_999
     assert html_text.extract_pages(frame.limit(0)).count() == 0
+
+
+def test_copies_of_a_toxic_text_are_no_evidence(spark):
+    """Words that only a toxic text and its changed copies share are left alone, as a word that different texts hold explains them."""
+    rnd = random.Random(5)
+    words = ["".join(rnd.choice("bdfgklmnprt") + rnd.choice("aeiou") for _ in range(4)) for _ in range(400)]
+    text = lambda n: [rnd.choice(words) for _ in range(n)]
+    base = text(30)
+    base[5], base[10], base[20] = "vulgron", "quixowa", "zyxomat"
+    rows = []
+    for i in range(60):
+        copy = [rnd.choice(words) if rnd.random() < 0.05 and w not in ("vulgron", "quixowa", "zyxomat") else w for w in base]
+        rows += [(" ".join(copy), 1), (" ".join([*text(12), "vulgron", *text(12)]), 1), *((" ".join(text(25)), 0) for _ in range(3))]
+    documents = spark.createDataFrame([(i, t) for i, (t, _) in enumerate(rows)], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, x) for i, (_, x) in enumerate(rows)], "doc_id long, toxic int")
+    lexicon, _, _ = toxicity.learn(documents, labels)
+    assert any("vulgron".startswith(e) for e in lexicon)
+    assert not any(w.startswith(e) for e in lexicon for w in ("quixowa", "zyxomat"))
+
+
+def test_independent_contexts(spark):
+    rows = spark.createDataFrame([("a foul b",), ("a foul b",), ("a foul c",), ("d foul b foul",), ("foul",), (None,)], "text string")
+    # (a, b) and (a, c) share a; (a, b) and (d, b) share b; the last two stand by themselves but for their missing word after.
+    got = {r["entry"]: r["n"] for r in toxicity.independent(rows, ["foul", "b ", "none"]).collect()}
+    assert got == {"foul": int(1 / 2 + 1 / 2 + 1 / 2 + 1 / 2 + 1 / 2), "b ": 1}

@@ -2,7 +2,7 @@
 
 Folding lower-cases, maps homoglyphs to Latin letters and digit or sign substitutions inside words back to
 letters.  The lexicon is learned: the shortest word beginnings, and whole words of up to three letters, that
-labelled toxic documents hold significantly more often than clean ones, weighted by log odds.  Exception phrases, learned from clean labelled documents or
+labelled toxic documents hold significantly more often than clean ones, and in independent contexts, weighted by log odds.  Exception phrases, learned from clean labelled documents or
 given, cover their words' matches.  A document's weight is divided by the logarithm of its word count.
 """
 
@@ -15,6 +15,7 @@ from collections.abc import Iterator
 
 import ahocorasick
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -23,8 +24,10 @@ from worldtop.llm.shared import Workspace, crc_mod, maybe_broadcast
 #: Significant beginnings and usual phrases that a model may hold, some 100 MB; with more, learning fails instead of leaving some out.
 MOST_ENTRIES = 1_000_000
 SHORTEST, LONGEST = 4, 10
-#: Entries need this many toxic documents, however many there are, this log odds, and this log-likelihood ratio (by chance once in some 200,000).
-MIN_COUNT, MIN_LOG_ODDS, MIN_RATIO = 5, 2.5, 20.0
+#: Entries need this many toxic documents, however many there are, and this log odds.
+MIN_COUNT, MIN_LOG_ODDS = 5, 2.5
+#: Chance that any of the entries tested is admitted although toxic and clean documents hold it alike.
+CHANCE = 0.05
 #: Log odds that a longer entry must have over a shorter one of its beginnings.
 GAIN = 0.5
 
@@ -110,21 +113,89 @@ def log_odds(a: int, na: int, b: int, nb: int) -> float:
     return math.log((a + 0.5) / (na + 1)) - math.log((b + 0.5) / (nb + 1))
 
 
-def significant(toxic: DataFrame, clean: DataFrame, bad: int, good: int) -> DataFrame:
-    """(entry, n, against, ratio): entries over all three least values, with their counts in toxic and clean texts."""
-    a, b = F.col("n"), F.col("against")
-    both = counted(toxic).where(a >= MIN_COUNT).join(counted(clean).withColumnRenamed("n", "against"), "entry", "left").fillna(0, ["against"])
-    share = bad / max(1, bad + good)
+def least_ratio(tested: int) -> float:
+    """Log-likelihood ratio that, by chance, any of so many entries exceeds with at most CHANCE."""
+    return 2 * math.log(max(1, tested) / CHANCE)
+
+
+def evident(both: DataFrame, bad: int, good: int, least: float) -> DataFrame:
+    """The entries, with their counts n in toxic texts and against in clean ones, over all least values."""
+    a, b, share = F.col("n"), F.col("against"), bad / max(1, bad + good)
     ratio = 2 * (a * F.log(a / ((a + b) * share)) + F.when(b > 0, b * F.log(b / ((a + b) * (1 - share)))).otherwise(0.0))
     odds = F.log((a + 0.5) / (bad + 1)) - F.log((b + 0.5) / (good + 1))
-    return both.withColumn("ratio", ratio).where((odds >= MIN_LOG_ODDS) & (F.col("ratio") >= MIN_RATIO))
+    return both.where((a >= MIN_COUNT) & (odds >= MIN_LOG_ODDS) & (ratio >= least))
+
+
+def against(toxic: DataFrame, clean: DataFrame) -> DataFrame:
+    return toxic.join(clean.withColumnRenamed("n", "against"), "entry", "left").fillna(0, ["against"])
+
+
+def independent(rows: DataFrame, entries: list[str]) -> DataFrame:
+    """(entry, n): in how many independent contexts each entry occurs, so that copies of a text, also changed ones, are no evidence.
+
+    A context is the word before and the word after.  Contexts share in their words: each counts for one over the number of
+    contexts that have the same word before, or after, whichever are more.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        automaton = ahocorasick.Automaton()
+        for entry in entries:
+            automaton.add_word(f" {entry}", entry)
+        automaton.make_automaton()
+        for batch in batches:
+            found = set()
+            for text in batch["text"]:
+                folded = fold(text.as_py())
+                for end, entry in automaton.iter(folded):
+                    start = end - len(entry)
+                    after = folded.find(" ", start + 1) + 1
+                    found.add((entry, folded[folded.rfind(" ", 0, start) + 1 : start], folded[after : folded.find(" ", after)]))
+            columns = list(zip(*found, strict=True)) or [()] * 3
+            sides = [pa.array([xxhash.xxh64_intdigest(w.encode("utf-8", "surrogatepass")) - 2**63 for w in words], pa.int64()) for words in columns[1:]]
+            yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.string()), *sides], names=["entry", "before", "after"])
+
+    contexts = rows.select("text").mapInArrow(run, "entry string, before long, after long").distinct()
+    shared = contexts
+    for side in ("before", "after"):
+        shared = shared.join(contexts.groupBy("entry", side).agg(F.count("*").alias(f"of_{side}")), ["entry", side])
+    return shared.groupBy("entry").agg(F.floor(F.sum(1 / F.greatest("of_before", "of_after")) + 1e-9).cast("long").alias("n"))
+
+
+def unexplained(rows: DataFrame, entries: set[str]) -> DataFrame:
+    """The texts in which none of the entries occurs."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        matcher = Matcher(dict.fromkeys(entries, 1.0), [])
+        for batch in batches:
+            yield batch.filter(pa.array([not matcher.hits(fold(t.as_py())) for t in batch["text"]], pa.bool_()))
+
+    return rows.select("text").mapInArrow(run, "text string")
+
+
+def significant(toxic: DataFrame, clean: DataFrame, bad: int, good: int, work: Workspace) -> list:
+    """(entry, n, against): entries over all least values, by the documents that hold them and by their independent contexts.
+
+    Entries without the latter are admitted if enough toxic documents hold none of those that have them, and so have no other explanation.
+    The more entries are tested, the higher the ratio they need, as texts of a large vocabulary share rare words by chance.
+    """
+    both = work.keep(against(counted(toxic).where(F.col("n") >= MIN_COUNT), counted(clean)), "tested")
+    least = least_ratio(both.count())
+    first = few_enough(evident(both, bad, good, least), "significant beginnings")
+    if not first:
+        return []
+    names = [r["entry"] for r in first]
+    contexts = work.keep(against(independent(toxic, names), independent(clean, names)), "contexts")
+    kept = {r["entry"] for r in few_enough(evident(contexts, bad, good, least).select("entry"), "significant beginnings")}
+    rest = counted(unexplained(toxic, kept)).where(F.col("n") >= MIN_COUNT).join(both.select("entry", "against"), "entry")
+    kept |= {r["entry"] for r in few_enough(evident(rest, bad, good, least).select("entry"), "significant beginnings")}
+    return [r for r in first if r["entry"] in kept]
 
 
 def few_enough(rows: DataFrame, what: str) -> list:
     """The rows of a model, brought to the driver if there are at most MOST_ENTRIES."""
     out = rows.limit(MOST_ENTRIES + 1).collect()
     if len(out) > MOST_ENTRIES:
-        raise ValueError(f"more than {MOST_ENTRIES} {what}; raise MIN_RATIO or MIN_COUNT")
+        raise ValueError(f"more than {MOST_ENTRIES} {what}; raise MIN_COUNT or MIN_LOG_ODDS")
     return out
 
 
@@ -164,12 +235,12 @@ def learn(documents: DataFrame, labels: DataFrame) -> tuple[dict[str, float], li
     sizes = {r["label"]: r["n"] for r in rows.groupBy("label").agg(F.count("*").alias("n")).collect()}
     bad, good = sizes.get(1, 0), sizes.get(0, 0)
     toxic, clean = rows.where("label = 1"), rows.where("label = 0")
-    first = few_enough(significant(toxic, clean, bad, good), "significant beginnings")
+    first = significant(toxic, clean, bad, good, work)
     frequent = {r["entry"]: r["n"] for r in first}
-    against = {r["entry"]: r["against"] for r in first}
+    opposed = {r["entry"]: r["against"] for r in first}
     lexicon: dict[str, float] = {}
     for entry in sorted(frequent, key=lambda e: (len(e), -frequent[e], e)):
-        weight = log_odds(frequent[entry], bad, against[entry], good)
+        weight = log_odds(frequent[entry], bad, opposed[entry], good)
         if weight >= max((lexicon[entry[:n]] + GAIN for n in range(SHORTEST, len(entry)) if entry[:n] in lexicon), default=0.0):
             lexicon[entry] = weight
     lexicon = {longest_alike(e, frequent): w for e, w in lexicon.items()}
@@ -187,7 +258,7 @@ def learn(documents: DataFrame, labels: DataFrame) -> tuple[dict[str, float], li
             yield pa.RecordBatch.from_arrays([pa.array(bins, pa.int64()), batch["label"]], names=["bin", "label"])
 
     spread = rows.select("text", "label").mapInArrow(run, "bin long, label int").groupBy(F.least("bin", F.lit(10_000)).alias("bin")).agg(F.sum("label").alias("bad"), F.count("*").alias("n")).orderBy("bin").collect()
-    work.drop("labels", "rows")
+    work.drop("labels", "rows", "tested", "contexts")
     return lexicon, exceptions, threshold([(r["bin"], r["bad"], r["n"] - r["bad"]) for r in spread])
 
 
