@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from worldtop.llm import html_text, language, quality, toxicity, url_filter
 from worldtop.llm.queries import URL_RULES
+from worldtop.llm.shared import Workspace
 
 SF = "/root/testdata/sf0.01"
 ODD = "doc_id long, text string, lang string, source string, n_chars long, score double, held_out string, hash long, label string"
@@ -293,5 +294,5 @@ def test_copies_of_a_toxic_text_are_no_evidence(spark):
 def test_independent_contexts(spark):
     rows = spark.createDataFrame([("a foul b",), ("a foul b",), ("a foul c",), ("d foul b foul",), ("foul",), (None,)], "text string")
     # (a, b) and (a, c) share a; (a, b) and (d, b) share b; the last two stand by themselves but for their missing word after.
-    got = {r["entry"]: r["n"] for r in toxicity.independent(rows, ["foul", "b ", "none"]).collect()}
+    got = {r["entry"]: r["n"] for r in toxicity.independent(rows, ["foul", "b ", "none"], Workspace(spark, "contexts"), "around").collect()}
     assert got == {"foul": int(1 / 2 + 1 / 2 + 1 / 2 + 1 / 2 + 1 / 2), "b ": 1}

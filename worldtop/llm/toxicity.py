@@ -130,7 +130,7 @@ def against(toxic: DataFrame, clean: DataFrame) -> DataFrame:
     return toxic.join(clean.withColumnRenamed("n", "against"), "entry", "left").fillna(0, ["against"])
 
 
-def independent(rows: DataFrame, entries: list[str]) -> DataFrame:
+def independent(rows: DataFrame, entries: list[str], work: Workspace, name: str) -> DataFrame:
     """(entry, n): in how many independent contexts each entry occurs, so that copies of a text, also changed ones, are no evidence.
 
     A context is the word before and the word after.  Contexts share in their words: each counts for one over the number of
@@ -154,7 +154,7 @@ def independent(rows: DataFrame, entries: list[str]) -> DataFrame:
             sides = [pa.array([xxhash.xxh64_intdigest(w.encode("utf-8", "surrogatepass")) - 2**63 for w in words], pa.int64()) for words in columns[1:]]
             yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.string()), *sides], names=["entry", "before", "after"])
 
-    contexts = rows.select("text").mapInArrow(run, "entry string, before long, after long").distinct()
+    contexts = work.keep(rows.select("text").mapInArrow(run, "entry string, before long, after long").distinct(), name)
     shared = contexts
     for side in ("before", "after"):
         shared = shared.join(contexts.groupBy("entry", side).agg(F.count("*").alias(f"of_{side}")), ["entry", side])
@@ -184,7 +184,7 @@ def significant(toxic: DataFrame, clean: DataFrame, bad: int, good: int, work: W
     if not first:
         return []
     names = [r["entry"] for r in first]
-    contexts = work.keep(against(independent(toxic, names), independent(clean, names)), "contexts")
+    contexts = work.keep(against(independent(toxic, names, work, "around_toxic"), independent(clean, names, work, "around_clean")), "contexts")
     kept = {r["entry"] for r in few_enough(evident(contexts, bad, good, least).select("entry"), "significant beginnings")}
     rest = counted(unexplained(toxic, kept)).where(F.col("n") >= MIN_COUNT).join(both.select("entry", "against"), "entry")
     kept |= {r["entry"] for r in few_enough(evident(rest, bad, good, least).select("entry"), "significant beginnings")}
@@ -258,7 +258,7 @@ def learn(documents: DataFrame, labels: DataFrame) -> tuple[dict[str, float], li
             yield pa.RecordBatch.from_arrays([pa.array(bins, pa.int64()), batch["label"]], names=["bin", "label"])
 
     spread = rows.select("text", "label").mapInArrow(run, "bin long, label int").groupBy(F.least("bin", F.lit(10_000)).alias("bin")).agg(F.sum("label").alias("bad"), F.count("*").alias("n")).orderBy("bin").collect()
-    work.drop("labels", "rows", "tested", "contexts")
+    work.drop("labels", "rows", "tested", "around_toxic", "around_clean", "contexts")
     return lexicon, exceptions, threshold([(r["bin"], r["bad"], r["n"] - r["bad"]) for r in spread])
 
 
