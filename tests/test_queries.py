@@ -122,6 +122,16 @@ def test_plans_prune_and_push(spark):
     assert "SinglePartition" not in topk(tables.events(spark, SF), MostProbableK(3))._jdf.queryExecution().executedPlan().toString()
 
 
+@pytest.mark.parametrize("name", methods.SEMANTICS)
+def test_four_readings_come_from_the_events(spark, name):
+    """The four newest of the table, as the answer over them in Python; the rows were once literals."""
+    own = QUERIES[f"ex_four_readings_{name}"](spark, SF)
+    assert "FileScan parquet" in own._jdf.queryExecution().executedPlan().toString()
+    newest = tables.events(spark, SF).orderBy(F.desc("seq")).limit(4).collect()
+    want = semantics(name, 2).answer(sorted((-r["score"], r["seq"], r["prob"], 0) for r in newest))
+    assert sorted((r[1], r[2], r[4]) for r in own.collect()) == sorted((place, row[1] if row else None, round(chance, 6)) for place, row, chance in want)
+
+
 def test_choice_of_method():
     assert choose_method(100, 10) == "full_window"
     assert choose_method(100_000, 20) == "buffered_segments"
