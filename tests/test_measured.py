@@ -42,7 +42,7 @@ def in_python(rows, s, step):
 def test_kernels_store_and_do_what_the_python_ones_do(spark, name):
     rows = streams(spark).localCheckpoint()
     settings = [Setting(m, semantics(name, k, tau), w, size) for k, tau, w, size in ((1, 0.3, 25, 60), (3, 0.1, 60, 60), (4, 1.0, 9, 200), (2, 0.3, 100, None)) for m in methods.EXPERIMENT_METHODS]
-    found = measured(rows, settings, 7).collect()
+    found = measured(rows, settings, 7, 600 if name == "member" else None).collect()  # few slices: tasks of their own
     for key in (None, "click"):
         own = [tuple(r)[1:] for r in rows.where(F.col("stream_key").eqNullSafe(key)).select("stream_key", "seq", "score", "prob").orderBy("seq").collect()]
         for i, s in enumerate(settings):
@@ -68,7 +68,7 @@ def plan(df):
     return df._jdf.queryExecution().toString()
 
 
-@pytest.mark.parametrize("name", experiments("exp_cost_k_real"))
+@pytest.mark.parametrize("name", experiments("exp_cost_k_real", "exp_cost_w_real", "exp_space_k_real", "exp_space_w_real", "exp_thresholds"))
 def test_experiments_read_their_stream_once(spark, name):
     """All methods and sizes go through the rows side by side, in the JVM; each once cost a pass of its own in Python."""
     got = plan(methods.QUERIES[name](spark, SF)).split("== Physical Plan ==")[1]
