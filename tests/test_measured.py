@@ -73,3 +73,15 @@ def test_experiments_read_their_stream_once(spark, name):
     """All methods and sizes go through the rows side by side, in the JVM; each once cost a pass of its own in Python."""
     got = plan(methods.QUERIES[name](spark, SF)).split("== Physical Plan ==")[1]
     assert got.count("MapPartitions ") == 1 and "MapInArrow" not in got
+
+
+def test_few_slices_of_one_stream_are_tasks_of_their_own(spark):
+    """By hash, some of the six once met in one task, and rows were sorted by their stream's name first."""
+    rows = streams(spark).where("stream_key is null").withColumn("stream_key", F.lit("all")).localCheckpoint()
+    settings = [Setting(m, MostProbableK(3), 50, 200) for m in ("full_window", "buffered_segments")]
+    found = measured(rows, settings, 7, 600)
+    assert "Sort [seq#" in plan(found).split("== Physical Plan ==")[1]
+    tasks = found.where("total").select("setting", "window_end", F.spark_partition_id().alias("task")).collect()
+    assert len(tasks) == len({r["task"] for r in tasks}) == 6
+    lines = [Counter(tuple(r) for r in measured(rows, settings, 7, n).drop("nanos").collect()) for n in (600, None)]
+    assert lines[0] == lines[1]
