@@ -85,3 +85,11 @@ def test_few_slices_of_one_stream_are_tasks_of_their_own(spark):
     assert len(tasks) == len({r["task"] for r in tasks}) == 6
     lines = [Counter(tuple(r) for r in measured(rows, settings, 7, n).drop("nanos").collect()) for n in (600, None)]
     assert lines[0] == lines[1]
+
+
+def test_line_items_are_numbered_without_python(spark, monkeypatch):
+    """Each was once handed to Python, with all its columns, for its number."""
+    monkeypatch.delattr("pyspark.sql.classic.dataframe.DataFrame.mapInArrow")
+    rows = tables.lineitem_synth(spark, SF).select("seq", "score").collect()
+    n = tables.table(spark, SF, "lineitem").count()
+    assert sorted(r["seq"] for r in rows) == sorted(int(r["score"]) for r in rows) == list(range(1, n + 1))
