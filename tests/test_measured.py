@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from tests.conftest import SF
 from worldtop.model import RowWindow
+from worldtop.operators import measured as passes
 from worldtop.operators.measured import Setting, measured, spaces, works
 from worldtop.operators.sliding import COUNTERS, METRICS
 from worldtop.queries import methods
@@ -93,3 +94,44 @@ def test_line_items_are_numbered_without_python(spark, monkeypatch):
     rows = tables.lineitem_synth(spark, SF).select("seq", "score").collect()
     n = tables.table(spark, SF, "lineitem").count()
     assert sorted(r["seq"] for r in rows) == sorted(int(r["score"]) for r in rows) == list(range(1, n + 1))
+
+
+#: Queries that count without timing.
+COUNTING = ["exp_cost_k_real_rank_winner"]
+
+
+@pytest.mark.parametrize("name", COUNTING)
+def test_queues_that_build_the_same_sets_build_them_once(spark, monkeypatch, name):
+    """A queue of changes once built all its sets anew beside the set queue, which took half the time; few large tasks kept cores waiting."""
+    texts, given = passes.texts, []
+
+    def seen(settings, alone):
+        given.append(texts(settings, alone))
+        return given[-1]
+
+    monkeypatch.setattr(passes, "texts", seen)
+    df = methods.QUERIES[name](spark, SF)
+    assert "REPARTITION_BY_NUM" in plan(df)
+    shared = df.collect()
+    assert len(shared) == 15 and [t.split(",")[0] for g in given for t in g.split(";") if t.count(",") == 5] == ["delta_queue"] * 3
+    monkeypatch.setattr(passes, "texts", lambda settings, alone: texts(settings, True))
+    assert Counter(map(tuple, shared)) == Counter(map(tuple, methods.QUERIES[name](spark, SF).collect()))
+
+
+@pytest.mark.parametrize("name", methods.SEMANTICS)
+def test_shared_queues_count_as_those_that_run_alone(spark, name):
+    rows = streams(spark).localCheckpoint()
+    settings = [Setting(m, semantics(name, k, tau), w, size) for k, tau, w, size in ((1, 0.3, 25, 60), (3, 0.1, 60, 60), (4, 1.0, 9, 200)) for m in ("delta_queue", "set_queue")]
+    shared, alone = (Counter(tuple(r) for r in measured(rows, settings, 7, timed=timed).drop("nanos").collect()) for timed in (False, True))
+    assert shared == alone and len(shared) > 100
+
+
+def test_long_windows_with_ties_are_kept_in_rank_order(spark):
+    """Windows of several chunks, with few distinct scores, that fill up, stay and run empty from below."""
+    rows = spark.range(1, 6001).selectExpr("'all' as stream_key", "id as seq", "cast(null as timestamp) as ts", "cast(if(id > 4000, -id, id * 131 % 7) as double) as score", "(1 + id * 7919 % 97) / 100D as prob").localCheckpoint()
+    s = Setting("full_window", MostProbableK(3), 2500, 6000)
+    found = measured(rows, [s], 250).collect()
+    total = [r for r in found if r["total"]]
+    seen = sorted((r["window_end"], *(r[m] for m in METRICS)) for r in found if not r["total"])
+    own = [tuple(r) for r in rows.select("seq", "score", "prob").orderBy("seq").collect()]
+    assert (seen, [sum(r[c] for r in total) for c in WORK]) == in_python(own, s, 250)
