@@ -97,7 +97,7 @@ def test_line_items_are_numbered_without_python(spark, monkeypatch):
 
 
 #: Queries that count without timing.
-COUNTING = ["exp_cost_k_real_rank_winner", "exp_cost_k_real_threshold", "exp_cost_k_real_vector", "exp_space_w_real_threshold", "exp_thresholds", "exp_space_k_real", "exp_cost_w_real_threshold"]
+COUNTING = ["exp_cost_k_real_rank_winner", "exp_cost_k_real_threshold", "exp_cost_k_real_vector", "exp_space_w_real_threshold", "exp_thresholds", "exp_space_k_real", "exp_cost_w_real_threshold", "exp_cost_w_real_rank_winner"]
 
 
 @pytest.mark.parametrize("name", COUNTING)
