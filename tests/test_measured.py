@@ -88,6 +88,30 @@ def test_few_slices_of_one_stream_are_tasks_of_their_own(spark):
     assert lines[0] == lines[1]
 
 
+@pytest.mark.parametrize("name", ["exp_published_k_real", "exp_published_k_synth"])
+def test_settings_in_tasks_of_their_own_share_a_shuffle(spark, name):
+    """Each row was once shuffled anew for each of the eight settings."""
+    df = methods.QUERIES[name](spark, SF)
+    assert len(df.collect()) == 8
+    final = plan(df).split("== Initial Plan ==")[0].split("== Physical Plan ==")[1]
+    assert final.count("MapPartitions ") == 8 and final.count("ReusedExchange") == 7
+
+
+def test_queues_of_one_answer_build_what_they_hold_alike_once(spark, monkeypatch):
+    """Long and short windows, sets and segments: each once built its sets anew, 20 and more for a row, though all of them held the same ones."""
+    rows = streams(spark).localCheckpoint()
+    settings = [Setting(m, semantics("member", 3, 0.3), w, 200) for w in (25, 50, 100) for m in ("set_queue", "segment_queue", "delta_queue", "buffered_segments")]
+    kernels, shares = passes.measure, []
+
+    def seen(*given):
+        shares.append(given[5])
+        return kernels(*given)
+
+    monkeypatch.setattr(passes, "measure", seen)
+    shared, alone = (Counter(tuple(r) for r in measured(rows, settings, 7, timed=timed).drop("nanos").collect()) for timed in (False, True))
+    assert shares == [True, False] and shared == alone and len(shared) > 100
+
+
 def test_line_items_are_numbered_without_python(spark, monkeypatch):
     """Each was once handed to Python, with all its columns, for its number."""
     monkeypatch.delattr("pyspark.sql.classic.dataframe.DataFrame.mapInArrow")
